@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progtext.llm import decontamination, fingerprints, html_text, languages, packing, pii, quality, token_counts
+from progtext.llm import decontamination, fingerprints, html_text, languages, packing, pii, quality, repeats, token_counts
 from progtext.runtime import table
 
 
@@ -35,6 +35,10 @@ def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
 
+def op8_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op9_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontamination.find_benchmark(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return found.select(
@@ -52,7 +56,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_fingerprints, op2_personal_data, op3_packing, op4_token_counts, op5_languages, op7_main_text, op9_decontamination, op10_quality]
+    own = [op1_fingerprints, op2_personal_data, op3_packing, op4_token_counts, op5_languages, op7_main_text, op8_repeats, op9_decontamination, op10_quality]
     return {f.__name__: f for f in own}
 
 
