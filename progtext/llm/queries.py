@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progtext.llm import decontamination, fingerprints, html_text, languages, packing, pii, quality, repeats, token_counts
+from progtext.llm import decontamination, fingerprints, html_text, languages, near_duplicates, packing, pii, quality, repeats, token_counts
 from progtext.runtime import table
 
 
@@ -31,6 +31,10 @@ def op5_languages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return languages.identify(table(spark, sf_dir, "documents"))
 
 
+def op6_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates.report(near_duplicates.classify(table(spark, sf_dir, "documents")))
+
+
 def op7_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_text.extract(table(spark, sf_dir, "pages"))
 
@@ -56,7 +60,7 @@ def op10_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = [op1_fingerprints, op2_personal_data, op3_packing, op4_token_counts, op5_languages, op7_main_text, op8_repeats, op9_decontamination, op10_quality]
+    own = [op1_fingerprints, op2_personal_data, op3_packing, op4_token_counts, op5_languages, op6_near_duplicates, op7_main_text, op8_repeats, op9_decontamination, op10_quality]
     return {f.__name__: f for f in own}
 
 
