@@ -206,10 +206,11 @@ def keep_good(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col
     model = fit(stats.where(~held_out()), labels, id_col, label_col)
     columns = [F.col(c).alias(f"__c{k}") for k, c in enumerate(df.columns)]
     source = df.select(*columns, F.coalesce(F.col(text_col), F.lit("")).alias("__text"))
+    width = len(columns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            score = model.score(statistics_array(batch.column(len(columns)).to_pylist()).astype(np.float32).astype(np.float64))
+            score = model.score(statistics_array(batch.column(width).to_pylist()).astype(np.float32).astype(np.float64))
             yield pa.RecordBatch.from_arrays(batch.columns[:-1], names=batch.schema.names[:-1]).filter(pa.array(score >= threshold, pa.bool_()))
 
     return source.mapInArrow(run, source.drop("__text").schema).toDF(*df.columns)
