@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import os
 import tempfile
+import uuid
 import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
@@ -45,3 +46,12 @@ def ship_package(spark: SparkSession) -> None:
                     full = os.path.join(folder, name)
                     z.write(full, os.path.join("progtext", os.path.relpath(full, root)))
     spark.sparkContext.addPyFile(path)
+
+
+def written(df: DataFrame) -> DataFrame:
+    """Write a table into the shared checkpoint folder and read it again: lineage ends here, compressed on disk."""
+    spark = df.sparkSession
+    ensure_checkpoint_dir(spark)
+    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
