@@ -17,44 +17,43 @@ from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
+from progtext import _tokenizer_assets
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from progtext.llm.pretokens import SPECIAL, runs, tokenizer_path
-from progtext.llm.token_counts import slices
+from progtext.llm.pretokens import SPECIAL, UNSURE, tokenizer_path
+from progtext.llm.token_counts import byte_letters
 from progtext.runtime import checkpointed, ship_package
 
 Pattern = tuple[tuple[int, int], ...]
 Solution = list[tuple[Pattern, int]]
-REMEMBERED = 400_000
 
 
 class TokenIds:
-    """Ids of texts as little-endian unsigned 32-bit bytes, with the ids of distinct pre-tokens remembered."""
+    """Ids of texts as little-endian unsigned 32-bit bytes.
+
+    The merges of the tokenizer file run in the rank-table encoder, which gives the library's ids several times faster;
+    a text with characters on whose class the two may disagree, and so every doubtful case, goes to the library itself.
+    """
 
     def __init__(self, path: str):
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.special = np.array([self.library.token_to_id(SPECIAL)], "<u4").tobytes()
-        self.known: dict[str, bytes] = {}
+        byte_of = {c: b for b, c in enumerate(byte_letters())}
+        ranks = {bytes(map(byte_of.__getitem__, t)): k for t, k in self.library.get_vocab(with_added_tokens=False).items() if t != SPECIAL}
+        self.fast = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
-    def _learn(self, tokens: set[str]) -> None:
-        if len(self.known) > REMEMBERED:
-            self.known.clear()
-        new = [t for t in tokens if t not in self.known]
-        for a in range(0, len(new), 4096):
-            part = new[a : a + 4096]
-            for t, e in zip(part, self.library.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                self.known[t] = np.array(e.ids, "<u4").tobytes()
+    def _part(self, text: str) -> bytes:
+        if UNSURE.search(text):
+            return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return self.fast.encode_to_numpy(text, disallowed_special=()).astype("<u4").tobytes()
 
-    def encode(self, texts: list[str]) -> Iterator[bytes]:
-        cut = [[[*runs(part, self.library)] for part in text.split(SPECIAL)] for text in texts]
-        self._learn({t for parts in cut for part in parts for run in part for t in run})
-        get = self.known.__getitem__
-        for parts in cut:
-            yield self.special.join(b"".join(b"".join(map(get, run)) for run in part) for part in parts)
+    def encode(self, text: str) -> bytes:
+        return self.special.join(map(self._part, text.split(SPECIAL)))
 
 
 @lru_cache(maxsize=2)
@@ -73,17 +72,16 @@ def piece_rows(df: DataFrame, id_col: str, text_col: str, tokenizer: str, capaci
         for batch in batches:
             texts = batch.column(1).to_pylist()
             row, piece, start, length, crc = [], [], [], [], []
-            for a, b in slices(texts):
-                for k, ids in enumerate(own.encode(texts[a:b]), a):
-                    ids += end
-                    n = len(ids) // 4
-                    bounds = [0, *range(n % capacity or capacity, n + 1, capacity)]
-                    for p, (x, y) in enumerate(zip(bounds, bounds[1:])):
-                        row.append(k)
-                        piece.append(p)
-                        start.append(x)
-                        length.append(y - x)
-                        crc.append(zlib.crc32(ids[4 * x : 4 * y]))
+            for k, text in enumerate(texts):
+                ids = own.encode(text) + end
+                n = len(ids) // 4
+                bounds = [0, *range(n % capacity or capacity, n + 1, capacity)]
+                for p, (x, y) in enumerate(zip(bounds, bounds[1:])):
+                    row.append(k)
+                    piece.append(p)
+                    start.append(x)
+                    length.append(y - x)
+                    crc.append(zlib.crc32(ids[4 * x : 4 * y]))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(row, pa.int64())), pa.array(piece, pa.int32()), *(pa.array(x, pa.int64()) for x in (start, length, crc))], names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
     return source.mapInArrow(cut, f"doc_id {id_type}, piece int, start long, length long, ids_crc32 long")
