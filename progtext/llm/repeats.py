@@ -21,7 +21,10 @@ from pyspark.sql import functions as F
 from progtext.runtime import checkpointed, ship_package
 
 DEPTH, GRAM = 100, 24
-BUFFER, CHUNK_ROWS, HOT = 1 << 20, 20_000, 50_000
+BUFFER, CHUNK_ROWS, HOT = 1 << 20, 20_000, 100_000
+#: Contexts among which copies are settled before any are sent on; windows that are ordered at a time; ids in a broadcast.
+HELD, WINDOWS, FEW = 200_000, 1_000_000, 1_000_000
+_HOT_BIT = 1 << 62
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 _POS = np.uint64(24)
 
@@ -102,39 +105,98 @@ def _joined(parts: list[tuple[int, int, bytes]]) -> tuple[np.ndarray, ...]:
 
 
 def _anchor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """g, id, th, at, first, last, mark: mark tells places of different texts apart, copies of a text share it."""
+    """g, id, th, pos: pos holds the anchor's place, its place in the first window and the number of windows less one."""
     for batch in batches:
         texts = [x.as_py() for x in batch.column(2)]
         ids, th = batch.column(0).to_numpy(), batch.column(1).to_numpy()
-        marks = np.array([int.from_bytes(hashlib.blake2b(t, digest_size=8).digest()) for t in texts], np.uint64)
         for raw, owner, begins, ends, offset in _buffers(texts):
             g, at, first, last = anchors(raw, begins, ends)
             part = np.searchsorted(ends, at, side="right")
-            move = (offset - begins)[part]
             own = owner[part]
-            mark = _mix(marks[own] + (at + move).astype(np.uint64) * _A).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array(g), pa.array(ids[own]), pa.array(th[own]), *(pa.array((x + move).astype(np.int32)) for x in (at, first, last)), pa.array(mark)], names=["g", "id", "th", "at", "first", "last", "mark"])
+            pos = (at + (offset - begins)[part]) << 16 | (at - first) << 8 | (last - first)
+            yield pa.RecordBatch.from_arrays([pa.array(g), pa.array(ids[own]), pa.array(th[own]), pa.array(pos)], names=["g", "id", "th", "pos"])
+
+
+def _shared(hot: int):
+    """Rows of anchors with more than one place, as they come sorted by g; a bit marks those with more than ``hot``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []  # rows of the last g so far, `hot` at most
+        rows, over = 0, False
+
+        def out(parts: list[pa.RecordBatch], mark: bool) -> Iterator[pa.RecordBatch]:
+            for part in parts:
+                if part.num_rows:
+                    pos = part.column(3).to_numpy()
+                    yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(pos | _HOT_BIT if mark else pos)], names=part.schema.names)
+
+        for batch in batches:
+            g = batch.column(0).to_numpy()
+            cut = np.concatenate(([0], np.flatnonzero(g[1:] != g[:-1]) + 1, [len(g)])) if len(g) else np.zeros(1, np.int64)
+            if len(cut) < 2:
+                continue
+            sizes = np.diff(cut)
+            if held and held[0].column(0)[0].as_py() == int(g[0]):
+                head = batch.slice(0, int(cut[1]))
+                if over:
+                    yield from out([head], True)
+                else:
+                    held.append(head)
+                    rows += head.num_rows
+                    if rows > hot:
+                        yield from out(held, True)
+                        over = True
+                sizes[0] = 0
+                if len(cut) == 2:
+                    continue
+            if not over and rows > 1:
+                yield from out(held, False)
+            many = np.repeat(sizes > 1, np.diff(cut))
+            many[cut[-2] :] = False
+            yield from out([batch.filter(pa.array(many))], False)  # a group within a batch is far below `hot`
+            held, rows, over = [batch.slice(int(cut[-2]))], int(sizes[-1]), False
+            if rows > hot:
+                yield from out(held, True)
+                over = True
+        if not over and rows > 1:
+            yield from out(held, False)
+
+    return run
 
 
 def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """g, n, id, th, at, first, context: the bytes of the windows of each anchor that is left."""
-    for batch in batches:
-        out: list[list] = [[] for _ in range(7)]
-        for doc, th, text, rows in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3).to_pylist(), strict=True):
-            raw = text.as_py()
-            for r in rows:
-                for column, value in zip(out, (r["g"], r["n"], doc, th, r["at"], r["first"], raw[r["first"] : r["last"] + DEPTH]), strict=True):
-                    column.append(value)
-            if len(out[0]) > 50_000:
-                yield _context_batch(out)
-                out = [[] for _ in range(7)]
-        if out[0]:
-            yield _context_batch(out)
+    """kind, g, id, th, at, first, stop, context: the windows' bytes of each anchor that is left (kind 0, hot ones 1).
+
+    Of equal contexts among those held at a time only the earliest goes on; the others are runs to remove (kind 2).
+    """
+    held: dict[tuple, tuple] = {}
+    out: list[tuple] = []
 
+    def settle() -> pa.RecordBatch:
+        out.extend((int(key[0]), key[1], *own, key[3]) for key, own in held.items())
+        kinds = [pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
+        made = pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], names=["kind", "g", "id", "th", "at", "first", "stop", "context"])
+        held.clear()
+        out.clear()
+        return made
 
-def _context_batch(out: list[list]) -> pa.RecordBatch:
-    kinds = [pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.binary()]
-    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, kinds, strict=True)], names=["g", "n", "id", "th", "at", "first", "context"])
+    for batch in batches:
+        for doc, th, text, gs, places in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
+            raw = text.as_py()
+            for g, pos in zip(gs, places, strict=True):
+                at, lead, more = pos >> 16 & 0xFFFFFFFF, pos >> 8 & 0xFF, pos & 0xFF
+                first = at - lead
+                stop = first + more + DEPTH
+                key, own = (pos >= _HOT_BIT, g, lead, raw[first:stop]), (doc, th, at, first, stop)
+                other = held.setdefault(key, own)
+                if other is not own:
+                    if own < other:
+                        held[key], own = own, other
+                    out.append((2, g, *own, None))
+            if len(held) + len(out) > HELD:
+                yield settle()
+    if held:
+        yield settle()
 
 
 def _spread(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -180,18 +242,27 @@ def repeated_runs(g: np.ndarray, ids: np.ndarray, th: np.ndarray, at: np.ndarray
     if len(keep):
         sizes = np.array([len(contexts[k]) for k in keep.tolist()], np.int64)
         words = _words(np.frombuffer(b"".join(contexts[k] for k in keep.tolist()), np.uint8))
-        row, place = _spread(sizes - DEPTH + 1)
-        start = (np.cumsum(sizes) - sizes)[row] + place
-        lead_of = (at[keep] - first[keep])[row] - place  # windows are equal only with their anchors at one place
-        found, group = radix_groups(words, start, inverse[row] * DEPTH + lead_of)
-        if len(found):
-            earliest = np.full(group.max() + 1, len(keep), np.int64)
-            np.minimum.at(earliest, group, row[found])  # rows are in order of id and place
-            again = np.sort(found[row[found] != earliest[group]])
-            if len(again):
-                r, p = row[again], place[again]
+        begin, leads, windows = np.cumsum(sizes) - sizes, at[keep] - first[keep], sizes - DEPTH + 1
+        found_rows, found_places = [], []
+        step = max(1, int(DEPTH * WINDOWS // max(1, windows.sum())))
+        for lead in range(0, DEPTH, step):  # windows are equal only with their anchors at one place: some places at a time
+            low, high = np.clip(leads - lead - step + 1, 0, windows), np.clip(leads - lead + 1, 0, windows)
+            row, place = _spread(high - low)
+            place += low[row]
+            found, group = radix_groups(words, begin[row] + place, inverse[row] * DEPTH + leads[row] - place)
+            if len(found):
+                earliest = np.full(group.max() + 1, len(keep), np.int64)
+                np.minimum.at(earliest, group, row[found])  # rows are in order of id and place
+                again = found[row[found] != earliest[group]]
+                found_rows.append(row[again])
+                found_places.append(place[again])
+        if found_rows:
+            r, p = np.concatenate(found_rows), np.concatenate(found_places)
+            order = np.lexsort((p, r))
+            r, p = r[order], p[order]
+            if len(r):
                 cut = np.flatnonzero(np.concatenate(([True], (r[1:] != r[:-1]) | (p[1:] != p[:-1] + 1))))
-                end = np.append(cut[1:], len(again)) - 1
+                end = np.append(cut[1:], len(r)) - 1
                 own = keep[r[cut]]
                 out.append((own, first[own] + p[cut], first[own] + p[end] + DEPTH))
     if not out:
@@ -200,6 +271,10 @@ def repeated_runs(g: np.ndarray, ids: np.ndarray, th: np.ndarray, at: np.ndarray
     return tuple(np.concatenate([x[k] for x in out]) for k in range(3))
 
 
+def _run_batch(ids: np.ndarray, th: np.ndarray, begin: np.ndarray, end: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(ids), pa.array(th), pa.array(begin.astype(np.int32)), pa.array(end.astype(np.int32))], names=["id", "th", "begin", "end"])
+
+
 def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Runs of removed bytes; rows come sorted by g, and a chunk holds whole groups."""
     held: list[pa.RecordBatch] = []
@@ -207,17 +282,23 @@ def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
     def settle(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = pa.Table.from_batches(parts).combine_chunks()
-        if t.num_rows:
-            g, ids, th, at, first = (t.column(k).to_numpy() for k in ("g", "id", "th", "at", "first"))
-            row, begin, end = repeated_runs(g, ids, th, at.astype(np.int64), first.astype(np.int64), t.column("context").to_pylist())
+        settled = t.column("kind").to_numpy() == 2
+        for own, known in ((t.filter(pa.array(settled)), True), (t.filter(pa.array(~settled)), False)):
+            if not own.num_rows:
+                continue
+            g, ids, th, at, first, stop = (own.column(k).to_numpy() for k in ("g", "id", "th", "at", "first", "stop"))
+            if known:
+                yield _run_batch(ids, th, first, stop)
+                continue
+            row, begin, end = repeated_runs(g, ids, th, at.astype(np.int64), first.astype(np.int64), own.column("context").to_pylist())
             if len(row):
-                yield pa.RecordBatch.from_arrays([pa.array(ids[row]), pa.array(th[row]), pa.array(begin.astype(np.int32)), pa.array(end.astype(np.int32))], names=["id", "th", "begin", "end"])
+                yield _run_batch(ids[row], th[row], begin, end)
 
     for batch in batches:
         held.append(batch)
         rows += batch.num_rows
         if rows >= CHUNK_ROWS:
-            g = batch.column(0).to_numpy()
+            g = batch.column(1).to_numpy()
             cut = np.flatnonzero(g != g[-1])  # up to the last whole group of this batch
             if len(cut):
                 yield from settle([*held[:-1], batch.slice(0, int(cut[-1]) + 1)])
@@ -241,15 +322,10 @@ def _window_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _hot_runs(contexts: DataFrame) -> DataFrame:
     """The same for anchors with very many places: an aggregate and a join by window, which no hot window makes uneven."""
-    same = contexts.withColumn("lead", F.col("at") - F.col("first"))
-    earliest = same.groupBy("g", "lead", "context").agg(F.min(F.struct("id", "th", "at")).alias("e"), F.count("*").alias("many"))
-    copies = same.join(earliest.where("many > 1"), ["g", "lead", "context"]).where(F.struct("id", "th", "at") > F.col("e"))
-    copies = copies.select("id", "th", F.col("first").alias("begin"), (F.col("first") + F.octet_length("context")).cast("int").alias("end"))
-    kept = earliest.select(F.col("e.id").alias("id"), F.col("e.th").alias("th"), (F.col("e.at") - F.col("lead")).cast("int").alias("first"), "context")
-    windows = kept.mapInArrow(_window_rows, "window binary, id long, th long, begin int")
-    first = windows.groupBy("window").agg(F.min(F.struct("id", "th", "begin")).alias("e"), F.count("*").alias("many")).where("many > 1")
-    again = windows.join(first, "window").where(F.struct("id", "th", "begin") > F.col("e"))
-    return copies.unionByName(again.select("id", "th", "begin", (F.col("begin") + DEPTH).alias("end")))
+    windows = contexts.where("kind = 1").select("id", "th", "first", "context").mapInArrow(_window_rows, "window binary, id long, th long, begin int")
+    earliest = windows.groupBy("window").agg(F.min(F.struct("id", "th", "begin")).alias("e"), F.count("*").alias("many")).where("many > 1")
+    again = windows.join(earliest, "window").where(F.struct("id", "th", "begin") > F.col("e"))
+    return again.select("id", "th", "begin", (F.col("begin") + DEPTH).alias("end"))
 
 
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -275,10 +351,6 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(removed, pa.int64()), pa.array(spans, pa.int64()), pa.array(digests, pa.string())], names=["id", "th", "n_removed", "n_spans", "kept_sha256"])
 
 
-def _repeats_rows(rows: DataFrame) -> bool:
-    return rows.where("repeats > 1").limit(1).count() > 0
-
-
 def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", hot: int = HOT) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every whole text.
 
@@ -291,25 +363,38 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     ship_package(spark)
     low = F.lit(-(1 << 63))
     text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
-    docs = df.select(F.coalesce(F.col(id_col).cast("long"), low).alias("id"), text.alias("text")).select("id", F.xxhash64("text").alias("th"), "text")
-    rows = docs.select("id", "th", F.sha2("text", 256).alias("sha"), F.octet_length("text").cast("long").alias("n_bytes")).groupBy("id", "th", "sha", "n_bytes").agg(F.count("*").alias("repeats"))
-    rows = checkpointed(rows)
-    firsts = rows.groupBy("sha").agg(F.min(F.struct("id", "th")).alias("f")).select("sha", "f.id", "f.th")
-    found = docs.where(F.octet_length("text") >= DEPTH).mapInArrow(_anchor_rows, "g long, id long, th long, at int, first int, last int, mark long")
-    shared = checkpointed(found.groupBy("g").agg(F.min("mark").alias("low"), F.max("mark").alias("high"), F.count("*").alias("n")).where("low <> high").select("g", "n"))
-    by_doc = found.join(shared, "g").join(firsts.select("id", "th"), ["id", "th"], "left_semi")
-    by_doc = by_doc.groupBy("id", "th").agg(F.collect_list(F.struct("g", "n", "at", "first", "last")).alias("rows"))
-    contexts = docs.join(by_doc, ["id", "th"]).dropDuplicates(["id", "th"]) if _repeats_rows(rows) else docs.join(by_doc, ["id", "th"])
-    contexts = contexts.mapInArrow(_contexts, "g long, n long, id long, th long, at int, first int, context binary")
-    is_hot = shared.where(F.col("n") > hot).limit(1).count() > 0
-    plain = contexts.where(F.col("n") <= hot) if is_hot else contexts
+    ids = F.coalesce(F.col(id_col).cast("long"), low)
+    rows = df.select(ids.alias("id"), text.alias("text")).select("id", F.sha2("text", 256).alias("sha"), F.xxhash64("text").alias("th"), F.octet_length("text").cast("long").alias("n_bytes"))
+    rows = checkpointed(rows.groupBy("id", "th", "sha", "n_bytes").agg(F.count("*").alias("repeats")))
+    distinct_ids = not rows.groupBy("id").agg(F.sum("repeats").alias("n")).where("n > 1").limit(1).count()
+    if distinct_ids:  # then the id names the row
+        rows = rows.withColumn("th", F.lit(0).cast("long"))
+    docs = df.select(ids.alias("id"), text.alias("text")).select("id", (F.lit(0).cast("long") if distinct_ids else F.xxhash64("text")).alias("th"), "text")
+    firsts = rows.groupBy("sha").agg(F.min(F.struct("id", "th")).alias("f")).select("sha", F.col("f.id").alias("first_id"), F.col("f.th").alias("first_th"))
+    judged = checkpointed(rows.join(firsts, "sha"))
+    copies = judged.where("id <> first_id or th <> first_th").select("id", "th")
+    once = docs.where(F.octet_length("text") >= DEPTH)
+    if copies.count() <= FEW:  # left in, copies only add anchors that no other text shares
+        once = once.join(F.broadcast(copies), ["id", "th"], "left_anti")
+    found = once.mapInArrow(_anchor_rows, "g long, id long, th long, pos long").repartition("g").sortWithinPartitions("g")
+    shared = found.mapInArrow(_shared(hot), "g long, id long, th long, pos long")
+    by_doc = shared.groupBy("id", "th").agg(F.collect_list("g").alias("gs"), F.collect_list("pos").alias("places"))
+    by_doc = checkpointed(by_doc.join(judged.where("id = first_id and th = first_th").select("id", "th", "repeats"), ["id", "th"]).drop("repeats"))
+    is_hot = by_doc.where(F.array_max("places") >= _HOT_BIT).limit(1).count() > 0
+    named = docs.join(by_doc.hint("shuffle_hash"), ["id", "th"])
+    if not distinct_ids:
+        named = named.dropDuplicates(["id", "th"])
+    contexts = named.select("id", "th", "text", "gs", "places").mapInArrow(_contexts, "kind int, g long, id long, th long, at int, first int, stop int, context binary")
+    plain = contexts.where("kind <> 1") if is_hot else contexts
     runs = plain.repartition("g").sortWithinPartitions("g").mapInArrow(_runs, "id long, th long, begin int, end int")
     if is_hot:
-        runs = runs.unionByName(_hot_runs(contexts.where(F.col("n") > hot)))
-    cuts = docs.join(runs.groupBy("id", "th").agg(F.collect_list(F.struct("begin", "end")).alias("runs")), ["id", "th"]).mapInArrow(_cut, "id long, th long, n_removed long, n_spans long, kept_sha256 string")
-    cuts = cuts.dropDuplicates(["id", "th"])
-    judged = rows.join(firsts.select("sha", F.col("id").alias("first_id"), F.col("th").alias("first_th")), "sha").withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "repeats")))
-    judged = judged.withColumn("is_first", (F.col("id") == F.col("first_id")) & (F.col("copy") == 1))
+        runs = runs.unionByName(_hot_runs(contexts))
+    runs = runs.groupBy("id", "th").agg(F.collect_list(F.struct("begin", "end")).alias("runs"))
+    cuts = docs.join(runs.hint("shuffle_hash"), ["id", "th"]).select("id", "th", "text", "runs").mapInArrow(_cut, "id long, th long, n_removed long, n_spans long, kept_sha256 string")
+    if not distinct_ids:
+        cuts = cuts.dropDuplicates(["id", "th"])
+    judged = judged.withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "repeats")))
+    judged = judged.withColumn("is_first", (F.col("id") == F.col("first_id")) & (F.col("th") == F.col("first_th")) & (F.col("copy") == 1))
     cuts = cuts.withColumn("is_first", F.lit(True))
     out = judged.join(cuts, ["id", "th", "is_first"], "left")
     all_of_it = ~F.col("is_first") & (F.col("n_bytes") >= DEPTH)
