@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import contextlib
 import os
 import tempfile
 import uuid
@@ -10,6 +12,7 @@ import zipfile
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+_WRITTEN: list[tuple[SparkSession, str]] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -49,9 +52,24 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def written(df: DataFrame) -> DataFrame:
-    """Write a table into the shared checkpoint folder and read it again: lineage ends here, compressed on disk."""
+    """Write a table into the shared checkpoint folder and read it again: lineage ends here, compressed on disk.
+
+    Iterations use this rather than checkpoint(), which hands on the plan's estimated size: joins multiply it, and its
+    digits double from round to round until planning stops. The files go when the application ends.
+    """
     spark = df.sparkSession
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    if not _WRITTEN:
+        atexit.register(_remove_written)
+    _WRITTEN.append((spark, path))
     return spark.read.schema(df.schema).parquet(path)
+
+
+def _remove_written() -> None:
+    for spark, path in _WRITTEN:
+        with contextlib.suppress(Exception):  # the application may have ended before
+            jvm, sc = spark._jvm, spark.sparkContext
+            target = jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(sc._jsc.hadoopConfiguration()).delete(target, True)
