@@ -88,7 +88,7 @@ def _passing(kind: str):
 
 
 def _as_kind(k: int):
-    return lambda x: F.struct(F.lit(k).alias("k"), x["s"].alias("s"), x["e"].alias("e"))
+    return lambda x: F.struct(F.lit(k).alias("k"), x["s"].alias("s"), x["e"].alias("e"), F.xxhash64(x["v"]).alias("h"))
 
 
 def _of_kind(k: int):
@@ -163,7 +163,7 @@ def find(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds:
     lone = lone.withColumn("own", own)
     # a word in which a base span begins is a seed of its kind; other words inside a base span are neither
     seeds = lone.where(F.size("own") > 0).select("cue", F.explode("own").alias("b"), "s", "v", "e").where(F.col("b.s") >= F.col("s"))
-    seeds = seeds.where(F.col("b.s") - F.col("s") <= 1).select("cue", F.col("b.k").alias("k"), F.xxhash64("v").alias("value"), F.lit(True).alias("seed"))
+    seeds = seeds.where(F.col("b.s") - F.col("s") <= 1).select("cue", F.col("b.k").alias("k"), F.col("b.h").alias("value"), F.lit(True).alias("seed"))
     front = F.length(F.regexp_extract("v", r"^[\"'(<\[{]*+", 0))
     bare = F.regexp_replace(F.regexp_replace("v", r"^[\"'(<\[{]++", ""), r"[.,;:!?\"')>\]}]++$", "")
     rest = lone.where(F.size("own") == 0).withColumn("bare", bare).withColumn("s", F.col("s") + front).withColumn("e", F.col("s") + F.length("bare"))
@@ -173,7 +173,8 @@ def find(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds:
     trusted = trusted_patterns(mentions, source.select("text"), rounds, least, support)
     added = rest.join(trusted, ["cue", "k"], "left_semi").groupBy("doc_id", "text_key").agg(F.array_sort(F.collect_set(F.struct("k", "s", "e"))).alias("added"))
     out = rows.select("doc_id", "text_key", "base").join(added.withColumnsRenamed({"doc_id": "__d", "text_key": "__t"}), F.col("doc_id").eqNullSafe(F.col("__d")) & (F.col("text_key") == F.col("__t")), "left")
-    return out.select("doc_id", "text_key", "base", F.coalesce("added", F.array().cast("array<struct<k:int,s:int,e:int>>")).alias("added"))
+    bare_base = F.transform("base", lambda x: F.struct(x["k"].alias("k"), x["s"].alias("s"), x["e"].alias("e")))
+    return out.select("doc_id", "text_key", bare_base.alias("base"), F.coalesce("added", F.array().cast("array<struct<k:int,s:int,e:int>>")).alias("added"))
 
 
 def _written(spans: Column) -> Column:
