@@ -18,7 +18,7 @@ def interval(estimate: float, replicates: np.ndarray, confidence: float = 0.95,
     subsamples."""
     alpha = 1 - confidence
     low, high = np.quantile(estimate - np.asarray(replicates, float), [alpha / 2, 1 - alpha / 2], method=method)
-    return estimate - high * factor, estimate - low * factor
+    return float(estimate - high * factor), float(estimate - low * factor)
 
 
 def interval_columns(estimate: Column, replicate: Column, factor: Column, confidence: float = 0.95) -> tuple[Column, Column]:

@@ -13,6 +13,7 @@ from progtext.functions.words import WORD, occurrences
 from progtext.operators import append, baseline, stratified, tail, termfreq, topk, uniform
 from progtext.operators.intervals import pool_rounds
 from progtext.plans import engine, planner
+from progtext.runtime import checkpointed
 from progtext.sources import corpus
 from progtext.workloads import DATE_DOCS, OVERHEAD, SOURCE_DOCS, TAIL_BLOCKS, TAU, UNIFORM_BLOCKS, WORKLOADS, replay, replicates, sample_of
 
@@ -230,8 +231,8 @@ add("tfidf_docs", f"WITH {DOC_SQL}, x AS (SELECT doc_id, {occurs('onre')} AS f F
 TOP_SQL = f"WITH {DOC_SQL}, t AS (SELECT lang, source, unnest(words) AS word FROM d) SELECT word, count(*) AS freq FROM t"
 TOP_END = " GROUP BY word ORDER BY freq DESC, word LIMIT 25"
 add("topk_words", TOP_SQL + TOP_END)(lambda s, d: topk.exact(docs(s, d), 25))
-add("topk_merge", TOP_SQL + TOP_END)(lambda s, d: topk.merge(topk.build_lists(docs(s, d), ["source"]), 25))
-add("topk_merge_cells", TOP_SQL + " WHERE lang IN ('de', 'fr')" + TOP_END)(lambda s, d: topk.merge(topk.build_lists(docs(s, d), ["lang"]), 25, ["de", "fr"]))
+add("topk_merge", TOP_SQL + TOP_END)(lambda s, d: topk.merge(checkpointed(topk.build_lists(docs(s, d), ["source"])), 25))
+add("topk_merge_cells", TOP_SQL + " WHERE lang IN ('de', 'fr')" + TOP_END)(lambda s, d: topk.merge(checkpointed(topk.build_lists(docs(s, d), ["lang"])), 25, ["de", "fr"]))
 add("text_cube", f"WITH {DOC_SQL}, t AS (SELECT lang, source, unnest(words) AS word FROM d) SELECT lang, source, count(*) AS freq FROM t WHERE word = 'onre' GROUP BY CUBE (lang, source)")(
     lambda s, d: baseline.text_cube(docs(s, d), ["lang", "source"]).where("word = 'onre'").select("lang", "source", "freq")
 )
