@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progtext.llm import decontamination, fingerprints, html_text, languages, near_duplicates, packing, pii, quality, repeats, token_counts
+from progtext.llm.oracles import ORACLES
 from progtext.runtime import table
 
 
@@ -65,4 +66,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(ORACLES)
