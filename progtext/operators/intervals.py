@@ -121,7 +121,8 @@ class Progressive:
         ``tags``: group and cell number of each candidate.
         """
         tags = np.zeros((len(u), 2), np.int64) if tags is None else np.asarray(tags, np.int64).reshape(len(u), 2)
-        f = np.asarray(f, float).reshape(len(u), -1)
+        f = np.asarray(f, float)
+        f = f.reshape(len(u), -1 if len(u) else (f.shape[1] if f.ndim == 2 else 1))
         if self.f is None:
             self.f = np.zeros((0, f.shape[1]))
         old, self.n = self.n, self.n + read

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from progtext.functions.words import WORD, occurrences
 from progtext.operators import stratified, tail, termfreq, topk, uniform
-from progtext.runtime import table
+from progtext.runtime import ensure_checkpoint_dir, table
 from progtext.sources import corpus
 from progtext.streaming import windows
 
@@ -41,6 +43,36 @@ def register(add, docs, doc_sql: str) -> None:
     add("item_corpus", "SELECT l_returnflag, l_linestatus, count(*) AS items, count(*) FILTER (WHERE p_name LIKE '%blue%') AS blue FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY ALL")(
         lambda s, sf: corpus.flat(corpus.items(s, sf)).groupBy("l_returnflag", "l_linestatus").agg(F.count("*").alias("items"), F.count_if(F.col("text").contains("blue")).alias("blue"))
     )
+
+    def roundtrip(fmt: str):
+        def run(s, sf) -> DataFrame:
+            """Written to the shared folder in another format and read again."""
+            ensure_checkpoint_dir(s)
+            path = f"{s.sparkContext._jsc.sc().getCheckpointDir().get()}/{fmt}-{uuid.uuid4().hex}"
+            source = docs(s, sf) if fmt == "json" else flat(s, sf).select("doc_id", "lang", "n_chars")
+            source.write.format(fmt).save(path)
+            back = corpus.read(s, path, fmt, source.schema)
+            return corpus.flat(back).select("doc_id", "lang", F.size("words").alias("n")) if fmt == "json" else back
+
+        return run
+
+    simple("json_roundtrip", d + "SELECT doc_id, lang, len(words)::INTEGER AS n FROM d", roundtrip("json"))
+    simple("csv_roundtrip", "SELECT doc_id, lang, n_chars FROM documents", roundtrip("csv"))
+    simple("orc_roundtrip", "SELECT doc_id, lang, n_chars FROM documents", roundtrip("orc"))
+
+    def streamed(s, sf) -> DataFrame:
+        """Block sizes of documents that arrive as a stream, each with its random block."""
+        name = f"arrived_{uuid.uuid4().hex}"
+        ensure_checkpoint_dir(s)
+        path = f"{sf}/documents.parquet"
+        rows = s.readStream.schema(s.read.parquet(path).schema).parquet(f"{sf}/document[s].parquet").select(uniform.block_of(20, 42).alias("block"))
+        counted = rows.groupBy("block").agg(F.count("*").alias("docs"))
+        at = f"{s.sparkContext._jsc.sc().getCheckpointDir().get()}/{name}"
+        counted.writeStream.outputMode("complete").format("memory").queryName(name).option("checkpointLocation", at).trigger(availableNow=True).start().awaitTermination()
+        return s.table(name)
+
+    simple("stream_append_counts", "SELECT (floor(('0x'||substr(md5('block:42:'||doc_id),1,13))::BIGINT/4503599627370496.0 * 20) + 1)::INTEGER AS block, count(*) AS docs FROM documents GROUP BY ALL", streamed)
+    simple("first_last_block", d + ", s AS (SELECT lang, doc_id, first_value(doc_id) OVER (PARTITION BY lang ORDER BY n_chars, doc_id) AS shortest, last_value(doc_id) OVER (PARTITION BY lang ORDER BY n_chars, doc_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS longest FROM d) SELECT DISTINCT lang, shortest, longest FROM s", lambda s, sf: flat(s, sf).select("lang", F.first("doc_id").over(Window.partitionBy("lang").orderBy("n_chars", "doc_id")).alias("shortest"), F.last("doc_id").over(Window.partitionBy("lang").orderBy("n_chars", "doc_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("longest")).distinct())
     # projections and filters
     simple("proj_case", "SELECT doc_id, CASE WHEN n_chars < 1000 THEN 'short' WHEN n_chars < 5000 THEN 'middle' ELSE 'long' END AS size FROM documents", lambda s, sf: table(s, sf, "documents").select("doc_id", F.when(F.col("n_chars") < 1000, "short").when(F.col("n_chars") < 5000, "middle").otherwise("long").alias("size")))
     for name, where in {"q3_date_range": "doc_date BETWEEN DATE '2015-10-01' AND DATE '2015-10-31'", "q6_not_equal": "lang <> 'fr'", "filter_or": "lang = 'de' OR source IN ('src1', 'src2') AND NOT n_chars > 2000", "filter_like": "text LIKE '%intionon%'", "q7_short_text": "length(text) < 1000"}.items():

@@ -6,6 +6,7 @@ import time
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from progtext.functions.words import occurrences
 from progtext.operators import metrics, stratified, tail, uniform
@@ -134,3 +135,45 @@ def replicates(docs: DataFrame, word: str, method: str, resamples: int = 20, see
     if method == "variational":
         return variational(flat, flat.count(), resamples, seed)
     return full_bootstrap(flat, resamples, seed, method)
+
+
+def rearrangement(sample: SampleSet, word: str, resamples: int = 20, seeds: int = 5) -> list[dict]:
+    """Spread of the subsamples and relative interval with and without dealing the pool anew."""
+    out = []
+    query, plan = planner.Query([word]), engine.Plan(sample, planner.traversal(sample), "rearranged")
+    for method in ("progressive", "rearranged"):
+        rcis = []
+        for seed in range(seeds):
+            rounds = [b[0] for b in engine.run(plan, query, method=method, resamples=resamples, seed=seed)]
+            rcis.append([r.rci for r in rounds if r.rci is not None])
+        drift = [abs(b - a) for run in rcis for a, b in zip(run, run[1:])]
+        out.append({"method": method, "mean_rci": sum(map(sum, rcis)) / max(1, sum(map(len, rcis))), "mean_change": sum(drift) / max(1, len(drift))})
+    return out
+
+
+def ablations(docs: DataFrame, word: str = "the", where: str = "lang = 'fr'") -> dict[str, float]:
+    """Answers of the literal formulas over those used here, after reading everything (1: unbiased)."""
+    from progtext.operators.estimators import literal_ratio, total
+    from progtext.operators.termfreq import freq
+
+    n = docs.count()
+    flat = corpus.flat(docs)
+    passed = flat.where(where).count()
+    found = freq(docs, [word], where).first()["freq"]
+    strata = {r["lang"]: (r["n"], r["f"]) for r in flat.groupBy("lang").agg(F.count("*").alias("n"), F.sum(occurrences("words", word)).alias("f")).collect()}
+    whole = sum(f for _, f in strata.values())
+    by_weights = literal_ratio(sum(f / c for c, f in strata.values()), len(strata))
+    held = tail.build(docs, TAU, OVERHEAD, TAIL_BLOCKS)
+    inside = held.population()
+    return {
+        "filter_uniform": literal_ratio(found / n, passed / n) * n / found,
+        "mean_of_strata": by_weights * n / whole if whole else 0.0,
+        "tail_scaled_to_collection": total(1.0, inside, n),
+        "documents_read": total(found, n, n) / found,
+    }
+
+
+def single_answer(catalog: Catalog, query: planner.Query, rounds: int = 3, **options) -> engine.Round:
+    """One approximate answer without refinement, from as many blocks."""
+    *_, last = engine.run(planner.choose(query, catalog), query, engine.Stop(rounds=rounds), **options)
+    return last[0]

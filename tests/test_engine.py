@@ -330,6 +330,35 @@ def test_json_roundtrip_and_other_formats(spark, docs, tmp_path):
         assert corpus.read(spark, str(tmp_path / fmt), fmt, flat.schema).count() == 20
 
 
+def test_user_defined_pieces(spark, docs):
+    from progtext.functions import udfs
+
+    udfs.register_tables(spark, {("u", "the"): [(1, 10, 2.5)]})
+    assert [r["word"] for r in spark.sql("SELECT * FROM tokens('Ab top-asia')").collect()] == ["ab", "top-asia"]
+    assert spark.sql("SELECT * FROM rounds('u', 'the')").first()["estimate"] == 2.5
+    own = corpus.normalize(spark.createDataFrame([(1, "a b"), (2, None)], "doc_id long, text string"), "doc_id", "text", [], udfs.tokenizer(str.split))
+    assert [r["words"] for r in own.orderBy("doc_id").collect()] == [["a", "b"], []]
+    spots = spark.range(40).select("id", udfs.block_lookup([10, 30])("id").alias("b"), stratified._first_above([10, 30], F.col("id")).alias("c"))
+    assert spots.where("b <> c").count() == 0
+    a = docs.agg(udfs.quantile_of(0.25)(F.col("desc.n_chars").cast("double")).alias("q")).first()["q"]
+    assert a == pytest.approx(docs.agg(F.percentile("desc.n_chars", 0.25).alias("q")).first()["q"])
+
+
+def test_ablations_rearrangement_and_single_answers(spark, docs):
+    from progtext.workloads import ablations, rearrangement, single_answer
+
+    got = ablations(docs)
+    fr = docs.where("desc.lang = 'fr'").count() / 1000
+    assert got["filter_uniform"] == pytest.approx(1 / fr) and got["documents_read"] == pytest.approx(1)
+    assert got["mean_of_strata"] != pytest.approx(1, abs=0.05) and got["tail_scaled_to_collection"] == pytest.approx(2)
+    sample = uniform.build(docs, 5)
+    assert [r["method"] for r in rearrangement(sample, "the", seeds=1)] == ["progressive", "rearranged"]
+    assert single_answer(_only(docs, sample), planner.Query(["the"]), 2, resamples=10).round == 2
+    s = sqlfront.parse("SELECT FREQ('the') AS f FROM news WHERE lang = 'fr'")
+    corpus.flat(docs).createOrReplaceTempView("block_view")
+    assert spark.sql(sqlfront.rewrite(s, "block_view", 2000, 1000)).first()["f"] == 2 * termfreq.freq(docs, ["the"], "lang = 'fr'").first()["freq"]
+
+
 def test_edges(spark):
     empty = tiny(spark, ["", "", "x"])
     assert termfreq.freq(empty, ["x", "y"]).collect()[1]["freq"] == 0
