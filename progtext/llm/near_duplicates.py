@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from progtext.runtime import checkpointed, ship_package
+from progtext.runtime import checkpointed, ship_package, written
 
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 4
@@ -188,13 +188,13 @@ def _compare(least: float):
 
 def components(links: DataFrame) -> DataFrame:
     """(node, label): the smallest node of each component of (a, b); label propagation with pointer jumping."""
-    both = checkpointed(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = checkpointed(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")))
+    both = written(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    labels = written(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")))
     while True:
         near = both.join(labels.select(F.col("node").alias("b"), F.col("label").alias("near")), "b").groupBy("a").agg(F.min("near").alias("near"))
         lower = labels.join(near, labels["node"] == near["a"]).select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
         up = lower.select(F.col("node").alias("label"), F.col("label").alias("upper"))
-        jumped = checkpointed(lower.join(up, "label", "left").select("node", "old", F.least("label", F.coalesce("upper", "label")).alias("label")))
+        jumped = written(lower.join(up, "label", "left").select("node", "old", F.least("label", F.coalesce("upper", "label")).alias("label")))
         labels = jumped.select("node", "label")
         if not jumped.where("old <> label").limit(1).count():
             return labels
@@ -215,13 +215,13 @@ class _Classes:
         return pairs
 
     def add(self, links: DataFrame) -> bool:
-        found = checkpointed(self.on(links, "a", "b").where("l_a <> l_b").select(F.col("l_a").alias("a"), F.col("l_b").alias("b")).distinct())
+        found = written(self.on(links, "a", "b").where("l_a <> l_b").select(F.col("l_a").alias("a"), F.col("l_b").alias("b")).distinct())
         if not found.limit(1).count():
             return False
         new = components(found)
         nodes = self.labels.unionByName(new.select("node", F.col("node").alias("label"))).groupBy("node").agg(F.min("label").alias("label"))
         moved = nodes.join(new.select(F.col("node").alias("label"), F.col("label").alias("to")), "label", "left")
-        self.labels = checkpointed(moved.select("node", F.coalesce("to", "label").alias("label")))
+        self.labels = written(moved.select("node", F.coalesce("to", "label").alias("label")))
         self.any = True
         return True
 
@@ -245,20 +245,20 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
     def compare(pairs: DataFrame) -> DataFrame:
         with_b = pairs.select("a", "b").distinct().join(texts.withColumnsRenamed({"node": "b", "text": "text_b"}), "b")
         both = with_b.join(texts.withColumnsRenamed({"node": "a", "text": "text_a"}), "a")
-        return checkpointed(both.select("a", "b", "text_a", "text_b").mapInArrow(_compare(least), "a binary, b binary"))
+        return written(both.select("a", "b", "text_a", "text_b").mapInArrow(_compare(least), "a binary, b binary"))
 
     # each node with the bucket leader it shares most bands with, then with its other leaders
     leaders = members.groupBy("band").agg(F.min("node").alias("a"))
-    stars = checkpointed(members.join(leaders, "band").where("node <> a").groupBy("a", F.col("node").alias("b")).agg(F.count("*").alias("shared")))
+    stars = written(members.join(leaders, "band").where("node <> a").groupBy("a", F.col("node").alias("b")).agg(F.count("*").alias("shared")))
     best = stars.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
     classes.add(compare(best))
     open_pairs = classes.on(stars.join(best, ["a", "b"], "left_anti"), "a", "b").where("l_a <> l_b")
-    classes.add(compare(checkpointed(open_pairs.select("a", "b"))))
+    classes.add(compare(written(open_pairs.select("a", "b"))))
     # buckets that hold several classes: other leaders, then every pair that is left
     for turn in range(turns + 1):
         placed = classes.on(members, "node")
         mixed = placed.groupBy("band").agg(F.min("l_node").alias("low"), F.max("l_node").alias("high")).where("low <> high").select("band")
-        placed = checkpointed(placed.join(mixed, "band").select("band", "node", "bits", F.col("l_node").alias("own")))
+        placed = written(placed.join(mixed, "band").select("band", "node", "bits", F.col("l_node").alias("own")))
         if not placed.limit(1).count():
             break
         if turn < turns:
@@ -270,7 +270,7 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
             right = placed.select("band", F.col("node").alias("b"), F.col("bits").alias("bits_b"), F.col("own").alias("own_b"))
             tried = left.join(right, "band").where("own_a < own_b")
         tried = tried.where(F.bit_count(F.col("bits_a").bitwiseXOR(F.col("bits_b"))) <= MOST_DIFFERENT)
-        classes.add(compare(checkpointed(tried.select("a", "b").distinct())))
+        classes.add(compare(written(tried.select("a", "b").distinct())))
     named = classes.on(signed.select("id", "th", "node"), "node") if classes.any else signed.select("id", "th", "node").withColumn("l_node", F.col("node"))
     smallest = named.groupBy("l_node").agg(F.min(F.coalesce("id", F.lit(-(1 << 63)))).alias("class_id"))
     return named.join(smallest, "l_node").select("id", "th", "node", "class_id")
