@@ -7,9 +7,10 @@ weighted Jaccard similarity. Points are made only up to the time by which all co
 Signatures are banded; texts that share a band are compared exactly.
 
 A group of copies is never expanded into pairs. Texts with one multiset are one node. In each bucket nodes are compared
-with one leader, best-matching leaders first; pairs whose ends are already in one class are not compared, as they can
-change no class; buckets that still hold several classes get other leaders, and in the end all pairs between
-their classes that the one-bit signatures leave open. Classes are found by label propagation in DataFrames.
+with one leader (the node that meets most others), best-matching leaders first; pairs whose ends are already in one class are not compared, as they can
+change no class. Nodes of buckets that still hold several classes (texts that share a passage) are dealt anew into many
+narrower bands, where again leaders come first, and in the end all pairs between the classes of a narrow bucket
+that long one-bit signatures leave open. Classes are found by label propagation in DataFrames.
 """
 
 from __future__ import annotations
@@ -26,8 +27,12 @@ from progtext.runtime import checkpointed, ship_package, written
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 4
 SIZE = BANDS * ROWS
+#: Narrow bands: so many draws of so many components. At similarity 0.8 a pair shares none once in 1500 pairs.
+NARROW, NARROW_ROWS = 100, 12
 #: Of 64 one-bit components, so many differ at most at similarity 0.8 (57.6 agree on average, 2.4 is one deviation).
 MOST_DIFFERENT = 19
+#: The same for the long signatures of texts in narrow buckets, four and a half deviations below 90 % agreement.
+LONG, MOST_DIFFERENT_LONG = 2048, 265
 SEGMENT_WORDS = 50_000
 _M = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F)]
 
@@ -150,7 +155,7 @@ def _content_key(own: tuple[np.ndarray, np.ndarray], text: str) -> bytes:
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         texts = batch.column(2).to_pylist()
-        keys, bits, bands, begin, size = [], [], [], 0, 0
+        keys, bits, bands, short, begin, size = [], [], [], [], 0, 0
         for k, text in enumerate(texts):
             size += len(text)
             if size >= 1 << 21 or k == len(texts) - 1:
@@ -163,12 +168,42 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     banded = _mix(banded * _M[2] ^ grouped[:, :, r])
                 banded ^= np.arange(1, BANDS + 1, dtype=np.uint64) * _M[0]
                 one = (signature >> np.uint64(40)) & np.uint64(1)
+                short += [row.tobytes() for row in (signature >> np.uint64(24)).astype("<u2")]
                 bits.append((one << np.arange(SIZE, dtype=np.uint64)).sum(axis=1, dtype=np.uint64))
                 keys += [_content_key(s, t) for s, t in zip(sets, part, strict=True)]
                 bands += [row.view(np.int64) if len(s[0]) else [] for row, s in zip(banded, sets, strict=True)]
                 begin, size = k + 1, 0
         sketch = np.concatenate(bits).view(np.int64) if bits else np.zeros(0, np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keys, pa.binary()), pa.array(sketch), pa.array(bands, pa.list_(pa.int64()))], names=["id", "th", "node", "bits", "bands"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keys, pa.binary()), pa.array(sketch), pa.array(short, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=["id", "th", "node", "bits", "short", "bands"])
+
+
+def _narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A row for each narrow band of a node: band, node, bits, own."""
+    rng = np.random.default_rng(17)
+    draws = [rng.choice(SIZE, NARROW_ROWS, replace=False) for _ in range(NARROW)]
+    for batch in batches:
+        for a in range(0, batch.num_rows, 500):
+            part = batch.slice(a, 500)
+            short = np.frombuffer(b"".join(part.column(2).to_pylist()), "<u2").reshape(-1, SIZE).astype(np.uint64)
+            band = np.empty((len(short), NARROW), np.uint64)
+            for t, draw in enumerate(draws):
+                h = np.full(len(short), t + 1, np.uint64) * _M[0]
+                for c in draw:
+                    h = _mix(h * _M[2] ^ short[:, c])
+                band[:, t] = h
+            own = np.repeat(np.arange(len(short)), NARROW)
+            again = part.take(pa.array(own))
+            yield pa.RecordBatch.from_arrays([pa.array(band.reshape(-1).view(np.int64)), again.column(0), again.column(1), again.column(3)], names=["band", "node", "bits", "own"])
+
+
+def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node, sketch: a bit of each of many components."""
+    for batch in batches:
+        for a in range(0, batch.num_rows, 64):
+            part = batch.slice(a, 64)
+            signature = bag_signatures([shingles(t) for t in part.column(1).to_pylist()], LONG)
+            bits = np.packbits(((signature >> np.uint64(40)) & np.uint64(1)).astype(np.uint8), axis=1).view(np.int64)
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(list(bits), pa.list_(pa.int64()))], names=["node", "sketch"])
 
 
 def _compare(least: float):
@@ -226,7 +261,7 @@ class _Classes:
         return True
 
 
-def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = SIMILARITY, turns: int = 3, few: int = 1_000_000) -> DataFrame:
+def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = SIMILARITY, few: int = 1_000_000) -> DataFrame:
     """id, th, node, class_id of every row; class_id is the smallest id of the class.
 
     Ids are whole numbers. Texts without words are alike only if equal (null counts as empty); repeated rows are alike;
@@ -235,7 +270,7 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
     spark = df.sparkSession
     ship_package(spark)
     docs = df.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).select("id", F.xxhash64("text").alias("th"), "text")
-    signed = checkpointed(docs.mapInArrow(_sign, "id long, th long, node binary, bits long, bands array<long>"))
+    signed = checkpointed(docs.mapInArrow(_sign, "id long, th long, node binary, bits long, short binary, bands array<long>"))
     rows = signed.select("node", "bits", F.explode("bands").alias("band"))
     many = rows.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low <> high")
     members = checkpointed(rows.join(many.select("band"), "band").groupBy("band", "node").agg(F.first("bits").alias("bits")))
@@ -248,34 +283,50 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
         return written(both.select("a", "b", "text_a", "text_b").mapInArrow(_compare(least), "a binary, b binary"))
 
     # each node with the bucket leader it shares most bands with, then with its other leaders
-    leaders = members.groupBy("band").agg(F.min("node").alias("a"))
-    stars = written(members.join(leaders, "band").where("node <> a").groupBy("a", F.col("node").alias("b")).agg(F.count("*").alias("shared")))
+    alike = F.bit_count(F.col("bits_a").bitwiseXOR(F.col("bits_b"))) <= MOST_DIFFERENT
+    leaders = _leaders(members)
+    stars = members.withColumnsRenamed({"node": "b", "bits": "bits_b"}).join(leaders, "band").where("a <> b").where(alike)
+    stars = written(stars.groupBy("a", "b").agg(F.count("*").alias("shared")))
     best = stars.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
     classes.add(compare(best))
     open_pairs = classes.on(stars.join(best, ["a", "b"], "left_anti"), "a", "b").where("l_a <> l_b")
     classes.add(compare(written(open_pairs.select("a", "b"))))
-    # buckets that hold several classes: other leaders, then every pair that is left
-    for turn in range(turns + 1):
-        placed = classes.on(members, "node")
-        mixed = placed.groupBy("band").agg(F.min("l_node").alias("low"), F.max("l_node").alias("high")).where("low <> high").select("band")
-        placed = written(placed.join(mixed, "band").select("band", "node", "bits", F.col("l_node").alias("own")))
-        if not placed.limit(1).count():
-            break
-        if turn < turns:
-            sizes = placed.groupBy("band", "own").agg(F.count("*").alias("n"), F.min_by(F.struct("node", "bits"), F.xxhash64("node", F.lit(turn))).alias("a"))
-            top = sizes.groupBy("band").agg(F.max_by(F.struct("own", "a"), F.struct("n", "own")).alias("top"))
-            tried = placed.join(top, "band").where("own <> top.own").select(F.col("top.a.node").alias("a"), F.col("top.a.bits").alias("bits_a"), F.col("node").alias("b"), F.col("bits").alias("bits_b"))
-        else:
-            left = placed.select("band", F.col("node").alias("a"), F.col("bits").alias("bits_a"), F.col("own").alias("own_a"))
-            right = placed.select("band", F.col("node").alias("b"), F.col("bits").alias("bits_b"), F.col("own").alias("own_b"))
-            tried = left.join(right, "band").where("own_a < own_b")
-        tried = tried.where(F.bit_count(F.col("bits_a").bitwiseXOR(F.col("bits_b"))) <= MOST_DIFFERENT)
+    # buckets that hold several classes: narrower ones, their leaders, then every pair that is left
+    mixed = _mixed(classes.on(members.select("band", "node"), "node").withColumnRenamed("l_node", "own"))
+    marked = mixed.select("node", "own").distinct().join(signed.select("node", "bits", "short").dropDuplicates(["node"]), "node").select("node", "bits", "short", "own")
+    narrow = written(_mixed(marked.mapInArrow(_narrow, "band long, node binary, bits long, own binary")))
+    if narrow.limit(1).count():
+        leaders = _leaders(narrow.select("band", "node", "bits"))
+        tried = narrow.select("band", F.col("node").alias("b"), F.col("bits").alias("bits_b"), F.col("own").alias("l_b")).join(leaders, "band").where("a <> b").where(alike)
+        tried = classes.on(tried, "a").where("l_a <> l_b")
         classes.add(compare(written(tried.select("a", "b").distinct())))
+        again = written(_mixed(classes.on(narrow.select("band", "node"), "node").withColumnRenamed("l_node", "own")))
+        sketches = again.select("node").distinct().join(texts, "node").select("node", "text").mapInArrow(_sketch, "node binary, sketch array<long>")
+        again = again.join(written(sketches), "node")
+        left, right = (again.select("band", F.col("node").alias(x), F.col("own").alias(f"own_{x}"), F.col("sketch").alias(f"sketch_{x}")) for x in "ab")
+        differ = F.aggregate(F.zip_with("sketch_a", "sketch_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
+        pairs = left.join(right, (left["band"] == right["band"]) & (F.col("own_a") < F.col("own_b")) & (differ <= MOST_DIFFERENT_LONG)).select("a", "b").distinct()
+        classes.add(compare(written(pairs.join(tried.select("a", "b").distinct(), ["a", "b"], "left_anti"))))
     named = classes.on(signed.select("id", "th", "node"), "node") if classes.any else signed.select("id", "th", "node").withColumn("l_node", F.col("node"))
     smallest = named.groupBy("l_node").agg(F.min(F.coalesce("id", F.lit(-(1 << 63)))).alias("class_id"))
     return named.join(smallest, "l_node").select("id", "th", "node", "class_id")
 
 
+def _leaders(members: DataFrame) -> DataFrame:
+    """(band, a, bits_a): of each bucket the node that meets most nodes over all its buckets. Copies that were edited
+    apart share more with the text they come from than with each other, so it links most of them at once."""
+    sizes = members.groupBy("band").agg(F.count("*").alias("n"))
+    degree = members.join(sizes, "band").groupBy("node").agg(F.sum("n").alias("degree"))
+    top = members.join(degree, "node").groupBy("band").agg(F.max(F.struct("degree", "node", "bits")).alias("l"))
+    return top.select("band", F.col("l.node").alias("a"), F.col("l.bits").alias("bits_a"))
+
+
+def _mixed(rows: DataFrame) -> DataFrame:
+    """Rows of the bands that hold more than one class (``own``)."""
+    several = rows.groupBy("band").agg(F.min("own").alias("low"), F.max("own").alias("high")).where("low <> high").select("band")
+    return rows.join(several, "band")
+
+
 def _texts_of(docs: DataFrame, signed: DataFrame, nodes: DataFrame, few: int) -> DataFrame:
     """(node, text), one text of each node. Only as many nodes as a broadcast may hold are looked up by one."""
     one = signed.join(nodes, "node", "left_semi").groupBy("node").agg(F.min(F.struct("id", "th")).alias("k")).select("node", "k.id", "k.th")
