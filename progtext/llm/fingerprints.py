@@ -156,7 +156,8 @@ def with_following(df: DataFrame, id_col: str, text_col: str, rows_per_bucket: i
     homes = F.when(F.col("before").isNull(), F.array(F.struct(F.col("own").alias("bucket"), F.lit(0).alias("guest"))))
     homes = homes.otherwise(F.array(F.struct(F.col("own").alias("bucket"), F.lit(0).alias("guest")), F.struct(F.col("before").alias("bucket"), F.lit(1).alias("guest"))))
     dealt = placed.select("doc_id", "key", "text", F.inline(homes))
-    return dealt.repartition(max(1, len(heads)), "bucket").sortWithinPartitions("bucket", "guest", F.desc("key"), "text").select("bucket", "guest", "doc_id", "text")
+    # one bucket a partition: hashing the bucket would put several into one
+    return dealt.repartitionById(len(cuts) + 1, F.col("bucket").cast("int")).sortWithinPartitions("bucket", "guest", F.desc("key"), "text").select("bucket", "guest", "doc_id", "text")
 
 
 def fingerprint_pairs(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
