@@ -318,7 +318,7 @@ def planner_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = []
     for w in WORKLOADS.values():
         plan = planner.choose(planner.Query([w.word], w.where), catalog)
-        rows.append((w.name, plan.sample.name, plan.blocks[0], len(plan.blocks)))
+        rows.append((w.name, plan.sample.name, plan.blocks[0] if plan.blocks else None, len(plan.blocks)))
     return spark.createDataFrame(rows, "query string, sample string, first_block int, blocks int")
 
 
