@@ -27,8 +27,9 @@ from progtext.runtime import checkpointed, ship_package, written
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 4
 SIZE = BANDS * ROWS
-#: Narrow bands: so many draws of so many components. At similarity 0.8 a pair shares none once in 1500 pairs.
-NARROW, NARROW_ROWS = 100, 12
+#: Narrow bands, each of components of its own (of the long signatures), so that bands are independent: at similarity 0.8 a
+#: pair shares none once in 80,000 pairs.
+NARROW, NARROW_ROWS = 100, 10
 #: Of 64 one-bit components, so many differ at most at similarity 0.8 (57.6 agree on average, 2.4 is one deviation).
 MOST_DIFFERENT = 19
 #: The same for the long signatures of texts in narrow buckets, four and a half deviations below 90 % agreement.
@@ -155,7 +156,7 @@ def _content_key(own: tuple[np.ndarray, np.ndarray], text: str) -> bytes:
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         texts = batch.column(2).to_pylist()
-        keys, bits, bands, short, begin, size = [], [], [], [], 0, 0
+        keys, bits, bands, begin, size = [], [], [], 0, 0
         for k, text in enumerate(texts):
             size += len(text)
             if size >= 1 << 21 or k == len(texts) - 1:
@@ -168,42 +169,27 @@ def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                     banded = _mix(banded * _M[2] ^ grouped[:, :, r])
                 banded ^= np.arange(1, BANDS + 1, dtype=np.uint64) * _M[0]
                 one = (signature >> np.uint64(40)) & np.uint64(1)
-                short += [row.tobytes() for row in (signature >> np.uint64(24)).astype("<u2")]
                 bits.append((one << np.arange(SIZE, dtype=np.uint64)).sum(axis=1, dtype=np.uint64))
                 keys += [_content_key(s, t) for s, t in zip(sets, part, strict=True)]
                 bands += [row.view(np.int64) if len(s[0]) else [] for row, s in zip(banded, sets, strict=True)]
                 begin, size = k + 1, 0
         sketch = np.concatenate(bits).view(np.int64) if bits else np.zeros(0, np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keys, pa.binary()), pa.array(sketch), pa.array(short, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=["id", "th", "node", "bits", "short", "bands"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keys, pa.binary()), pa.array(sketch), pa.array(bands, pa.list_(pa.int64()))], names=["id", "th", "node", "bits", "bands"])
 
 
-def _narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """A row for each narrow band of a node: band, node, bits, own."""
-    rng = np.random.default_rng(17)
-    draws = [rng.choice(SIZE, NARROW_ROWS, replace=False) for _ in range(NARROW)]
-    for batch in batches:
-        for a in range(0, batch.num_rows, 500):
-            part = batch.slice(a, 500)
-            short = np.frombuffer(b"".join(part.column(2).to_pylist()), "<u2").reshape(-1, SIZE).astype(np.uint64)
-            band = np.empty((len(short), NARROW), np.uint64)
-            for t, draw in enumerate(draws):
-                h = np.full(len(short), t + 1, np.uint64) * _M[0]
-                for c in draw:
-                    h = _mix(h * _M[2] ^ short[:, c])
-                band[:, t] = h
-            own = np.repeat(np.arange(len(short)), NARROW)
-            again = part.take(pa.array(own))
-            yield pa.RecordBatch.from_arrays([pa.array(band.reshape(-1).view(np.int64)), again.column(0), again.column(1), again.column(3)], names=["band", "node", "bits", "own"])
-
-
-def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """node, sketch: a bit of each of many components."""
+def _long(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node, bits, own, narrow bands, and a bit of each component of the long signature, from node, bits, own, text."""
     for batch in batches:
         for a in range(0, batch.num_rows, 64):
             part = batch.slice(a, 64)
-            signature = bag_signatures([shingles(t) for t in part.column(1).to_pylist()], LONG)
+            signature = bag_signatures([shingles(t) for t in part.column(3).to_pylist()], LONG)
+            parts = signature[:, : NARROW * NARROW_ROWS].reshape(len(signature), NARROW, NARROW_ROWS)
+            band = np.arange(1, NARROW + 1, dtype=np.uint64)[None, :] * _M[0] + np.zeros((len(signature), 1), np.uint64)
+            for c in range(NARROW_ROWS):
+                band = _mix(band * _M[2] ^ parts[:, :, c])
             bits = np.packbits(((signature >> np.uint64(40)) & np.uint64(1)).astype(np.uint8), axis=1).view(np.int64)
-            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(list(bits), pa.list_(pa.int64()))], names=["node", "sketch"])
+            columns = [*part.columns[:3], pa.array(list(band.view(np.int64)), pa.list_(pa.int64())), pa.array(list(bits), pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, names=["node", "bits", "own", "bands", "sketch"])
 
 
 def _compare(least: float):
@@ -270,7 +256,7 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
     spark = df.sparkSession
     ship_package(spark)
     docs = df.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).select("id", F.xxhash64("text").alias("th"), "text")
-    signed = checkpointed(docs.mapInArrow(_sign, "id long, th long, node binary, bits long, short binary, bands array<long>"))
+    signed = checkpointed(docs.mapInArrow(_sign, "id long, th long, node binary, bits long, bands array<long>"))
     rows = signed.select("node", "bits", F.explode("bands").alias("band"))
     many = rows.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low <> high")
     members = checkpointed(rows.join(many.select("band"), "band").groupBy("band", "node").agg(F.first("bits").alias("bits")))
@@ -293,16 +279,16 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
     classes.add(compare(written(open_pairs.select("a", "b"))))
     # buckets that hold several classes: narrower ones, their leaders, then every pair that is left
     mixed = _mixed(classes.on(members.select("band", "node"), "node").withColumnRenamed("l_node", "own"))
-    marked = mixed.select("node", "own").distinct().join(signed.select("node", "bits", "short").dropDuplicates(["node"]), "node").select("node", "bits", "short", "own")
-    narrow = written(_mixed(marked.mapInArrow(_narrow, "band long, node binary, bits long, own binary")))
+    marked = mixed.select("node", "own").distinct().join(signed.select("node", "bits").dropDuplicates(["node"]), "node").join(texts, "node").select("node", "bits", "own", "text")
+    long = written(marked.mapInArrow(_long, "node binary, bits long, own binary, bands array<long>, sketch array<long>"))
+    narrow = written(_mixed(long.select(F.explode("bands").alias("band"), "node", "bits", "own")))
     if narrow.limit(1).count():
         leaders = _leaders(narrow.select("band", "node", "bits"))
         tried = narrow.select("band", F.col("node").alias("b"), F.col("bits").alias("bits_b"), F.col("own").alias("l_b")).join(leaders, "band").where("a <> b").where(alike)
         tried = classes.on(tried, "a").where("l_a <> l_b")
         classes.add(compare(written(tried.select("a", "b").distinct())))
         again = written(_mixed(classes.on(narrow.select("band", "node"), "node").withColumnRenamed("l_node", "own")))
-        sketches = again.select("node").distinct().join(texts, "node").select("node", "text").mapInArrow(_sketch, "node binary, sketch array<long>")
-        again = again.join(written(sketches), "node")
+        again = again.join(long.select("node", "sketch"), "node")
         left, right = (again.select("band", F.col("node").alias(x), F.col("own").alias(f"own_{x}"), F.col("sketch").alias(f"sketch_{x}")) for x in "ab")
         differ = F.aggregate(F.zip_with("sketch_a", "sketch_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
         pairs = left.join(right, (left["band"] == right["band"]) & (F.col("own_a") < F.col("own_b")) & (differ <= MOST_DIFFERENT_LONG)).select("a", "b").distinct()

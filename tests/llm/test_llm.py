@@ -252,6 +252,21 @@ def test_near_duplicates(spark, texts):
     assert near_duplicates.keep_one(frame(spark, ["s t", "s t", "s u"], [4, 4, 4])).count() == 1
 
 
+def test_pairs_of_a_hot_bucket(spark):
+    """Pairs of 0.80 to 0.83 among texts that share a passage, most of whose buckets are led by a third text."""
+    rng = np.random.default_rng(5)
+    passage = [f"p{k}" for k in range(340)]
+    rows = []
+    for k in range(300):
+        both, own = [f"b{k}.{x}" for x in range(14)], 39 + int(rng.integers(0, 5))
+        rows += [" ".join([*passage, *both, *(f"{side}{k}.{x}" for x in range(own))]) for side in "xy"]
+    alike = [near_duplicates.similarity(near_duplicates.shingles(rows[k]), near_duplicates.shingles(rows[k + 1])) for k in range(0, 600, 2)]
+    assert 0.8 <= min(alike) and max(alike) < 0.83
+    assert near_duplicates.similarity(near_duplicates.shingles(rows[0]), near_duplicates.shingles(rows[2])) < 0.78
+    got = {r["id"]: r["class_id"] for r in near_duplicates.classify(frame(spark, rows)).collect()}
+    assert [got[k] for k in range(600)] == [k - k % 2 for k in range(600)]
+
+
 def test_bag_signatures_estimate_weighted_jaccard():
     rng = np.random.default_rng(2)
     x = np.unique(rng.integers(0, 1 << 63, 60).astype(np.uint64))
