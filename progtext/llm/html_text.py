@@ -160,17 +160,7 @@ def measure(root: Node) -> list[Node]:
 def article_of(nodes: list[Node]) -> tuple[Node, float]:
     """The subtree with the largest sum of densities, and the smallest density on its path to the body."""
     blocks = [x for x in nodes if x.tag not in INLINE and x.tag != "p" and not re.fullmatch("h[1-6]|li|td|th|html|#page", x.tag)] or nodes[:1]
-    best = max(blocks, key=lambda x: x.total)
-    named = [x for x in nodes if x.tag in ("article", "main") and x.chars]
-    around = _inside(best, ("article",)) or _inside(best, ("main",))
-    if around is not None:
-        best = around
-    elif named:
-        largest = max(named, key=lambda x: x.chars)
-        if 2 * largest.chars >= best.chars:
-            best = largest
-    if best.tag == "p" and best.parent is not None:
-        best = best.parent
+    best = max(blocks, key=lambda x: (x.total, x.tag in ("article", "main")))
     threshold, node = best.density, best
     while node is not None and node.tag not in ("html", "#page"):
         threshold, node = min(threshold, node.density), node.parent

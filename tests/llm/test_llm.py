@@ -291,6 +291,15 @@ def test_main_text(spark, sf):
     assert html_text.extract(table(spark, sf, "pages").limit(0)).count() == 0
 
 
+def test_main_text_is_chosen_by_density():
+    a, b, c, d = (" ".join([f"{x} words of a paragraph"] * 18) for x in "abcd")
+    around = f"<body><div><p>{a}</p><p>{b}</p><article><p>{c}</p><p>{d}</p></article></div></body>"
+    assert html_text.main_text(around) == "\n\n".join((a, b, c, d))
+    links = "".join(f"<li><a href='/{x}'>{x} link</a></li>" for x in range(20))
+    plain = f"<body><div><ul>{links}</ul></div><div><h1>T</h1><p>{a}</p><p>{b}</p></div><div><p>small print</p></div></body>"
+    assert html_text.main_text(plain) == "\n\n".join(("T", a, b))
+
+
 def brute_repeats(rows):
     seen, out = set(), []
     for t in rows:
