@@ -1,7 +1,8 @@
 """Main text of web pages by composite text density.
 
-A page is read into a tree; what is never article text (scripts, forms, navigation, page furniture named so by its
-tag, role, class or id) leaves it. Every node then has a composite density: characters per tag, raised by how little
+A page is read into a tree; what is never article text (scripts, navigation, page furniture named so by its tag, role,
+or a whole class or id) leaves it. Forms and what only a role, class or id names stay if they hold most of
+the page's text and no article or main element holds text elsewhere. Every node then has a composite density: characters per tag, raised by how little
 of them is link text compared with the page as a whole. The subtree with the largest sum of child densities is the
 article; the smallest density on its path to the body is the threshold under which link-heavy parts inside are cut.
 """
@@ -22,14 +23,17 @@ from progtext.runtime import ship_package
 # Element and class names of HTML pages.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style textarea title noscript template iframe xmp noembed noframes".split())
-DROPPED = RAW | frozenset("nav footer aside form button select option input label svg canvas object audio video map dialog menu head fieldset figcaption".split())
+DROPPED = RAW | frozenset("nav footer aside form button select option input label svg canvas object audio video map dialog menu head fieldset".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd mark nobr q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 FURNITURE = frozenset(
     "ad ads adv advert adverts advertisement advertising adslot adbox sponsor sponsored promo promotion promoted sidebar sidebars aside menu menus nav navbar navigation navi breadcrumb breadcrumbs footer foot "
     "comment comments commentlist respond replies disqus discussion cookie cookies consent gdpr notice notices notification alert banner newsletter subscribe subscription signup signin login share sharing "
     "social related recommended recommendations popup modal overlay widget toolbar pagination pager skip masthead topbar copyright legal disclaimer form search tags".split()
 )
+#: Never dropped by class or id: their text belongs to what is around them.
+UNNAMED = INLINE | frozenset("body html article main p h1 h2 h3 h4 h5 h6 li dt dd td th tr tbody thead tfoot figcaption figure blockquote pre".split())
 ROLES = frozenset("navigation banner contentinfo complementary search form alert dialog menu menubar toolbar".split())
+FORMS = frozenset(("form", "fieldset"))
 #: Elements whose start ends an open paragraph.
 ENDS_P = frozenset("address article aside blockquote center details div dl dt dd fieldset figure footer form h1 h2 h3 h4 h5 h6 header hr li main menu nav ol p pre section table ul".split())
 SAME = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
@@ -41,30 +45,34 @@ _PART = re.compile(r"[^a-z]+")
 
 
 class Node:
-    __slots__ = ("tag", "parent", "children", "gone", "chars", "tags", "link_chars", "link_tags", "density", "total")
+    __slots__ = ("tag", "parent", "children", "gone", "doubtful", "own", "chars", "tags", "link_chars", "link_tags", "density", "total")
 
-    def __init__(self, tag: str, parent: Node | None, gone: bool = False):
-        self.tag, self.parent, self.gone = tag, parent, gone
+    def __init__(self, tag: str, parent: Node | None, gone: bool = False, doubtful: bool = False):
+        self.tag, self.parent, self.gone, self.doubtful = tag, parent, gone, doubtful
         self.children: list[Node | str] = []
-        self.chars = self.tags = self.link_chars = self.link_tags = 0
+        self.own = self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
 
+def _dropped(tag: str, parent: Node) -> bool:
+    return tag in DROPPED and tag not in FORMS or tag == "header" and not _inside(parent, ("article", "main"))
+
+
 def _furniture(tag: str, attributes: str, parent: Node) -> bool:
-    if tag in DROPPED:
-        return True
-    in_article = _inside(parent, ("article", "main"))
-    if tag == "header" and not in_article:
+    """Whether role, class or id name an element page furniture. Of a class or id every part must be such a name: not
+    only one of them, as in no-sidebar or search-term."""
+    if tag in FORMS:
         return True
     for kind, a, b, c in _NAMED.findall(attributes) if "=" in attributes else ():
         value = (a or b or c).lower()
         if kind.lower() == "role":
             if value in ROLES:
                 return True
-        elif tag not in ("body", "html", "article", "main"):
-            names = {x for x in _PART.split(value) if x}
-            if names & FURNITURE or ("header" in names and not in_article):
-                return True
+        elif kind.lower() != "hidden" and tag not in UNNAMED:
+            for token in value.split():
+                names = [x for x in _PART.split(token) if x]
+                if names and all(x in FURNITURE or x == "header" and not _inside(parent, ("article", "main")) for x in names):
+                    return True
     return False
 
 
@@ -111,7 +119,7 @@ def parse(page: str) -> Node:
                 node = node.parent
             if node.tag in SAME[tag]:
                 at = node.parent
-        own = Node(tag, at, at.gone or _furniture(tag, rest, at))
+        own = Node(tag, at, at.gone or _dropped(tag, at), _furniture(tag, rest, at))
         at.children.append(own)
         if tag in RAW:
             end = re.compile(rf"</{re.escape(tag)}[\s/>]", re.I).search(page, pos)
@@ -130,14 +138,33 @@ def _preorder(root: Node) -> list[Node]:
     return out
 
 
+def _decide(root: Node) -> None:
+    """Drops doubtful elements, except those that hold more than half of the page's text while no text of an article or
+    main element lies outside them."""
+    nodes = _preorder(root)
+    marked = {}  # whether a node is inside article or main, then how much such text it holds
+    for node in nodes:
+        marked[node] = node.tag in ("article", "main") or marked.get(node.parent, False)
+    for node in reversed(nodes):
+        for c in node.children:
+            if isinstance(c, str):
+                node.own += len("".join(html.unescape(c).split()))
+        node.chars = node.own + sum(c.chars for c in node.children if isinstance(c, Node) and not c.gone)
+        marked[node] = node.own * marked[node] + sum(marked[c] for c in node.children if isinstance(c, Node) and not c.gone)
+    for node in nodes:
+        node.gone = node.doubtful and (2 * node.chars <= root.chars or marked[root] > marked[node])
+    for node in nodes:
+        node.chars = 0
+
+
 def measure(root: Node) -> list[Node]:
     """Fill in counts, densities and sums of child densities; nodes in page order."""
+    _decide(root)
     nodes = _preorder(root)
     for node in reversed(nodes):
+        node.chars += node.own
         for c in node.children:
-            if isinstance(c, str):
-                node.chars += len("".join(html.unescape(c).split()))
-            elif not c.gone:
+            if isinstance(c, Node) and not c.gone:
                 node.chars += c.chars
                 node.tags += c.tags + 1
                 node.link_chars += c.link_chars

@@ -291,6 +291,16 @@ def test_main_text(spark, sf):
     assert html_text.extract(table(spark, sf, "pages").limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("name", ["content no-sidebar", "has-comments", "post-tags", "sidebar"])
+def test_names_do_not_drop_the_text(name):
+    inner = "<h1>T</h1><p>One two three <span class='search-term'>four</span> five.</p><p class='legal'>Six seven.</p><h2 id='related-work'>Eight</h2><figure><img src='x'><figcaption>Nine ten</figcaption></figure>"
+    side = "<div class='cookie-notice'>We use</div><div id='comments'><p>nice words</p></div>"
+    want = "T\n\nOne two three four five.\n\nSix seven.\n\nEight\n\nNine ten"
+    for page in (f"<body><div class='{name}'>{inner}{side}</div></body>", f"<body><form><div>{inner}</div></form>{side}</body>", f"<body><article><div class='related-work'>{inner}</div>{side}</article></body>"):
+        assert html_text.main_text(page) == want
+    assert html_text.main_text(f"<body><div class='promo'>A</div><div>{inner}</div></body>") == want
+
+
 def test_main_text_is_chosen_by_density():
     a, b, c, d = (" ".join([f"{x} words of a paragraph"] * 18) for x in "abcd")
     around = f"<body><div><p>{a}</p><p>{b}</p><article><p>{c}</p><p>{d}</p></article></div></body>"
