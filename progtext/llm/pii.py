@@ -4,7 +4,8 @@ Seeds are the spans of four base patterns (email, ip, card, phone). The word bef
 pattern's confidence is the summed score of what follows it over all its occurrences in the corpus; an unseen
 identifier-like word has the score 1 - prod(1 - confidence) over the patterns before its occurrences. Scores and
 confidences are computed in turn for a few rounds; words of a fitting shape behind patterns of high confidence are
-added to the spans. Base spans always stay.
+added to the spans. In each round a word becomes a pattern if enough values that are seeds or have a high score by then
+follow it, so patterns are reached from seeds over several hops. Base spans always stay.
 """
 
 from __future__ import annotations
@@ -130,17 +131,25 @@ def _all_spans() -> Column:
 def trusted_patterns(mentions: DataFrame, texts: DataFrame, rounds: int, least: float, support: int) -> DataFrame:
     """(cue, k): patterns of enough confidence. ``mentions``: cue, k, value, seed; ``texts``: one column, text."""
     edges = mentions.where("cue <> ''").groupBy("cue", "k", "value").agg(F.count("*").alias("n"), F.max(F.col("seed").cast("int")).alias("seed"))
-    seeded = edges.where("seed = 1").groupBy("cue", "k").agg(F.count("*").alias("different")).where(F.col("different") >= support)
-    edges = checkpointed(edges.join(seeded.select("cue", "k"), ["cue", "k"], "left_semi"))
-    cues = edges.select("cue").distinct()
+    enough = edges.groupBy("cue", "k").agg(F.count("*").alias("different")).where(F.col("different") >= support)
+    edges = checkpointed(edges.join(enough.select("cue", "k"), ["cue", "k"], "left_semi"))
+    # what can be reached from seeds in so many rounds: patterns before enough reached values, then the values behind them
+    reached = edges.where("seed = 1").select("k", "value").distinct()
+    for turn in range(rounds):
+        near = edges.join(reached, ["k", "value"], "left_semi").groupBy("cue", "k").agg(F.count("*").alias("different")).where(F.col("different") >= support)
+        near = checkpointed(near.select("cue", "k"))
+        if turn + 1 < rounds:
+            reached = checkpointed(reached.unionByName(edges.join(near, ["cue", "k"], "left_semi").select("k", "value")).distinct())
+    edges = edges.join(near, ["cue", "k"], "left_semi")
+    cues = near.select("cue").distinct()
     few = cues.count() <= 100_000
     words = texts.select(F.explode(F.split(F.lower("text"), r"\s+")).alias("cue"))
     met = words.join(F.broadcast(cues) if few else cues, "cue").groupBy("cue").agg(F.count("*").alias("met"))
     edges = checkpointed(edges.join(met, "cue"))
-    score = F.col("seed").cast("double")
-    scored = edges.withColumn("score", score)
+    scored = edges.withColumn("score", F.col("seed").cast("double"))
     for turn in range(rounds):
-        patterns = scored.groupBy("cue", "k").agg(F.least(F.lit(1.0), F.sum(F.col("score") * F.col("n")) / F.max("met")).alias("confidence"))
+        trusted = F.count_if(F.col("score") >= least) >= support
+        patterns = scored.groupBy("cue", "k").agg(F.least(F.lit(1.0), F.sum(F.col("score") * F.col("n")) / F.max("met")).alias("confidence"), trusted.alias("admitted")).where("admitted")
         if turn + 1 < rounds:
             doubt = edges.where("seed = 0").join(patterns, ["cue", "k"]).groupBy("k", "value").agg((1 - F.exp(F.sum(F.log(F.greatest(F.lit(1e-9), 1 - F.col("confidence")))))).alias("found"))
             scored = edges.join(doubt, ["k", "value"], "left").withColumn("score", F.when(F.col("seed") == 1, 1.0).otherwise(F.coalesce("found", F.lit(0.0))))
@@ -152,7 +161,8 @@ def find(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds:
     """doc_id, text_key, base and added: arrays of (k, s, e), k the place in KINDS, sorted, code points, end exclusive.
 
     Null and empty texts have no spans; rows with equal id and text get equal results; an empty table gives an empty
-    result; other columns are not read. A pattern needs ``support`` different seeds.
+    result; other columns are not read. A pattern needs ``support`` different values that are
+    seeds or were found in an earlier round.
     """
     source = df.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     rows = with_mentions(with_base(source, "text"), "text")

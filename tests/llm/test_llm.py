@@ -180,6 +180,13 @@ def test_patterns_find_unseen_identifiers(spark):
     assert masked[40] == "Call phone: [PHONE] now" and masked[41] == rows[41] and masked[0].startswith("Hello. Call phone: [PHONE] now")
 
 
+def test_patterns_are_reached_over_found_identifiers(spark):
+    rows = [f"Call phone: +1 (428) 555-57{k:02d} now" for k in range(40)] + [f"Call phone: 428-555-99{k} now" for k in range(11, 16)]
+    rows += [f"My tel. 428-555-99{k} here" for k in range(11, 16)] + ["My tel. 428-555-9977 here", "The lot 428-555-9911 was sold", "The lot 428-555-9966 was sold"]
+    got = [r["n_added"] for r in pii.report(pii.find(frame(spark, rows))).orderBy("doc_id").collect()]
+    assert got == [0] * 40 + [1] * 11 + [0] * 2
+
+
 def test_languages_on_held_out_documents(spark, sf2):
     docs = table(spark, sf2, "documents")
     r = languages.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int")), F.count("*")).first()
