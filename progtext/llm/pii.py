@@ -27,11 +27,15 @@ HINTS = {"email": "@", "ip": ".", "card": None, "phone": "+"}
 _BYTE = "0*(?:25[0-5]|2[0-4][0-9]|1?[0-9]?[0-9])"
 #: A word that may be an identifier, and what unseen identifiers of each kind look like as a whole.
 MENTION = r"(?<!\S)[^\s0-9@]*+[0-9@]\S*+"
+#: Runs of digits with blanks, brackets, dots and hyphens between them; groups after the first have two digits at least.
+SPACED = r"(?<![^\s\"'<\[{(])[(+]{0,2}+[0-9]++(?:[ ().-]{1,3}+[0-9]{2,}+)*+"
+#: The word before a mention; it may be as long and as far from it as it likes.
+CUE = r"(?<!\S)(\S++)\s++[\"'<\[{(]*+$"
 SHAPES = {
     "email": r"^[^\s@]+@[^\s@]+$|^[^\s@]+[\[(]at[\])][^\s@]+$",
     "ip": r"^[0-9]{1,3}([.:][0-9]{1,3}){3}$|^[0-9a-fA-F]{0,4}(:[0-9a-fA-F]{0,4}){3,7}$",
     "card": r"^[0-9]([ .-]?[0-9]){11,18}$",
-    "phone": r"^[(+]?[0-9]([().-]{0,2}[0-9]){6,14}$",
+    "phone": r"^[(+]{0,2}[0-9]([ ().-]{0,3}[0-9]){6,14}$",
 }
 CHUNK = 64
 
@@ -113,15 +117,25 @@ def with_base(df: DataFrame, text: str) -> DataFrame:
     return found.withColumns(spans).drop(*(f"__{x}_{kind}" for x in "mgp" for kind in KINDS))
 
 
-def with_mentions(df: DataFrame, text: str) -> DataFrame:
-    """Adds __words: array<struct<s,e,v,cue>> of identifier-like words with the lower-cased word before each."""
-    found = df.withColumn("__m", F.when(F.col(text).rlike("[0-9@]"), F.regexp_extract_all(text, F.lit(MENTION), F.lit(0))).otherwise(F.array().cast("array<string>")))
-    found = found.withColumn("__segments", F.when(F.size("__m") > 0, F.split(F.col(text), MENTION, -1)).otherwise(F.array().cast("array<string>")))
-    found = found.withColumn("__cues", F.transform("__segments", lambda x: F.lower(F.regexp_extract(F.right(x, F.lit(64)), r"(\S+)\s+$", 1))))
+def with_mentions(df: DataFrame, text: str, pattern: str = MENTION, hint: str = "[0-9@]", name: str = "__words") -> DataFrame:
+    """Adds ``name``: array<struct<s,e,v,cue>> of what looks like an identifier with the lower-cased word before each."""
+    found = df.withColumn("__m", F.when(F.col(text).rlike(hint), F.regexp_extract_all(text, F.lit(pattern), F.lit(0))).otherwise(F.array().cast("array<string>")))
+    found = found.withColumn("__segments", F.when(F.size("__m") > 0, F.split(F.col(text), pattern, -1)).otherwise(F.array().cast("array<string>")))
+    found = found.withColumn("__cues", F.transform("__segments", lambda x: F.lower(F.regexp_extract(x, CUE, 1))))
     found = found.withColumn("__g", F.transform("__segments", F.length)).drop("__segments")
     found = found.withColumn("__p", _positions(F.col("__m"), F.col("__g")))
     words = F.zip_with(F.zip_with("__p", "__m", lambda p, m: F.struct(p["s"].alias("s"), p["e"].alias("e"), m.alias("v"))), F.slice("__cues", F.lit(1), F.greatest(F.size("__m"), F.lit(0))), lambda p, c: F.struct(p["s"].alias("s"), p["e"].alias("e"), p["v"].alias("v"), c.alias("cue")))
-    return found.withColumn("__words", words).drop("__m", "__cues", "__g", "__p")
+    return found.withColumn(name, words).drop("__m", "__cues", "__g", "__p")
+
+
+def _shaped(value: Column) -> Column:
+    """Kinds whose shape a value has."""
+    return F.filter(F.array(*(F.when(value.rlike(SHAPES[kind]), F.lit(k)) for k, kind in enumerate(KINDS))), lambda x: x.isNotNull())
+
+
+def _spaced(x: Column) -> Column:
+    """Whether a mention of more than one word has a shape that its first word alone has not."""
+    return x["v"].contains(" ") & (F.size(_shaped(x["v"])) > 0) & (F.size(_shaped(F.substring_index(x["v"], " ", 1))) == 0)
 
 
 def _all_spans() -> Column:
@@ -166,19 +180,20 @@ def find(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds:
     """
     source = df.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     rows = with_mentions(with_base(source, "text"), "text")
-    rows = rows.withColumn("base", _all_spans())
+    rows = with_mentions(rows, "text", SPACED, r"[0-9][().-]{0,2} [ ().-]{0,2}[0-9]{2}", "__spaced")
+    rows = rows.withColumn("base", _all_spans()).withColumn("__words", F.concat("__words", F.filter("__spaced", _spaced)))
     rows = checkpointed(rows.select("doc_id", F.xxhash64("text").alias("text_key"), F.array_sort("base").alias("base"), F.col("__words").alias("words")))
     lone = rows.where(F.size("words") > 0).select("doc_id", "text_key", "base", F.inline("words"))
     own = F.filter("base", lambda b: (b["s"] < F.col("e")) & (b["e"] > F.col("s")))
     lone = lone.withColumn("own", own)
     # a word in which a base span begins is a seed of its kind; other words inside a base span are neither
-    seeds = lone.where(F.size("own") > 0).select("cue", F.explode("own").alias("b"), "s", "v", "e").where(F.col("b.s") >= F.col("s"))
+    seeds = lone.where((F.size("own") > 0) & ~F.col("v").contains(" ")).select("cue", F.explode("own").alias("b"), "s", "v", "e").where(F.col("b.s") >= F.col("s"))
     seeds = seeds.where(F.col("b.s") - F.col("s") <= 1).select("cue", F.col("b.k").alias("k"), F.col("b.h").alias("value"), F.lit(True).alias("seed"))
-    front = F.length(F.regexp_extract("v", r"^[\"'(<\[{]*+", 0))
-    bare = F.regexp_replace(F.regexp_replace("v", r"^[\"'(<\[{]++", ""), r"[.,;:!?\"')>\]}]++$", "")
+    spaced = F.col("v").contains(" ")
+    front = F.when(spaced, 0).otherwise(F.length(F.regexp_extract("v", r"^[\"'(<\[{]*+", 0)))
+    bare = F.when(spaced, F.col("v")).otherwise(F.regexp_replace(F.regexp_replace("v", r"^[\"'(<\[{]++", ""), r"[.,;:!?\"')>\]}]++$", ""))
     rest = lone.where(F.size("own") == 0).withColumn("bare", bare).withColumn("s", F.col("s") + front).withColumn("e", F.col("s") + F.length("bare"))
-    shaped = F.array(*(F.when(F.col("bare").rlike(SHAPES[kind]), F.lit(k)) for k, kind in enumerate(KINDS)))
-    rest = rest.select("doc_id", "text_key", "s", "e", "cue", F.xxhash64("bare").alias("value"), F.explode(F.filter(shaped, lambda x: x.isNotNull())).alias("k"))
+    rest = rest.select("doc_id", "text_key", "s", "e", "cue", F.xxhash64("bare").alias("value"), F.explode(_shaped(F.col("bare"))).alias("k"))
     mentions = seeds.unionByName(rest.select("cue", "k", "value", F.lit(False).alias("seed")))
     trusted = trusted_patterns(mentions, source.select("text"), rounds, least, support)
     added = rest.join(trusted, ["cue", "k"], "left_semi").groupBy("doc_id", "text_key").agg(F.array_sort(F.collect_set(F.struct("k", "s", "e"))).alias("added"))

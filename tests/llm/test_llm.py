@@ -187,6 +187,18 @@ def test_patterns_are_reached_over_found_identifiers(spark):
     assert got == [0] * 40 + [1] * 11 + [0] * 2
 
 
+def test_identifiers_of_several_words(spark):
+    rows = [f"Call phone: +1 (428) 555-57{k:02d} now" for k in range(40)] + [f"Pay card: 4111 1111 1111 {k} now" for k in range(1000, 1500) if passes("card", f"411111111111{k}")]
+    lone = ["1 (428) 555-9911", "(428) 555-9911", "428 555 9911", "428-555-9911"]
+    texts = [f"é Call phone: {x} 5 times" for x in lone] + [f"Pay card:{' ' * 90}4111 1111 1111 1112."]
+    clean = ["The lot 428 555 9911 was sold", "phone: 12 34 now", "1 22 " * 30000]
+    got = [(r["spans"], r["n_added"]) for r in pii.report(pii.find(frame(spark, rows + texts + clean))).orderBy("doc_id").collect()][len(rows) :]
+    assert got[:4] == [(f"phone:14:{14 + len(x)}", 1) for x in lone]
+    assert got[4] == ("card:99:118", 1) and got[5:] == [("", 0)] * 3
+    key = "k" * 70 + ":"
+    assert pii.report(pii.find(frame(spark, [f"{key} +12345678{k}" for k in range(10, 50)] + [f"{key} 428-555-9911"]))).where("doc_id = 40 and n_added = 1").count() == 1
+
+
 def test_languages_on_held_out_documents(spark, sf2):
     docs = table(spark, sf2, "documents")
     r = languages.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int")), F.count("*")).first()
