@@ -354,7 +354,8 @@ def append_stratified_grow(spark: SparkSession, sf_dir: str) -> DataFrame:
 def append_stratified_shrink(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A small batch with a language of its own."""
     base = docs(spark, sf_dir)
-    old, new = base.where("desc.lang <> 'es'"), base.where("desc.lang = 'es' or doc_id % 50 = 0 and desc.lang = 'en'")
+    fresh = F.col("desc.lang").eqNullSafe(F.lit("es"))
+    old, new = base.where(~fresh), base.where(fresh)
     return _append_rows(append.stratified(stratified.build(old, ["lang"], 100), new))
 
 

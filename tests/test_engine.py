@@ -295,6 +295,17 @@ def test_new_stratum_on_append(docs):
     assert grown.data.count() == 1000
 
 
+def test_a_small_batch_holds_each_document_once(spark, sf, tmp_path):
+    from progtext.queries import append_stratified_shrink
+    from progtext.runtime import table
+
+    given = table(spark, sf, "documents")
+    given.withColumn("lang", F.when(F.col("doc_id") % 7 > 0, F.col("lang"))).write.parquet(f"{tmp_path}/documents.parquet")
+    table(spark, sf, "labels").write.parquet(f"{tmp_path}/labels.parquet")
+    for place in (sf, str(tmp_path)):
+        assert append_stratified_shrink(spark, place).agg(F.sum("docs")).first()[0] == given.count()
+
+
 def test_sql_front(spark, docs, tmp_path):
     session = TextSession(spark, str(tmp_path))
     catalog = session.register("news", docs)
