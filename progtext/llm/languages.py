@@ -43,6 +43,13 @@ def vectors(texts: list[str], idf: np.ndarray) -> np.ndarray:
     return v
 
 
+def _to_the_others(v: np.ndarray) -> np.ndarray:
+    """Cosine of each row to the mean of the other rows: small clusters are not taken for narrower than they are."""
+    total = v.sum(axis=0)
+    inner = v @ total
+    return (inner - 1) / np.sqrt(np.maximum(total @ total - 2 * inner + 1, 1e-12))
+
+
 def spherical_means(v: np.ndarray, k: int, rounds: int = 10) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Centroids, sizes and the cosine that 99.5 % of each cluster's rows reach. Starts are far from each other."""
     k = min(k, len(v))
@@ -62,7 +69,7 @@ def spherical_means(v: np.ndarray, k: int, rounds: int = 10) -> tuple[np.ndarray
     cosine = v @ c.T
     own = np.argmax(cosine, axis=1)
     sizes = np.bincount(own, minlength=k)
-    reach = np.array([np.quantile(cosine[own == j, j], 0.005) if sizes[j] else 1.0 for j in range(k)])
+    reach = np.array([np.quantile(_to_the_others(v[own == j]), 0.005) if sizes[j] else 1.0 for j in range(k)])
     return c, sizes, reach
 
 
@@ -93,11 +100,11 @@ def document_frequencies(texts: DataFrame, groups: int = 16) -> tuple[int, np.nd
     return int(total[-1]), total[:-1]
 
 
-def fit(train: DataFrame, per_language: int = 2000, clusters: int = 4, least_share: float = 0.05) -> tuple[np.ndarray, list[str], np.ndarray, np.ndarray]:
+def fit(train: DataFrame, per_language: int = 2000, clusters: int = 4) -> tuple[np.ndarray, list[str], np.ndarray, np.ndarray]:
     """IDF, language of each centroid, centroids, reach. ``train``: doc_id, text, lang without nulls.
 
     k-means sees about ``per_language`` rows of each language, chosen by a hash of the id; frequencies see all rows.
-    Clusters with less than ``least_share`` of their language's rows are dropped.
+    Every cluster that has rows is kept, however few: it may be a rare variety or script of its language.
     """
     n, df = document_frequencies(train.select("text"))
     idf = np.log((1 + n) / (1 + df)).astype(np.float32) + 1
@@ -111,7 +118,7 @@ def fit(train: DataFrame, per_language: int = 2000, clusters: int = 4, least_sha
         import pandas as pd
 
         c, counts, reach = spherical_means(vectors(pdf["text"].tolist(), idf), clusters)
-        return pd.DataFrame([(pdf["lang"].iloc[0], c[j].astype(np.float32).tobytes(), int(counts[j]), float(reach[j])) for j in range(len(c)) if counts[j] >= least_share * counts.sum()], columns=["lang", "centroid", "n", "reach"])
+        return pd.DataFrame([(pdf["lang"].iloc[0], c[j].astype(np.float32).tobytes(), int(counts[j]), float(reach[j])) for j in range(len(c)) if counts[j]], columns=["lang", "centroid", "n", "reach"])
 
     rows = sorted(sample.groupBy("lang").applyInPandas(cluster, "lang string, centroid binary, n long, reach double").collect(), key=lambda r: (r["lang"], -r["n"]))
     return idf, [r["lang"] for r in rows], np.stack([np.frombuffer(r["centroid"], np.float32) for r in rows]), np.array([r["reach"] for r in rows])

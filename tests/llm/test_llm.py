@@ -209,6 +209,18 @@ def test_languages_on_held_out_documents(spark, sf2):
     assert languages.identify(frame(spark, [])).count() == 0
 
 
+def test_a_rare_script_of_a_language(spark):
+    rng = np.random.default_rng(3)
+    alphabets = {"sr": "абвгдежзиклмно", "sr-rare": "qwxyvkzjhu", "en": "etaoinshrdlu"}
+    words = {name: ["".join(rng.choice(list(x), 5)) for _ in range(60)] for name, x in alphabets.items()}
+    names = ["sr-rare" if k % 50 == 0 else "sr" if k % 2 == 0 else "en" for k in range(3000)]
+    rows = [(k, " ".join(rng.choice(words[n], 40)), n[:2]) for k, n in enumerate(names)]
+    got = languages.identify(spark.createDataFrame(rows, "doc_id long, text string, lang string")).where("held_out").collect()
+    rare = [x for x in got if names[x["doc_id"]] == "sr-rare"]
+    assert len(rare) >= 10 and all(x["lang_pred"] == "sr" for x in rare) and sum(x["rejected"] for x in rare) <= 0.3 * len(rare)
+    assert sum(x["lang_pred"] == names[x["doc_id"]][:2] for x in got) > 0.97 * len(got)
+
+
 def test_quality_on_held_out_labels(spark, sf2):
     docs, labels = table(spark, sf2, "documents"), table(spark, sf2, "labels")
     r = quality.score_documents(docs, labels).join(labels, "doc_id").where("held_out").agg(F.avg((F.col("predicted") == F.col("quality")).cast("int")), F.min("score"), F.max("score")).first()
