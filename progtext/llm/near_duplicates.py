@@ -8,9 +8,11 @@ Signatures are banded; texts that share a band are compared exactly.
 
 A group of copies is never expanded into pairs. Texts with one multiset are one node. In each bucket nodes are compared
 with one leader (the node that meets most others), best-matching leaders first; pairs whose ends are already in one class are not compared, as they can
-change no class. Nodes of buckets that still hold several classes (texts that share a passage) are dealt anew into many
-narrower bands, where again leaders come first, and in the end all pairs between the classes of a narrow bucket
-that long one-bit signatures leave open. Classes are found by label propagation in DataFrames.
+change no class. Nodes of buckets that still hold several classes (texts that share a passage) lose those that can be like no
+text of another class: too few of their shingles occur outside their class. The others are dealt anew into many narrower
+bands, where again leaders come first, and in the end pairs between the classes of a narrow bucket whose sizes, shared
+shingles and parity maps allow the similarity. All these bounds are exact: they drop no pair that is similar enough.
+Classes are found by label propagation in DataFrames.
 """
 
 from __future__ import annotations
@@ -19,9 +21,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from progtext.llm.portions import portions
 from progtext.runtime import checkpointed, ship_package, written
 
 WORDS, SIMILARITY = 5, 0.8
@@ -30,11 +33,13 @@ SIZE = BANDS * ROWS
 #: Narrow bands, each of components of its own (of the long signatures), so that bands are independent: at similarity 0.8 a
 #: pair shares none once in 80,000 pairs.
 NARROW, NARROW_ROWS = 100, 10
-#: Of 64 one-bit components, so many differ at most at similarity 0.8 (57.6 agree on average, 2.4 is one deviation).
-MOST_DIFFERENT = 19
-#: The same for the long signatures of texts in narrow buckets, four and a half deviations below 90 % agreement.
-LONG, MOST_DIFFERENT_LONG = 2048, 265
+#: Bits of a parity map at least; longer texts have maps of the next power of two over their number of shingles.
+MAP_BITS = 2048
+#: Passes that strike nodes whose shingles do not occur in enough other classes; more passes strike a few more.
+STRIKES = 2
 SEGMENT_WORDS = 50_000
+#: A null id, before all others.
+NO_ID = -(1 << 63)
 _M = [np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F)]
 
 
@@ -153,50 +158,63 @@ def _content_key(own: tuple[np.ndarray, np.ndarray], text: str) -> bytes:
     return hashlib.blake2b(own[0].tobytes() + own[1].astype("<i8").tobytes(), digest_size=16).digest()
 
 
+def parity_map(own: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """Bits that tell whether an odd number of the shingles (each copy by itself) falls on a place.
+
+    Two maps differ in at most as many places as the multisets differ in shingles, and halves of a map added bit by bit
+    are the map of half the length.
+    """
+    item, count = own
+    total = int(count.sum())
+    size = max(MAP_BITS, 1 << max(0, total - 1).bit_length())
+    copy = np.arange(total) - np.repeat(np.cumsum(count) - count, count)
+    place = _mix(np.repeat(item, count) + copy.astype(np.uint64) * _M[2]) & np.uint64(size - 1)
+    odd = (np.bincount(place.astype(np.int64), minlength=size) & 1).astype(np.uint8)
+    return np.packbits(odd, bitorder="little").view(np.int64)
+
+
+def _bands(signature: np.ndarray, bands: int, rows: int) -> np.ndarray:
+    """A number for each band of a signature, which says which band it is."""
+    parts = signature[:, : bands * rows].reshape(len(signature), bands, rows)
+    out = np.arange(1, bands + 1, dtype=np.uint64)[None, :] * _M[0] + np.zeros((len(signature), 1), np.uint64)
+    for r in range(rows):
+        out = _mix(out * _M[2] ^ _mix(parts[:, :, r] + _M[r % len(_M)]))
+    return out.view(np.int64)
+
+
 def _sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in portions(batches, 2):
         texts = batch.column(2).to_pylist()
-        keys, bits, bands, begin, size = [], [], [], 0, 0
-        for k, text in enumerate(texts):
-            size += len(text)
-            if size >= 1 << 21 or k == len(texts) - 1:
-                part = texts[begin : k + 1]
-                sets = [shingles(t) for t in part]
-                signature = bag_signatures(sets)
-                grouped = _mix(signature.reshape(len(part), BANDS, ROWS) + np.array(_M[:ROWS], np.uint64))
-                banded = np.zeros((len(part), BANDS), np.uint64)
-                for r in range(ROWS):
-                    banded = _mix(banded * _M[2] ^ grouped[:, :, r])
-                banded ^= np.arange(1, BANDS + 1, dtype=np.uint64) * _M[0]
-                one = (signature >> np.uint64(40)) & np.uint64(1)
-                bits.append((one << np.arange(SIZE, dtype=np.uint64)).sum(axis=1, dtype=np.uint64))
-                keys += [_content_key(s, t) for s, t in zip(sets, part, strict=True)]
-                bands += [row.view(np.int64) if len(s[0]) else [] for row, s in zip(banded, sets, strict=True)]
-                begin, size = k + 1, 0
-        sketch = np.concatenate(bits).view(np.int64) if bits else np.zeros(0, np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(keys, pa.binary()), pa.array(sketch), pa.array(bands, pa.list_(pa.int64()))], names=["id", "th", "node", "bits", "bands"])
-
-
-def _long(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """node, bits, own, narrow bands, and a bit of each component of the long signature, from node, bits, own, text."""
-    for batch in batches:
-        for a in range(0, batch.num_rows, 64):
-            part = batch.slice(a, 64)
-            signature = bag_signatures([shingles(t) for t in part.column(3).to_pylist()], LONG)
-            parts = signature[:, : NARROW * NARROW_ROWS].reshape(len(signature), NARROW, NARROW_ROWS)
-            band = np.arange(1, NARROW + 1, dtype=np.uint64)[None, :] * _M[0] + np.zeros((len(signature), 1), np.uint64)
-            for c in range(NARROW_ROWS):
-                band = _mix(band * _M[2] ^ parts[:, :, c])
-            bits = np.packbits(((signature >> np.uint64(40)) & np.uint64(1)).astype(np.uint8), axis=1).view(np.int64)
-            columns = [*part.columns[:3], pa.array(list(band.view(np.int64)), pa.list_(pa.int64())), pa.array(list(bits), pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(columns, names=["node", "bits", "own", "bands", "sketch"])
+        sets = [shingles(t) for t in texts]
+        bands = _bands(bag_signatures(sets), BANDS, ROWS)
+        keys = [_content_key(s, t) for s, t in zip(sets, texts, strict=True)]
+        banded = [row if len(s[0]) else [] for row, s in zip(bands, sets, strict=True)]
+        weight = pa.array([int(s[1].sum()) for s in sets], pa.int64())
+        maps = pa.array([parity_map(s) if len(s[0]) else [] for s in sets], pa.list_(pa.int64()))
+        columns = [batch.column(0), batch.column(1), pa.array(keys, pa.binary()), weight, pa.array(banded, pa.list_(pa.int64())), maps]
+        yield pa.RecordBatch.from_arrays(columns, names=["id", "th", "node", "n", "bands", "map"])
+
+
+def _items(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node, s, c: the distinct shingles of a text and their counts, from node, text."""
+    for batch in portions(batches, 1):
+        sets = [shingles(t) for t in batch.column(1).to_pylist()]
+        s, c = (pa.array([x[k].view(np.int64) for x in sets], pa.list_(pa.int64())) for k in (0, 1))
+        yield pa.RecordBatch.from_arrays([batch.column(0), s, c], names=["node", "s", "c"])
+
+
+def _narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node, bands: the narrow bands of a text, from node, text."""
+    for batch in portions(batches, 1, 64):
+        signature = bag_signatures([shingles(t) for t in batch.column(1).to_pylist()], NARROW * NARROW_ROWS)
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(_bands(signature, NARROW, NARROW_ROWS)), pa.list_(pa.int64()))], names=["node", "bands"])
 
 
 def _compare(least: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         last: tuple[bytes, tuple] | None = None
-        for batch in batches:
-            a, b = batch.column(0).to_pylist(), batch.column(1).to_pylist()
+        for batch in portions(batches, 3):
+            a = batch.column(0).to_pylist()
             good = []
             for k in range(batch.num_rows):
                 if last is None or last[0] != a[k]:
@@ -226,7 +244,6 @@ class _Classes:
 
     def __init__(self, spark):
         self.labels: DataFrame = spark.createDataFrame([], "node binary, label binary")
-        self.any = False
 
     def on(self, pairs: DataFrame, *ends: str) -> DataFrame:
         """Adds l_<end>: the label of each end."""
@@ -235,6 +252,11 @@ class _Classes:
             pairs = pairs.join(own, end, "left").withColumn(f"l_{end}", F.coalesce(f"__{end}", end)).drop(f"__{end}")
         return pairs
 
+    def named(self, rows: DataFrame) -> DataFrame:
+        """Adds own: the label of the node."""
+        own = self.labels.select("node", F.col("label").alias("own"))
+        return rows.join(own, "node", "left").withColumn("own", F.coalesce("own", "node"))
+
     def add(self, links: DataFrame) -> bool:
         found = written(self.on(links, "a", "b").where("l_a <> l_b").select(F.col("l_a").alias("a"), F.col("l_b").alias("b")).distinct())
         if not found.limit(1).count():
@@ -247,64 +269,83 @@ class _Classes:
         return True
 
 
+def _may_be_similar(least: float) -> Column:
+    """Whether sizes and parity maps of the nodes a and b allow the similarity; never false where it is reached."""
+    half = lambda x: (F.size(x) / 2).cast("int")
+    folded = lambda x: F.zip_with(F.slice(x, F.lit(1), half(x)), F.slice(x, half(x) + 1, half(x)), lambda u, v: u.bitwiseXOR(v))
+    apart = lambda x, y: F.aggregate(F.zip_with(x, y, lambda u, v: F.bit_count(u.bitwiseXOR(v))), F.lit(0), lambda n, u: n + u)
+    differ = F.when(F.size("map_a") == F.size("map_b"), apart(F.col("map_a"), F.col("map_b")))
+    differ = differ.when(F.size("map_a") > F.size("map_b"), apart(folded(F.col("map_a")), F.col("map_b"))).otherwise(apart(F.col("map_a"), folded(F.col("map_b"))))
+    return _sizes_fit(least) & (differ <= (1 - least) / (1 + least) * (F.col("n_a") + F.col("n_b")) + 1e-6)
+
+
+def _sizes_fit(least: float) -> Column:
+    return F.least("n_a", "n_b") >= least * F.greatest("n_a", "n_b") - 1e-6
+
+
+def _end(nodes: DataFrame, end: str) -> DataFrame:
+    return nodes.select(*(F.col(c).alias(end if c == "node" else f"{c}_{end}") for c in nodes.columns))
+
+
 def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = SIMILARITY, few: int = 1_000_000) -> DataFrame:
     """id, th, node, class_id of every row; class_id is the smallest id of the class.
 
     Ids are whole numbers. Texts without words are alike only if equal (null counts as empty); repeated rows are alike;
-    a null id sorts before all; an empty table gives an empty result; other columns are not read.
+    a null id sorts before all; an empty table gives an empty result; other columns are not read. ``few``: so many texts
+    are looked up by a broadcast of their ids at most, more by a shuffle; the result is the same.
     """
     spark = df.sparkSession
     ship_package(spark)
     docs = df.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).select("id", F.xxhash64("text").alias("th"), "text")
-    signed = checkpointed(docs.mapInArrow(_sign, "id long, th long, node binary, bits long, bands array<long>"))
-    rows = signed.select("node", "bits", F.explode("bands").alias("band"))
+    signed = written(docs.mapInArrow(_sign, "id long, th long, node binary, n long, bands array<long>, map array<long>"))
+    rows = signed.select("node", "n", F.explode("bands").alias("band")).groupBy("band", "node").agg(F.max("n").alias("n"))
     many = rows.groupBy("band").agg(F.min("node").alias("low"), F.max("node").alias("high")).where("low <> high")
-    members = checkpointed(rows.join(many.select("band"), "band").groupBy("band", "node").agg(F.first("bits").alias("bits")))
-    texts = _texts_of(docs, signed, members.select("node").distinct(), few)
+    members = written(rows.join(many.select("band"), "band"))
+    nodes, texts = _nodes(docs, signed, members.select("node").distinct(), few)
     classes = _Classes(spark)
 
     def compare(pairs: DataFrame) -> DataFrame:
-        with_b = pairs.select("a", "b").distinct().join(texts.withColumnsRenamed({"node": "b", "text": "text_b"}), "b")
+        near = pairs.select("a", "b").distinct().join(_end(nodes, "b"), "b").join(_end(nodes, "a"), "a").where(_may_be_similar(least)).select("a", "b")
+        with_b = near.join(texts.withColumnsRenamed({"node": "b", "text": "text_b"}), "b")
         both = with_b.join(texts.withColumnsRenamed({"node": "a", "text": "text_a"}), "a")
         return written(both.select("a", "b", "text_a", "text_b").mapInArrow(_compare(least), "a binary, b binary"))
 
     # each node with the bucket leader it shares most bands with, then with its other leaders
-    alike = F.bit_count(F.col("bits_a").bitwiseXOR(F.col("bits_b"))) <= MOST_DIFFERENT
-    leaders = _leaders(members)
-    stars = members.withColumnsRenamed({"node": "b", "bits": "bits_b"}).join(leaders, "band").where("a <> b").where(alike)
+    stars = _end(members, "b").withColumnRenamed("band_b", "band").join(_leaders(members), "band").where("a <> b").where(_sizes_fit(least))
     stars = written(stars.groupBy("a", "b").agg(F.count("*").alias("shared")))
     best = stars.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
     classes.add(compare(best))
     open_pairs = classes.on(stars.join(best, ["a", "b"], "left_anti"), "a", "b").where("l_a <> l_b")
     classes.add(compare(written(open_pairs.select("a", "b"))))
-    # buckets that hold several classes: narrower ones, their leaders, then every pair that is left
-    mixed = _mixed(classes.on(members.select("band", "node"), "node").withColumnRenamed("l_node", "own"))
-    marked = mixed.select("node", "own").distinct().join(signed.select("node", "bits").dropDuplicates(["node"]), "node").join(texts, "node").select("node", "bits", "own", "text")
-    long = written(marked.mapInArrow(_long, "node binary, bits long, own binary, bands array<long>, sketch array<long>"))
-    narrow = written(_mixed(long.select(F.explode("bands").alias("band"), "node", "bits", "own")))
-    if narrow.limit(1).count():
-        leaders = _leaders(narrow.select("band", "node", "bits"))
-        tried = narrow.select("band", F.col("node").alias("b"), F.col("bits").alias("bits_b"), F.col("own").alias("l_b")).join(leaders, "band").where("a <> b").where(alike)
-        tried = classes.on(tried, "a").where("l_a <> l_b")
-        classes.add(compare(written(tried.select("a", "b").distinct())))
-        again = written(_mixed(classes.on(narrow.select("band", "node"), "node").withColumnRenamed("l_node", "own")))
-        again = again.join(long.select("node", "sketch"), "node")
-        left, right = (again.select("band", F.col("node").alias(x), F.col("own").alias(f"own_{x}"), F.col("sketch").alias(f"sketch_{x}")) for x in "ab")
-        differ = F.aggregate(F.zip_with("sketch_a", "sketch_b", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
-        pairs = left.join(right, (left["band"] == right["band"]) & (F.col("own_a") < F.col("own_b")) & (differ <= MOST_DIFFERENT_LONG)).select("a", "b").distinct()
-        classes.add(compare(written(pairs.join(tried.select("a", "b").distinct(), ["a", "b"], "left_anti"))))
-    named = classes.on(signed.select("id", "th", "node"), "node") if classes.any else signed.select("id", "th", "node").withColumn("l_node", F.col("node"))
-    smallest = named.groupBy("l_node").agg(F.min(F.coalesce("id", F.lit(-(1 << 63)))).alias("class_id"))
-    return named.join(smallest, "l_node").select("id", "th", "node", "class_id")
+    # buckets that hold several classes: narrower ones, their leaders, then the pairs that the bounds leave
+    doubtful = classes.named(_mixed(classes.named(members.select("band", "node"))).select("node").distinct())
+    items = written(doubtful.join(texts, "node").select("node", "text").mapInArrow(_items, "node binary, s array<long>, c array<long>"))
+    open_nodes = _strike(items, doubtful, nodes.select("node", "n"), least)
+    if open_nodes.limit(1).count():
+        bands = open_nodes.join(texts, "node").select("node", "text").mapInArrow(_narrow, "node binary, bands array<long>")
+        bands = written(bands.select("node", F.explode("bands").alias("band")).join(open_nodes.select("node", "n"), "node"))
+        tried = _mixed(classes.named(bands))
+        tried = _end(tried, "b").withColumnRenamed("band_b", "band").join(_leaders(tried), "band").where("a <> b").where(_sizes_fit(least))
+        tried = written(classes.on(tried.select("a", "b").distinct(), "a", "b").where("l_a <> l_b").select("a", "b"))
+        classes.add(compare(tried))
+        left = _strike(items, classes.named(open_nodes.select("node")), nodes.select("node", "n"), least)
+        last = written(_mixed(_in_reach(_mixed(left.join(bands.select("node", "band"), "node")))).join(nodes.select("node", "map"), "node"))
+        one, other = _end(last, "a").withColumnRenamed("band_a", "band"), _end(last, "b").withColumnRenamed("band_b", "band_")
+        fit = (F.col("own_a") < F.col("own_b")) & (F.col("n_a") <= F.col("reach_b")) & (F.col("n_b") <= F.col("reach_a"))
+        pairs = one.join(other, (F.col("band") == F.col("band_")) & fit & _may_be_similar(least)).select("a", "b").distinct()
+        classes.add(compare(pairs.join(tried, ["a", "b"], "left_anti")))
+    named = written(classes.named(signed.groupBy("node").agg(F.min(F.coalesce("id", F.lit(NO_ID))).alias("low"))))
+    smallest = named.groupBy("own").agg(F.min("low").alias("class_id"))
+    return signed.select("id", "th", "node").join(named.join(smallest, "own").select("node", "class_id"), "node")
 
 
 def _leaders(members: DataFrame) -> DataFrame:
-    """(band, a, bits_a): of each bucket the node that meets most nodes over all its buckets. Copies that were edited
+    """(band, a, n_a): of each bucket the node that meets most nodes over all its buckets. Copies that were edited
     apart share more with the text they come from than with each other, so it links most of them at once."""
-    sizes = members.groupBy("band").agg(F.count("*").alias("n"))
-    degree = members.join(sizes, "band").groupBy("node").agg(F.sum("n").alias("degree"))
-    top = members.join(degree, "node").groupBy("band").agg(F.max(F.struct("degree", "node", "bits")).alias("l"))
-    return top.select("band", F.col("l.node").alias("a"), F.col("l.bits").alias("bits_a"))
+    sizes = members.groupBy("band").agg(F.count("*").alias("met"))
+    degree = members.join(sizes, "band").groupBy("node").agg(F.sum("met").alias("degree"))
+    top = members.join(degree, "node").groupBy("band").agg(F.max(F.struct("degree", "node", "n")).alias("l"))
+    return top.select("band", F.col("l.node").alias("a"), F.col("l.n").alias("n_a"))
 
 
 def _mixed(rows: DataFrame) -> DataFrame:
@@ -313,17 +354,38 @@ def _mixed(rows: DataFrame) -> DataFrame:
     return rows.join(several, "band")
 
 
-def _texts_of(docs: DataFrame, signed: DataFrame, nodes: DataFrame, few: int) -> DataFrame:
-    """(node, text), one text of each node. Only as many nodes as a broadcast may hold are looked up by one."""
-    one = signed.join(nodes, "node", "left_semi").groupBy("node").agg(F.min(F.struct("id", "th")).alias("k")).select("node", "k.id", "k.th")
-    one = checkpointed(one)
-    look = F.broadcast(one) if one.count() <= few else one
-    found = docs.join(look.withColumnsRenamed({"id": "__id", "th": "__th"}), docs["id"].eqNullSafe(F.col("__id")) & (docs["th"] == F.col("__th")))
-    return checkpointed(found.select("node", "text").dropDuplicates(["node"]) if _repeated(signed) else found.select("node", "text"))
-
+def _strike(items: DataFrame, named: DataFrame, sizes: DataFrame, least: float) -> DataFrame:
+    """node, own, n, reach: the nodes of ``named`` (node, own) that may be like a node of another class.
 
-def _repeated(signed: DataFrame) -> bool:
-    return signed.groupBy("id", "th").agg(F.count("*").alias("n")).where("n > 1").limit(1).count() > 0
+    The overlap with any of those is at most the number of a node's shingles that occur in another class; ``reach`` is the
+    size that the other may have at most. Struck nodes count no more in the next pass.
+    """
+    keyed = items.join(named, "node").select("node", F.xxhash64("own").alias("ok"), F.inline(F.arrays_zip("s", "c")))
+    alive = named.join(sizes, "node")
+    for _ in range(STRIKES):
+        several = keyed.groupBy("s").agg(F.min("ok").alias("low"), F.max("ok").alias("high")).where("low <> high").select("s")
+        met = keyed.join(several, "s").groupBy("node").agg(F.sum("c").alias("met"))
+        reach = F.floor(F.col("met") * (1 + least) / least - F.col("n") + 1e-6)
+        alive = alive.select("node", "own", "n").join(met, "node").withColumn("reach", reach).where((F.col("met") >= least * F.col("n") - 1e-6) & (F.col("reach") >= F.ceil(least * F.col("n") - 1e-6)))
+        alive = written(alive.drop("met"))
+        keyed = keyed.join(alive.select("node"), "node", "left_semi")
+    return alive
+
+
+def _in_reach(rows: DataFrame) -> DataFrame:
+    """Rows whose size and reach fit those of some row of the band."""
+    span = rows.groupBy("band").agg(F.min("n").alias("low"), F.max("reach").alias("high"))
+    return rows.join(span, "band").where("reach >= low and n <= high").drop("low", "high")
+
+
+def _nodes(docs: DataFrame, signed: DataFrame, wanted: DataFrame, few: int) -> tuple[DataFrame, DataFrame]:
+    """(node, n, map) and (node, text), one text of each node. Only as many nodes as a broadcast may hold are looked up by one."""
+    first = signed.groupBy("node").agg(F.min(F.coalesce("id", F.lit(NO_ID))).alias("low")).join(wanted, "node")
+    one = signed.join(first, "node").where(F.coalesce("id", F.lit(NO_ID)) == F.col("low"))
+    one = written(one.select("node", "n", "map", "id", "th").dropDuplicates(["node"]))
+    look = F.broadcast(one.select("node", "id", "th")) if one.count() <= few else one.select("node", "id", "th")
+    found = docs.join(look.withColumnsRenamed({"id": "__id", "th": "__th"}), docs["id"].eqNullSafe(F.col("__id")) & (docs["th"] == F.col("__th")))
+    return one.select("node", "n", "map"), written(found.select("node", "text").dropDuplicates(["node"]))
 
 
 def report(found: DataFrame) -> DataFrame:
@@ -333,12 +395,13 @@ def report(found: DataFrame) -> DataFrame:
 
 
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``df``, all columns: of each class the row with the smallest id, once."""
+    """The rows of ``df``, all columns under any names: of each class the row with the smallest id, once."""
     found = checkpointed(classify(df, id_col, text_col))
-    low = F.lit(-(1 << 63))
-    kept = found.where(F.coalesce("id", low) == F.col("class_id")).groupBy("class_id").agg(F.min("th").alias("__th"))
-    own = df.withColumns({"__key": F.coalesce(F.col(id_col).cast("long"), low), "__th": F.xxhash64(F.coalesce(F.col(text_col), F.lit("")))})
-    out = own.join(kept.withColumnRenamed("class_id", "__key"), ["__key", "__th"])
-    if _repeated(found):
-        out = out.dropDuplicates(["__key", "__th"])
-    return out.select(*df.columns)
+    id_ = F.coalesce("id", F.lit(NO_ID))
+    kept = found.where(id_ == F.col("class_id")).groupBy("class_id").agg(F.min("th").alias("kept_th")).withColumnRenamed("class_id", "kept_id")
+    columns = [F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(df.columns)]
+    key = [F.coalesce(F.col(f"`{id_col}`").cast("long"), F.lit(NO_ID)).alias("kept_id"), F.xxhash64(F.coalesce(F.col(f"`{text_col}`"), F.lit(""))).alias("kept_th")]
+    out = df.select(*key, *columns).join(kept, ["kept_id", "kept_th"])
+    if found.groupBy("id", "th").agg(F.count("*").alias("n")).where("n > 1").limit(1).count():
+        out = out.dropDuplicates(["kept_id", "kept_th"])
+    return out.select(*(F.col(f"c{k}").alias(c) for k, c in enumerate(df.columns)))

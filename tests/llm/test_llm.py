@@ -298,6 +298,27 @@ def test_pairs_of_a_hot_bucket(spark):
     assert [got[k] for k in range(600)] == [k - k % 2 for k in range(600)]
 
 
+def test_parity_maps_bound_the_difference():
+    """The maps of two multisets never differ more than the multisets, also when one map is folded to the other's length."""
+    rng = np.random.default_rng(3)
+    for n in (10, 300, 2040, 2100, 5000):
+        x = rng.integers(0, 1 << 63, 2 * n).astype(np.uint64)
+        a = (np.unique(x[:n]), rng.integers(1, 3, n))
+        keep = rng.random(n) < 0.95
+        b = (a[0][keep], a[1][keep])
+        one, other = (np.unpackbits(near_duplicates.parity_map(s).view(np.uint8), bitorder="little") for s in (a, b))
+        while len(one) > len(other):
+            one = one[: len(one) // 2] ^ one[len(one) // 2 :]
+        apart = int(a[1].sum() - b[1].sum())
+        assert apart * 0.5 <= (one != other).sum() <= apart
+
+
+def test_keep_one_keeps_columns_of_any_name(spark):
+    names = ["doc_id", "text", "__key", "__th", "kept_id", "c0", "id", "node"]
+    rows = spark.createDataFrame([(1, "a b c d e f", 77, 5, 6, 7, 8, 9), (2, "a b c d e f", 78, 5, 6, 7, 8, 9)], names)
+    assert [tuple(r) for r in near_duplicates.keep_one(rows).collect()] == [(1, "a b c d e f", 77, 5, 6, 7, 8, 9)]
+
+
 def test_bag_signatures_estimate_weighted_jaccard():
     rng = np.random.default_rng(2)
     x = np.unique(rng.integers(0, 1 << 63, 60).astype(np.uint64))
