@@ -31,13 +31,15 @@ class SampleSet:
     vocabulary: DataFrame | None = None
     version: int = 0
     collection: int | None = None
+    #: Last batch taken from each stream that feeds the set.
+    batches: dict[str, int] = field(default_factory=dict)
     path: str | None = None
 
     @property
     def manifest(self) -> DataFrame:
         """block, cell, generation, the set's columns, docs: read from its file where there is one."""
         if self.path is not None:
-            return self.data.sparkSession.read.parquet(f"{self.path}/counts")
+            return published(self.data.sparkSession.read.parquet(f"{self.path}/counts"), self.version)
         return self.data.groupBy("block", "cell", GENERATION, *self.cols).agg(F.count("*").alias("docs"))
 
     @property
@@ -55,12 +57,21 @@ class SampleSet:
         return rows.join(sizes, "cell").withColumn("w", 1.0 / F.col("__size")).drop("__size")
 
     def meta(self) -> dict:
-        keep = {"name", "kind", "cols", "seed", "block_docs", "tau", "overhead", "overhead_actual", "version", "collection"}
+        keep = {"name", "kind", "cols", "seed", "block_docs", "tau", "overhead", "overhead_actual", "version", "collection", "batches"}
         return {k: getattr(self, k) for k in keep}
 
 
+def published(rows: DataFrame, version: int) -> DataFrame:
+    """Rows of generations up to a version: files of an append that broke off before its manifest stay unseen."""
+    return rows.where(F.col(GENERATION) <= version)
+
+
 class Catalog:
-    """Sample sets by name, and their files: one directory a set, block directories inside, a manifest published last."""
+    """Sample sets by name, and their files: one directory a set, a directory a generation inside, then one a block.
+
+    An append writes the directories of its own generation anew, so a retry replaces what a broken one left, and then its
+    manifest; readers take the newest manifest and only generations up to its version.
+    """
 
     def __init__(self, spark: SparkSession, path: str | None = None):
         self.spark, self.path, self.sets = spark, path, {}
@@ -76,38 +87,41 @@ class Catalog:
         """Write block files (one partition a block, sorted by the set's columns) and the manifest, then serve from them."""
         root = f"{self.path}/{sample.name}"
         rows = sample.data.repartition("block", "cell") if sample.kind == "stratified" else sample.data.repartition("block")
-        rows.sortWithinPartitions("block", *sample.cols).write.mode("overwrite").partitionBy("block", GENERATION).parquet(f"{root}/rows")
+        rows.sortWithinPartitions(GENERATION, "block", *sample.cols).write.mode("overwrite").partitionBy(GENERATION, "block").parquet(f"{root}/rows")
+        written = self.spark.read.parquet(f"{root}/rows")  # counts of what was written, not of a second run of the plan
+        counted = written.groupBy("block", "cell", GENERATION, *sample.cols).agg(F.count("*").alias("docs"))
+        counted.write.mode("overwrite").partitionBy(GENERATION).parquet(f"{root}/counts")
         for part, frame in (("words", sample.words), ("vocabulary", sample.vocabulary)):
             if frame is not None:
-                frame.write.mode("overwrite").parquet(f"{root}/{part}")
-        sample.manifest.write.mode("overwrite").parquet(f"{root}/counts")
-        self._publish(sample, root)
+                frame.select("word", F.lit(sample.version).alias(GENERATION)).write.mode("overwrite").partitionBy(GENERATION).parquet(f"{root}/{part}")
+        self._publish(sample, root, "overwrite")
         return self.register(self.load(sample.name))
 
-    def _publish(self, sample: SampleSet, root: str) -> None:
+    def _publish(self, sample: SampleSet, root: str, mode: str = "append") -> None:
         body = self.spark.createDataFrame([(json.dumps(sample.meta()),)], "meta string")
-        body.coalesce(1).write.mode("overwrite").text(f"{root}/manifest")
+        body.coalesce(1).write.mode(mode).text(f"{root}/manifest")
 
     def append(self, sample: SampleSet, added: SampleSet) -> SampleSet:
-        """Add the files of one generation, then publish the new version; old files are never rewritten."""
-        root = f"{self.path}/{sample.name}"
-        new = added.data.where(F.col(GENERATION) == added.version)
-        new.repartition("block").write.mode("append").partitionBy("block", GENERATION).parquet(f"{root}/rows")
-        new.groupBy("block", "cell", GENERATION, *sample.cols).agg(F.count("*").alias("docs")).write.mode("append").parquet(f"{root}/counts")
-        if added.words is not None:
-            added.words.join(sample.words, "word", "left_anti").select("word").write.mode("append").parquet(f"{root}/words")
+        """Add the files of one generation, then publish the new version; files of older ones are never rewritten."""
+        root, own = f"{self.path}/{sample.name}", f"{GENERATION}={added.version}"
+        new = added.data.where(F.col(GENERATION) == added.version).drop(GENERATION)
+        new.repartition("block").write.mode("overwrite").partitionBy("block").parquet(f"{root}/rows/{own}")
+        counts = self.spark.read.schema(new.schema).parquet(f"{root}/rows/{own}").groupBy("block", "cell", *sample.cols).agg(F.count("*").alias("docs"))
+        counts.write.mode("overwrite").parquet(f"{root}/counts/{own}")
+        for part, before, now in (("words", sample.words, added.words), ("vocabulary", sample.vocabulary, added.vocabulary)):
+            if now is not None:
+                now.join(before, "word", "left_anti").select("word").write.mode("overwrite").parquet(f"{root}/{part}/{own}")
         self._publish(added, root)
         return self.register(self.load(sample.name))
 
     def load(self, name: str) -> SampleSet:
         root = f"{self.path}/{name}"
-        meta = json.loads(self.spark.read.text(f"{root}/manifest").first()[0])
-        data = self.spark.read.parquet(f"{root}/rows")
-        words = self.spark.read.parquet(f"{root}/words") if meta["kind"] == "tail" else None
-        vocabulary = self.spark.read.parquet(f"{root}/vocabulary") if meta["kind"] == "tail" else None
-        return SampleSet(data=data, words=words, vocabulary=vocabulary, path=root, **meta)
+        metas = [json.loads(r[0]) for r in self.spark.read.text(f"{root}/manifest").collect()]  # one line a version
+        meta = max(metas, key=lambda m: m["version"])
+        read = lambda part: published(self.spark.read.parquet(f"{root}/{part}"), meta["version"])
+        words, vocabulary = (read(part).select("word") if meta["kind"] == "tail" else None for part in ("words", "vocabulary"))
+        return SampleSet(data=read("rows"), words=words, vocabulary=vocabulary, path=root, **meta)
 
     def block_sizes(self, name: str) -> dict[int, int]:
         """Documents by block, from the manifest alone."""
-        counts = self.spark.read.parquet(f"{self.path}/{name}/counts")
-        return {r["block"]: r["n"] for r in counts.groupBy("block").agg(F.sum("docs").alias("n")).collect()}
+        return {r["block"]: r["n"] for r in self.load(name).manifest.groupBy("block").agg(F.sum("docs").alias("n")).collect()}

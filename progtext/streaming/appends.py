@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,8 +11,6 @@ from pyspark.sql import functions as F
 from progtext.operators.samples import Catalog, SampleSet
 from progtext.sources.corpus import normalize
 
-BATCH = "__batches"
-
 
 def arriving(spark: SparkSession, path: str, schema, files_per_batch: int = 1) -> DataFrame:
     """A directory of parquet files as a stream."""
@@ -19,14 +18,18 @@ def arriving(spark: SparkSession, path: str, schema, files_per_batch: int = 1) -
 
 
 def maintain(stream: DataFrame, catalog: Catalog, name: str, append: Callable[[SampleSet, DataFrame], SampleSet], checkpoint: str, prepare: Callable[[DataFrame], DataFrame] | None = None):
-    """Append each micro-batch to a saved set. A batch that was already published (after a restart) is not added again."""
+    """Append each micro-batch to a saved set.
+
+    The manifest holds the last batch of each stream (known by its checkpoint folder), so a batch that was published
+    before a restart is not added again, whatever else was appended to the set.
+    """
 
     def add(batch: DataFrame, batch_id: int) -> None:
         sample = catalog.load(name)
-        if sample.version > batch_id:  # each batch is one version
+        if sample.batches.get(checkpoint, -1) >= batch_id:
             return
         rows = prepare(batch) if prepare else batch
-        catalog.append(sample, append(sample, rows))
+        catalog.append(sample, replace(append(sample, rows), batches=sample.batches | {checkpoint: batch_id}))
 
     return stream.writeStream.foreachBatch(add).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -57,3 +57,50 @@ def test_stream_static_join(spark, sf, tmp_path):
     q = appends.holding_rare_words(stream, words.select("word")).writeStream.format("memory").queryName("rare").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
     q.awaitTermination()
     assert spark.table("rare").select("doc_id").distinct().count() == 100
+
+
+def test_a_stream_adds_its_batches_whatever_was_appended_before(spark, sf, tmp_path):
+    raw = table(spark, sf, "documents")
+    catalog = Catalog(spark, str(tmp_path / "sets"))
+    catalog.save(uniform.build(appends.documents_of(raw.where("doc_id < 80")), 4))
+    for a, b, folder in ((80, 100, None), (100, 150, "in1"), (150, 200, "in2")):
+        part = raw.where(f"doc_id >= {a} and doc_id < {b}")
+        if folder is None:  # an append by hand
+            catalog.append(catalog.load("uniform"), append.uniform(catalog.load("uniform"), appends.documents_of(part)))
+            continue
+        part.coalesce(1).write.parquet(str(tmp_path / folder))
+        for _ in range(2):  # a checkpoint folder for each stream
+            appends.maintain(appends.arriving(spark, str(tmp_path / folder), raw.schema), catalog, "uniform", append.uniform, str(tmp_path / f"ck-{folder}"), appends.documents_of).awaitTermination()
+    sample = catalog.load("uniform")
+    assert sorted(r[0] for r in sample.data.select("doc_id").collect()) == list(range(200))
+    assert sample.version == 3 and sample.population() == 200
+
+
+def test_an_append_that_broke_off_is_unseen_and_replaced(spark, sf, tmp_path, monkeypatch):
+    raw = table(spark, sf, "documents")
+    catalog = Catalog(spark, str(tmp_path / "sets"))
+    catalog.save(uniform.build(appends.documents_of(raw.where("doc_id < 100")), 4))
+    catalog.save(tail.build(appends.documents_of(raw.where("doc_id < 100")), 0.05, 0.5, 3))
+    more = {"uniform": append.uniform, "tail": append.tail}
+    before = {n: (catalog.load(n).population(), catalog.load(n).data.count()) for n in more}
+
+    def broken(*_):
+        raise RuntimeError("lost")
+
+    for first, last in ((100, 160), (100, 150)):  # the retry may hold other rows
+        batch = appends.documents_of(raw.where(f"doc_id >= {first} and doc_id < {last}"))
+        for name, add in more.items():
+            sample = catalog.load(name)
+            assert (sample.population(), sample.data.count()) == before[name]
+            with monkeypatch.context() as m:
+                if last == 160:
+                    m.setattr(Catalog, "_publish", broken)
+                try:
+                    catalog.append(sample, add(sample, batch))
+                except RuntimeError:
+                    assert last == 160
+    assert sorted(r[0] for r in catalog.load("uniform").data.select("doc_id").collect()) == list(range(150))
+    assert catalog.load("uniform").population() == 150
+    held = catalog.load("tail")
+    assert held.version == 1 and held.population() == held.data.count() == held.data.select("doc_id").distinct().count()
+    assert held.vocabulary.count() == held.vocabulary.distinct().count() == raw.where("doc_id < 150").transform(appends.documents_of).select(F.explode("words")).distinct().count()
