@@ -199,6 +199,43 @@ def test_identifiers_of_several_words(spark):
     assert pii.report(pii.find(frame(spark, [f"{key} +12345678{k}" for k in range(10, 50)] + [f"{key} 428-555-9911"]))).where("doc_id = 40 and n_added = 1").count() == 1
 
 
+def test_hidden_seeds_are_discovered_by_contexts_on_both_sides(spark):
+    rng = np.random.default_rng(4)
+    prose = [f"w{chr(97 + k // 26)}{chr(97 + k % 26)}" for k in range(200)]
+    rows, places = [], []
+    for k in range(300):
+        left, right = rng.choice(prose, 6), rng.choice(prose, 6)
+        value = f"p{k}@mail{k % 7}.example.com" if k % 2 else f"+1 (4{k % 90 + 10}) 555-{1000 + k}"
+        frame_ = ([f"call on {value}", f"{value} (mobile)", f"ring {value} please"], [f"write to {value}", f"{value} (mailbox)", f"mail {value} today"])[k % 2][k % 3]
+        rows.append(" ".join([*left, frame_, *right]))
+        places.append((rows[-1].index(value), len(value)))
+    rows += [" ".join([*rng.choice(prose, 5), f"lot p{k}@ sold", *rng.choice(prose, 5)]) for k in range(40)]
+    found = {r["doc_id"]: r for r in pii.find(frame(spark, rows), hide=0.3).collect()}
+    none = {r["doc_id"]: r for r in pii.find(frame(spark, rows), hide=1.0).collect()}
+    hit = {k: [x for x in found[k]["added"]] for k in found}
+    hidden = [k for k in range(300) if hit[k]]
+    assert 60 <= len(hidden) <= 120  # about three in ten, nearly all of them found
+    assert all(abs(x["s"] - places[k][0]) <= 1 for k in hidden for x in hit[k][:1])
+    assert not any(hit[k] for k in range(300, 340)) and not any(none[k]["added"] for k in none)
+
+
+def test_secrets_are_found_by_their_pattern(spark):
+    rng = np.random.default_rng(6)
+    keys = ["".join(rng.choice(list("0123456789abcdef"), 40)) for _ in range(12)]
+    rows = [f'Set api_key = "{k}" and go' for k in keys] + ['Set api_key = "Zx81kQp0vvTr55aaLmN2" and go', "Zx81kQp0vvTr55aaLmN2 alone", f"commit {keys[0][::-1]} alone", "Set nothing and go"]
+    got = {r["doc_id"]: r for r in pii.report(pii.find(frame(spark, rows))).collect()}
+    assert all(got[k]["spans"] == "secret:15:55" for k in range(12)) and got[12]["spans"] == "secret:15:35"
+    assert [got[k]["spans"] for k in (13, 14, 15)] == [""] * 3
+    hidden = pii.report(pii.find(frame(spark, rows), hide=0.5)).where("n_added > 0").count()
+    assert hidden == 13
+
+
+def test_mask_keeps_columns_of_any_name(spark):
+    names = ["doc_id", "text", "__spans", "__d", "__t", "__f", "__masked", "spans", "masked", "n_chars", "c0"]
+    rows = spark.createDataFrame([(1, "at 10.0.0.1 now", *range(7), 15, 9), (2, None, *range(7), 0, 9), (3, "none", *range(7), 4, 9)], names)
+    assert [tuple(r) for r in pii.mask(rows).orderBy("doc_id").collect()] == [(1, "at [IP] now", *range(7), 11, 9), (2, None, *range(7), None, 9), (3, "none", *range(7), 4, 9)]
+
+
 def test_languages_on_held_out_documents(spark, sf2):
     docs = table(spark, sf2, "documents")
     r = languages.identify(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out").agg(F.avg((F.col("lang") == F.col("lang_pred")).cast("int")), F.count("*")).first()
