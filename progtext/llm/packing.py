@@ -14,6 +14,7 @@ import json
 import zlib
 from bisect import bisect_right
 from collections.abc import Iterator
+from dataclasses import dataclass
 from functools import lru_cache
 
 import numpy as np
@@ -22,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from progtext.llm.portions import portions
 from progtext.llm.pretokens import SPECIAL, UNSURE, tokenizer_path
 from progtext.llm.token_counts import byte_letters
 from progtext.runtime import checkpointed, ship_package
@@ -69,7 +71,7 @@ def piece_rows(df: DataFrame, id_col: str, text_col: str, tokenizer: str, capaci
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = token_ids(tokenizer_path(tokenizer))
-        for batch in batches:
+        for batch in portions(batches, 1):
             texts = batch.column(1).to_pylist()
             row, piece, start, length, crc = [], [], [], [], []
             for k, text in enumerate(texts):
@@ -150,46 +152,73 @@ def crossover(kept: Solution, giver: Solution, counts: dict[int, int], capacity:
     return list(child.items())
 
 
-def evolve(counts: dict[int, int], capacity: int, seed: int, guests: list[Solution], generations: int, population: int = 6) -> Solution:
-    """One island's epoch; returns its elite. Stops early where the lower bound is reached."""
+def evolve(counts: dict[int, int], capacity: int, seed: int, guests: list[Solution], generations: int, population: int = 6) -> tuple[Solution, int]:
+    """One island's epoch: every generation crosses two of the population, guests among them. Returns the elite and how
+    many children were better than all before them."""
     rng = np.random.default_rng(seed)
-    bound = -(-sum(size * n for size, n in counts.items()) // capacity)
     pool = [*guests, best_fit(counts, capacity)]
     pool += [best_fit(counts, capacity, rng) for _ in range(population - len(pool))]
     pool.sort(key=lambda s: cost(s, capacity))
+    better = 0
     for _ in range(generations):
-        if cost(pool[0], capacity)[0] <= bound:
-            break
         a, b = rng.choice(min(len(pool), population), 2, replace=False) if len(pool) > 1 else (0, 0)
-        pool.append(crossover(pool[min(a, b)], pool[max(a, b)], counts, capacity, rng))
+        child = crossover(pool[min(a, b)], pool[max(a, b)], counts, capacity, rng)
+        better += cost(child, capacity) < cost(pool[0], capacity)
+        pool.append(child)
         pool.sort(key=lambda s: cost(s, capacity))
         del pool[population:]
-    return pool[0]
+    return pool[0], better
+
+
+@dataclass
+class Search:
+    """What the islands did: the packing, the least number of sequences that can do, what plain best fit needs, and how
+    many crossovers were made, children were the best so far, and elites came as guests to another island."""
+
+    solution: Solution
+    bound: int
+    best_fit: int
+    crossovers: int = 0
+    better: int = 0
+    migrants: int = 0
 
+    @property
+    def sequences(self) -> int:
+        return sum(n for _, n in self.solution)
 
-def search(spark, counts: dict[int, int], capacity: int, islands: int = 4, epochs: int = 2, generations: int = 12, seed: int = 7) -> Solution:
-    """Islands as Spark tasks with ring migration. What moves is bounded by the number of lengths."""
+
+def search(spark, counts: dict[int, int], capacity: int, islands: int = 4, epochs: int = 4, generations: int = 8, seed: int = 7) -> Search:
+    """Islands as Spark tasks with ring migration; what moves is bounded by the number of lengths.
+
+    Two epochs at least, so that elites migrate and are crossed; later ones only while the bound is not met.
+    """
     if not counts:
-        return []
+        return Search([], 0, 0)
     elites: list[Solution] = [[] for _ in range(islands)]
     histogram = json.dumps(sorted(counts.items()))
-    bound = -(-sum(size * n for size, n in counts.items()) // capacity)
+    out = Search([], -(-sum(size * n for size, n in counts.items()) // capacity), cost(best_fit(counts, capacity), capacity)[0])
     for epoch in range(epochs):
-        rows = [(k, seed * 1000 + epoch * islands + k, json.dumps([e for e in (elites[k], elites[k - 1]) if e])) for k in range(islands)]
+        guests = [[e for e in (elites[k], elites[k - 1]) if e] for k in range(islands)]
+        rows = [(k, seed * 1000 + epoch * islands + k, json.dumps(g)) for k, g in enumerate(guests)]
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             own = {int(size): int(n) for size, n in json.loads(histogram)}
             for batch in batches:
                 for k, s, e in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                    guests = [[(tuple(map(tuple, p)), n) for p, n in g] for g in json.loads(e)]
-                    yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([json.dumps(evolve(own, capacity, s, guests, generations))])], names=["k", "best"])
+                    came = [[(tuple(map(tuple, p)), n) for p, n in g] for g in json.loads(e)]
+                    best, better = evolve(own, capacity, s, came, generations)
+                    yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([json.dumps(best)]), pa.array([better], pa.int32())], names=["k", "best", "better"])
 
         begun = spark.createDataFrame(rows, "k int, seed long, elites string").repartition(islands, "k")
-        for r in begun.mapInArrow(run, "k int, best string").collect():  # one row for each island
+        for r in begun.mapInArrow(run, "k int, best string, better int").collect():  # one row for each island
             elites[r["k"]] = [(tuple(map(tuple, p)), n) for p, n in json.loads(r["best"])]
-        if min(cost(e, capacity)[0] for e in elites) <= bound:
+            out.better += r["better"]
+        out.crossovers += islands * generations
+        out.migrants += sum(len(g) > 1 for g in guests)
+        out.solution = min(elites, key=lambda s: cost(s, capacity))
+        if epoch and out.sequences <= out.bound:
             break
-    return min(elites, key=lambda s: cost(s, capacity))
+    return out
 
 
 def slots(solution: Solution) -> dict[int, tuple[np.ndarray, ...]]:
@@ -219,7 +248,7 @@ def pack(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenize
     ship_package(spark)
     pieces = checkpointed(piece_rows(df, id_col, text_col, tokenizer, capacity, end_id))
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most `capacity` rows
-    solution = search(spark, histogram, capacity)
+    solution = search(spark, histogram, capacity).solution
     salts = max(8, -(-sum(histogram.values()) // rows_per_salt))
     salted = pieces.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)))
     before = Window.partitionBy("length").orderBy("salt").rowsBetween(Window.unboundedPreceding, -1)

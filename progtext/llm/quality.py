@@ -2,8 +2,10 @@
 
 Each whole text gives a few statistics. Cosines of random projections of the standardised statistics approximate a
 Gaussian kernel. Every partition of the labelled rows sums its part of the normal equations; the sums meet in two
-steps, so the driver gets a fixed number of matrices. The ridge scores of the labelled rows are counted in a fixed
-number of bins and made monotone by pooling adjacent violators, which turns a score into a share of label 1.
+steps, so the driver gets a fixed number of matrices, a few for each fold. Every labelled row is scored by weights that
+come from the other folds (all sums less those of its own fold); these scores are counted in a fixed number of bins and
+made monotone by pooling adjacent violators, which turns a score into a share of label 1. The weights in use are those of
+all folds.
 """
 
 from __future__ import annotations
@@ -11,15 +13,16 @@ from __future__ import annotations
 import re
 import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from progtext.runtime import checkpointed, ship_package
+from progtext.llm.portions import portions
+from progtext.runtime import ship_package, written
 
 _CAPITALS = re.compile(r"[A-Z]+")
 _KEEP_PUNCT = re.compile(r"[.,;:?!]+")
@@ -76,17 +79,24 @@ def statistics_array(texts: list[str]) -> np.ndarray:
     return np.array([statistics_of(t) for t in texts], dtype=np.float64).reshape(len(texts), len(NAMES))
 
 
-def with_statistics(df: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """doc_id, stats (array of float) of every whole text."""
-    source = df.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    id_type = source.schema["doc_id"].dataType.simpleString()
+def _statistics() -> Callable[[Column], Column]:
+    """Statistics of texts as a column function; the row itself stays in the JVM."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            stats = statistics_array(batch.column(1).to_pylist())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(stats.astype(np.float32)), pa.list_(pa.float32()))], names=["doc_id", "stats"])
+    @F.arrow_udf("array<float>")
+    def statistics(texts: pa.Array) -> pa.Array:
+        batch = pa.RecordBatch.from_arrays([texts], names=["text"])
+        rows = [statistics_of(t or "") for part in portions(iter([batch]), 0) for t in part.column(0).to_pylist()]
+        return pa.array(list(np.array(rows, dtype=np.float32).reshape(len(rows), len(NAMES))), pa.list_(pa.float32()))
+
+    return statistics
+
+
+def _scores(model: Scorer) -> Callable[[Column], Column]:
+    @F.arrow_udf("double")
+    def score(stats: pa.Array) -> pa.Array:
+        return pa.array(model.score(_stats_matrix(stats)), pa.float64())
 
-    return source.mapInArrow(run, f"doc_id {id_type}, stats array<float>")
+    return score
 
 
 @dataclass
@@ -128,12 +138,12 @@ def _stats_matrix(column: pa.Array) -> np.ndarray:
     return column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(column), len(NAMES))
 
 
-def fit(stats: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality", waves: int = 192, scale: float = 4.0, ridge: float = 1e-4, bins: int = 1000, groups: int = 16, seed: int = 11) -> Scorer:
+def fit(stats: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality", waves: int = 192, scale: float = 4.0, ridge: float = 1e-4, bins: int = 1000, groups: int = 4, folds: int = 4, seed: int = 11) -> Scorer:
     """Fit on every labelled row of ``stats`` (doc_id, stats); rows with a null label or id teach nothing."""
     rng = np.random.default_rng(seed)
     turn, shift = rng.normal(size=(len(NAMES), waves)) / scale, rng.uniform(0, 2 * np.pi, waves)
     taught = labels.select(F.col(id_col).alias("doc_id"), F.col(label_col).cast("double").alias("y")).where("doc_id is not null and y is not null")
-    train = stats.join(taught, "doc_id")
+    train = stats.join(taught, "doc_id").withColumn("fold", F.pmod(F.xxhash64("doc_id"), F.lit(folds)))
     moments = train.agg(F.count("*"), F.avg("y"), *(f(F.col("stats")[k]) for k in range(len(NAMES)) for f in (F.avg, F.stddev_pop))).first()
     if not moments[0]:
         zero = np.zeros(len(NAMES))
@@ -145,31 +155,42 @@ def fit(stats: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col:
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        a = np.zeros((width, width + 1))
+        a = np.zeros((folds, width, width + 1))
         for batch in batches:
             x = model.features(_stats_matrix(batch.column(0)))
-            a += x.T @ np.column_stack((x, batch.column(1).to_numpy(zero_copy_only=False)))
+            xy = np.column_stack((x, batch.column(1).to_numpy(zero_copy_only=False)))
+            fold = batch.column(2).to_numpy(zero_copy_only=False)
+            for k in range(folds):
+                a[k] += x[fold == k].T @ xy[fold == k]
         part = TaskContext.get().partitionId() % groups
-        yield pa.RecordBatch.from_arrays([pa.array([part], pa.int64()), pa.array([a.tobytes()], pa.binary())], names=["part", "sums"])
+        yield pa.RecordBatch.from_arrays([pa.array(range(folds), pa.int64()), pa.array([part] * folds, pa.int64()), pa.array([x.tobytes() for x in a], pa.binary())], names=["fold", "part", "sums"])
 
-    def add(pdf):
+    def add(key, pdf):
         import pandas as pd
 
         total = sum(np.frombuffer(x, np.float64) for x in pdf["sums"])
-        return pd.DataFrame({"sums": [total.tobytes()]})
+        return pd.DataFrame({"fold": [key[0]], "sums": [total.tobytes()]})
 
-    met = train.select("stats", "y").mapInArrow(sums, "part long, sums binary").groupBy("part").applyInPandas(add, "sums binary").collect()  # `groups` rows
-    both = sum(np.frombuffer(r["sums"], np.float64) for r in met).reshape(width, width + 1)
-    penalty = np.eye(width) * ridge * moments[0] / width
-    penalty[0, 0] = TINY
-    model.weights = np.linalg.solve(both[:, :width] + penalty, both[:, width])
+    met = train.select("stats", "y", "fold").mapInArrow(sums, "fold long, part long, sums binary").groupBy("fold", "part").applyInPandas(add, "fold long, sums binary").collect()  # `groups` rows a fold
+    by_fold = np.zeros((folds, width, width + 1))
+    for r in met:
+        by_fold[r["fold"]] += np.frombuffer(r["sums"], np.float64).reshape(width, width + 1)
+
+    def solved(both: np.ndarray) -> np.ndarray:
+        penalty = np.eye(width) * ridge * max(both[0, 0], 1.0) / width
+        penalty[0, 0] = TINY
+        return np.linalg.solve(both[:, :width] + penalty, both[:, width])
+
+    model.weights = solved(by_fold.sum(axis=0))
+    apart = np.array([solved(by_fold.sum(axis=0) - by_fold[k]) for k in range(folds)])
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            at = np.clip((model.raw(_stats_matrix(batch.column(0))) + 0.5) / 2 * bins, 0, bins - 1).astype(np.int64)
+            x, fold = model.features(_stats_matrix(batch.column(0))), batch.column(2).to_numpy(zero_copy_only=False)
+            at = np.clip(((x * apart[fold]).sum(axis=1) + 0.5) / 2 * bins, 0, bins - 1).astype(np.int64)
             yield pa.RecordBatch.from_arrays([pa.array(at), batch.column(1)], names=["bin", "y"])
 
-    found = train.select("stats", "y").mapInArrow(scored, "bin long, y double").groupBy("bin").agg(F.count("*").alias("n"), F.sum("y").alias("p")).collect()  # at most `bins` rows
+    found = train.select("stats", "y", "fold").mapInArrow(scored, "bin long, y double").groupBy("bin").agg(F.count("*").alias("n"), F.sum("y").alias("p")).collect()  # at most `bins` rows
     found.sort(key=lambda r: r["bin"])
     model.knots = (np.array([r["bin"] for r in found]) + 0.5) / bins * 2 - 0.5
     model.shares = pool_violators(np.array([r["n"] for r in found], float), np.array([r["p"] for r in found], float))
@@ -187,30 +208,22 @@ def score_documents(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", te
     every score is 0.5; an empty table gives an empty result; other columns are not read.
     """
     ship_package(df.sparkSession)
-    stats = checkpointed(with_statistics(df, id_col, text_col))
+    source = df.select(F.col(f"`{id_col}`").alias("doc_id"), _statistics()(F.col(f"`{text_col}`")).alias("stats"))
+    stats = written(source)
     model = fit(stats.where(~held_out()), labels, id_col, label_col)
-    id_type = stats.schema["doc_id"].dataType.simpleString()
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(_stats_matrix(batch.column(1))), pa.float64())], names=["doc_id", "score"])
-
-    scored = stats.mapInArrow(run, f"doc_id {id_type}, score double")
-    return scored.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+    scored = stats.select("doc_id", held_out().alias("held_out"), _scores(model)(F.col("stats")).alias("score"))
+    return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
 def keep_good(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", threshold: float = 0.3) -> DataFrame:
-    """The rows of ``df``, all columns, whose score reaches the threshold."""
-    ship_package(df.sparkSession)
-    stats = checkpointed(with_statistics(df, id_col, text_col))
-    model = fit(stats.where(~held_out()), labels, id_col, label_col)
-    columns = [F.col(c).alias(f"__c{k}") for k, c in enumerate(df.columns)]
-    source = df.select(*columns, F.coalesce(F.col(text_col), F.lit("")).alias("__text"))
-    width = len(columns)
+    """The rows of ``df``, all columns under any names, whose score reaches the threshold.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            score = model.score(statistics_array(batch.column(width).to_pylist()).astype(np.float32).astype(np.float64))
-            yield pa.RecordBatch.from_arrays(batch.columns[:-1], names=batch.schema.names[:-1]).filter(pa.array(score >= threshold, pa.bool_()))
-
-    return source.mapInArrow(run, source.drop("__text").schema).toDF(*df.columns)
+    Rows are written once with their statistics, so that each text is looked at once.
+    """
+    ship_package(df.sparkSession)
+    numbered = [f"c{k}" for k in range(len(df.columns))]
+    rows = df.toDF(*numbered)
+    id_, text = (numbered[df.columns.index(c)] for c in (id_col, text_col))
+    rows = written(rows.withColumn("stats", _statistics()(F.col(text))))
+    model = fit(rows.select(F.col(id_).alias("doc_id"), "stats").where(~held_out()), labels, id_col, label_col)
+    return rows.where(_scores(model)(F.col("stats")) >= threshold).select(*numbered).toDF(*df.columns)

@@ -7,6 +7,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 from progtext import _tokenizer_assets
+import pyarrow.parquet as pq
 import pytest
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
@@ -87,7 +88,8 @@ def test_genetic_search_beats_or_equals_best_fit():
     rng = np.random.default_rng(5)
     counts = {int(k): int(v) for k, v in Counter(rng.integers(300, 1100, 400)).items()}
     plain = packing.best_fit(counts, 2048)
-    best = packing.evolve(counts, 2048, 3, [], 25)
+    best, better = packing.evolve(counts, 2048, 3, [], 25)
+    assert better > 0
     used = Counter()
     for p, n in best:
         assert packing.fill(p) <= 2048
@@ -97,6 +99,23 @@ def test_genetic_search_beats_or_equals_best_fit():
     assert packing.cost(best, 2048) <= packing.cost(plain, 2048)
 
 
+def test_islands_cross_and_migrate(spark):
+    """Lengths of which best fit wastes some sequences: the search finds fewer."""
+    rng = np.random.default_rng(5)
+    counts = {int(k): int(v) for k, v in Counter(rng.integers(300, 1100, 400)).items()}
+    found = packing.search(spark, counts, 2048, islands=3, epochs=3, generations=10)
+    assert found.sequences < found.best_fit and found.sequences >= found.bound
+    assert (found.crossovers, found.migrants) == (90, 6) and found.better > 0
+    met = packing.search(spark, {1024: 10, 512: 8}, 2048, islands=2, generations=3)  # best fit meets the bound: still two epochs
+    assert met.sequences == met.bound == met.best_fit == 7 and (met.crossovers, met.migrants) == (12, 2)
+
+
+def test_ids_equal_the_library_on_whole_documents(library):
+    own = packing.token_ids(_tokenizer_assets.path("byte_bpe_50k.json"))
+    for r in pq.read_table("/root/testdata/sf0.1/documents.parquet", columns=["text"]).column(0).to_pylist():
+        assert own.encode(r or "") == np.array(library.encode(r or "", add_special_tokens=False).ids, "<u4").tobytes()
+
+
 def test_fingerprints(spark, texts):
     rows = [*ODD, *[*texts.values()][:60], "a", "a"]
     got = {r["doc_id"]: r for r in fingerprints.fingerprint_pairs(frame(spark, rows)).collect()}
@@ -271,6 +290,54 @@ def test_quality_on_held_out_labels(spark, sf2):
     assert {x["doc_id"] for x in kept.collect()} == scores
 
 
+def test_quality_keeps_columns_of_any_name_ties_and_repeats(spark, sf):
+    names = ["doc_id", "text", "stats", "score", "c0", "fold", "y"]
+    docs = table(spark, sf, "documents").select("doc_id", "text").limit(60).collect()
+    rows = [(r["doc_id"], r["text"], *range(5)) for r in docs]
+    kept = quality.keep_good(spark.createDataFrame(rows + rows, names), table(spark, sf, "labels"))
+    found = Counter(tuple(r) for r in kept.collect())
+    assert kept.columns == names and found and set(found.values()) == {2} and set(found) <= set(rows)
+    scores = quality.score_documents(spark.createDataFrame(rows + rows, names), table(spark, sf, "labels")).collect()
+    assert len(scores) == 120 and len({(r["doc_id"], r["score"]) for r in scores}) == 60
+
+
+def brute_scorer(stats, y, fold, turn, shift, folds=4, ridge=1e-4, bins=1000):
+    """The same fit with whole matrices: standardise, waves, ridge, scores from the other folds, isotonic steps by the
+    largest lower set."""
+    mean, sd = stats.mean(axis=0), np.maximum(stats.std(axis=0), quality.TINY)
+    z = np.clip((stats - mean) / sd, -6, 6)
+    x = np.hstack((np.ones((len(z), 1)), z / len(quality.NAMES), np.sqrt(2 / len(shift)) * np.cos(z @ turn + shift)))
+    width = x.shape[1]
+
+    def solved(rows):
+        penalty = np.eye(width) * ridge * max(rows.sum(), 1) / width
+        penalty[0, 0] = quality.TINY
+        return np.linalg.solve(x[rows].T @ x[rows] + penalty, x[rows].T @ y[rows])
+
+    out = np.zeros(len(y))
+    for k in range(folds):
+        out[fold == k] = x[fold == k] @ solved(fold != k)
+    at = np.clip((out + 0.5) / 2 * bins, 0, bins - 1).astype(int)
+    used = np.unique(at)
+    n, p = np.array([(at == b).sum() for b in used], float), np.array([y[at == b].sum() for b in used])
+    shares = [max(min(p[i : j + 1].sum() / n[i : j + 1].sum() for j in range(k, len(used))) for i in range(k + 1)) for k in range(len(used))]
+    return x @ solved(np.ones(len(y), bool)), (used + 0.5) / bins * 2 - 0.5, np.array(shares)
+
+
+def test_quality_equals_a_fit_with_whole_matrices(spark, sf):
+    docs = table(spark, sf, "documents").select("doc_id", "text").collect()
+    labels = {r["doc_id"]: r["quality"] for r in table(spark, sf, "labels").collect()}
+    stats = {r["doc_id"]: np.array(quality.statistics_of(r["text"] or ""), np.float32).astype(float) for r in docs}
+    taught = [k for k in stats if labels.get(k) is not None and zlib.crc32(str(k).encode()) % 5]
+    folds = {r[0]: r[1] for r in spark.createDataFrame([(k,) for k in taught], "k long").select("k", F.pmod(F.xxhash64("k"), F.lit(4))).collect()}
+    rng = np.random.default_rng(11)
+    turn, shift = rng.normal(size=(len(quality.NAMES), 192)) / 4.0, rng.uniform(0, 2 * np.pi, 192)
+    raw, knots, shares = brute_scorer(np.array([stats[k] for k in taught]), np.array([float(labels[k]) for k in taught]), np.array([folds[k] for k in taught]), turn, shift)
+    want = dict(zip(taught, np.interp(raw, knots, shares), strict=True))
+    got = {r["doc_id"]: r["score"] for r in quality.score_documents(table(spark, sf, "documents"), table(spark, sf, "labels")).collect()}
+    assert max(abs(got[k] - want[k]) for k in taught) < 1e-3
+
+
 def test_isotonic():
     total, positive = np.array([1.0, 1, 1, 1]), np.array([0.0, 1, 0, 1])
     assert quality.pool_violators(total, positive).tolist() == [0, 0.5, 0.5, 1]
