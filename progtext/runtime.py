@@ -5,6 +5,7 @@ from __future__ import annotations
 import atexit
 import contextlib
 import os
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -12,6 +13,8 @@ import zipfile
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+#: Bytes in an Arrow batch at most, unless the session asks for fewer: four such batches are in flight for each task.
+ARROW_BYTES = 4 << 20
 _WRITTEN: list[tuple[SparkSession, str]] = []
 
 
@@ -35,18 +38,23 @@ def checkpointed(df: DataFrame) -> DataFrame:
 
 
 def ship_package(spark: SparkSession) -> None:
-    """Give executors this package once per application, for clusters on which it isn't installed."""
+    """Give executors this package once per application, for clusters on which it isn't installed; bound Arrow batches."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if int(spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(key))) > ARROW_BYTES:
+        spark.conf.set(key, str(ARROW_BYTES))
     app = spark.sparkContext.applicationId
     if app in _SHIPPED:
         return
     _SHIPPED.add(app)
     root = os.path.dirname(os.path.abspath(__file__))
-    path = os.path.join(tempfile.mkdtemp(), "progtext.zip")
+    folder = tempfile.mkdtemp()
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)
+    path = os.path.join(folder, "progtext.zip")
     with zipfile.ZipFile(path, "w", zipfile.ZIP_DEFLATED) as z:
-        for folder, _, names in os.walk(root):
+        for inner, _, names in os.walk(root):
             for name in names:
                 if name.endswith(".py"):
-                    full = os.path.join(folder, name)
+                    full = os.path.join(inner, name)
                     z.write(full, os.path.join("progtext", os.path.relpath(full, root)))
     spark.sparkContext.addPyFile(path)
 
