@@ -1,8 +1,8 @@
 """Main text of web pages by composite text density.
 
 A page is read into a tree; what is never article text (scripts, navigation, page furniture named so by its tag, role,
-or a whole class or id) leaves it. Forms and what only a role, class or id names stay if they hold most of
-the page's text and no article or main element holds text elsewhere. Every node then has a composite density: characters per tag, raised by how little
+or a whole class or id) leaves it. Forms, hidden elements and what only a role, class or id names stay if they hold most
+of the page's text and no article or main element holds text elsewhere. Every node then has a composite density: characters per tag, raised by how little
 of them is link text compared with the page as a whole. The subtree with the largest sum of child densities is the
 article; the smallest density on its path to the body is the threshold under which link-heavy parts inside are cut.
 """
@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from progtext.llm.portions import portions
 from progtext.runtime import ship_package
 
 # Element and class names of HTML pages.
@@ -40,7 +41,9 @@ SAME = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td"
 SCOPE = frozenset("ul ol dl table body article section div main td th blockquote".split())
 
 _TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*+(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)(?:>|\Z)""", re.S)
-_NAMED = re.compile(r"""\b(class|id|role|hidden)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
+_NAMED = re.compile(r"""(?<![^\s"'])(class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
+#: An attribute of any name with its value, to skip, or hidden, with or without a value.
+_HIDDEN = re.compile(r"""(?:^|[\s/])(?:(hidden)(?=[\s=/]|$)|[^\s=/"'>]+\s*=\s*(?:"[^"]*"|'[^']*'|[^\s"'>]+))""", re.I)
 _PART = re.compile(r"[^a-z]+")
 
 
@@ -61,14 +64,14 @@ def _dropped(tag: str, parent: Node) -> bool:
 def _furniture(tag: str, attributes: str, parent: Node) -> bool:
     """Whether role, class or id name an element page furniture. Of a class or id every part must be such a name: not
     only one of them, as in no-sidebar or search-term."""
-    if tag in FORMS:
+    if tag in FORMS or "hidden" in attributes.lower() and any(m[1] for m in _HIDDEN.finditer(attributes)):
         return True
     for kind, a, b, c in _NAMED.findall(attributes) if "=" in attributes else ():
         value = (a or b or c).lower()
         if kind.lower() == "role":
             if value in ROLES:
                 return True
-        elif kind.lower() != "hidden" and tag not in UNNAMED:
+        elif tag not in UNNAMED:
             for token in value.split():
                 names = [x for x in _PART.split(token) if x]
                 if names and all(x in FURNITURE or x == "header" and not _inside(parent, ("article", "main")) for x in names):
@@ -124,7 +127,7 @@ def parse(page: str) -> Node:
         if tag in RAW:
             end = re.compile(rf"</{re.escape(tag)}[\s/>]", re.I).search(page, pos)
             pos = n if end is None else page.find(">", end.start()) + 1 or n
-        elif tag not in VOID and not rest.endswith("/"):
+        elif tag not in VOID:  # a slash before the end means nothing in HTML, and may belong to a value without quotes
             at = own
     return root
 
@@ -250,7 +253,7 @@ def extract(df: DataFrame, id_col: str = "page_id", url_col: str = "url", html_c
     id_type = source.schema["page_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in portions(batches, 2):
             texts = [main_text(x.as_py()) for x in batch.column(2)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 

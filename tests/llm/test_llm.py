@@ -457,6 +457,26 @@ def test_names_do_not_drop_the_text(name):
     assert html_text.main_text(f"<body><div class='promo'>A</div><div>{inner}</div></body>") == want
 
 
+def test_attributes_of_elements():
+    words = "Plenty of words of an article, enough to be the text of the page. " * 4
+    for name in ("content with-sidebar", "share-price"):
+        assert html_text.main_text(f"<body id='page' class='no-comments'><div class='{name}'><p>{words}</p><p class='share-price'>Price 3</p></div></body>") == f"{words.strip()}\n\nPrice 3"
+    for hidden in ("hidden", "class=x hidden", 'hidden=""', "hidden='until-found'"):
+        assert html_text.main_text(f"<body><div><p>{words}</p><p {hidden}>Not shown</p></div></body>") == words.strip()
+    for shown in ('title="hidden"', "data-hidden=1", "title='a hidden thing'", "class=unhidden"):
+        assert html_text.main_text(f"<body><div><p>{words}</p><p {shown}>Shown</p></div></body>").endswith("Shown")
+    assert html_text.main_text(f"<body><div><p>{words}<a href=/x/>more</a> there</p></div></body>") == f"{words}more there"
+    assert html_text.main_text(f"<body><form action=/f/><div><p>{words}</p></div></form></body>") == words.strip()
+
+
+def test_pages_with_clashing_columns_repeats_and_long_html(spark):
+    long = "<html><body><article>" + "".join(f"<p>Paragraph {k} of a very long page with words.</p>" for k in range(40_000)) + "</article></body></html>"
+    rows = [(1, "u", "<p>a b</p>", "x", 5), (1, "u", "<p>a b</p>", "x", 5), (2, None, None, "x", 5), (3, "u", long, "x", 5), (None, "u", "plain", "x", 5)]
+    got = html_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string, text string, n_chars int")).collect()
+    assert sorted((r["page_id"] or 0, r["text"][:9], r["n_chars"]) for r in got if r["page_id"] != 3) == [(0, "plain", 5), (1, "a b", 3), (1, "a b", 3), (2, "", 0)]
+    assert next(r["text"] for r in got if r["page_id"] == 3).count("\n\n") == 39_999
+
+
 def test_main_text_is_chosen_by_density():
     a, b, c, d = (" ".join([f"{x} words of a paragraph"] * 18) for x in "abcd")
     around = f"<body><div><p>{a}</p><p>{b}</p><article><p>{c}</p><p>{d}</p></article></div></body>"
