@@ -35,6 +35,17 @@ def block_lookup(limits: list[int]) -> Callable[[Column], Column]:
     return block
 
 
+def limit_lookup(limits: list[int]) -> Callable[[Column], Column]:
+    """The cumulative quota of a block, 0 for block 0, the last one beyond the list."""
+    bounds = np.concatenate(([0], np.array(limits, dtype=np.int64)))
+
+    @F.pandas_udf("long")
+    def limit(block: pd.Series) -> pd.Series:
+        return pd.Series(bounds[np.clip(block.to_numpy(), 0, len(bounds) - 1)])
+
+    return limit
+
+
 def quantile_of(share: float) -> Callable[[Column], Column]:
     """Grouped-aggregate quantile with linear interpolation; ``percentile`` is the fast way, this the reference."""
 

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from progtext.functions.hashing import unit
 from progtext.operators.samples import GENERATION, SampleSet
-from progtext.operators.stratified import cell_of, histogram_of, quota_sequence
+from progtext.operators.stratified import cell_of, histogram_of, limit_at, passed, quota_sequence
 from progtext.operators.termfreq import document_frequency
 from progtext.operators.uniform import block_of
 from progtext.sources.corpus import flat
@@ -36,10 +36,8 @@ def uniform(sample: SampleSet, batch: DataFrame) -> SampleSet:
 def _first_after(limits: list[int], position: Column, start: Column, step: int) -> Column:
     """First block from ``start`` on at which the quotas since then exceed the position; beyond the last quota, blocks of
     ``step`` rows follow."""
-    array = F.array(F.lit(0), *(F.lit(x) for x in limits))
-    before = F.get(array, F.least(start - 1, F.lit(len(limits))))
-    reach = position + before
-    inside = F.size(F.filter(array, lambda x: x <= reach))
+    reach = position + limit_at(limits, start - 1)
+    inside = passed(limits, reach) + 1
     beyond = F.lit(len(limits)) + F.floor((reach - (limits[-1] if limits else 0)) / step).cast("int") + 1
     return F.when(inside <= len(limits), F.greatest(inside, start)).otherwise(F.greatest(beyond, start)).cast("int")
 

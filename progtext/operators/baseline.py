@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from functools import reduce
+from itertools import combinations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,7 +28,8 @@ def text_cube(corpus: DataFrame, dims: list[str]) -> DataFrame:
     """Word counts for every subset of a few dimensions, in advance; ``level`` is the grouping id."""
     df = selected(corpus, None).select(*dims, F.explode("words").alias("word"))
     base = df.groupBy(*dims, "word").agg(F.count("*").alias("cnt"))
-    return base.cube(*dims, "word").agg(F.sum("cnt").alias("freq"), F.grouping_id().alias("level")).where(F.col("word").isNotNull() & (F.col("level") % 2 == 0))
+    sets = [[*chosen, "word"] for n in range(len(dims) + 1) for chosen in combinations(dims, n)]  # none without the word
+    return base.groupingSets(sets, *dims, "word").agg(F.sum("cnt").alias("freq"), F.grouping_id().alias("level"))
 
 
 def lookup(cube: DataFrame, word: str, **values) -> DataFrame:

@@ -21,11 +21,11 @@ def interval(estimate: float, replicates: np.ndarray, confidence: float = 0.95,
     return float(estimate - high * factor), float(estimate - low * factor)
 
 
-def interval_columns(estimate: Column, replicate: Column, factor: Column, confidence: float = 0.95) -> tuple[Column, Column]:
-    """The same as aggregates over replicate rows."""
-    alpha = 1 - confidence
-    gap = estimate - replicate
-    return F.max(estimate) - F.percentile(gap, 1 - alpha / 2) * factor, F.max(estimate) - F.percentile(gap, alpha / 2) * factor
+def finite(estimate: float, bounds: tuple[float, float], n: int, population: int, exact_only: bool = False) -> tuple[float, float]:
+    """Bounds narrowed by the share of the population that is read; nothing is uncertain once all is."""
+    left = max(0.0, 1 - n / population) if population else 0.0
+    by = sqrt(left) if not exact_only or left == 0 else 1.0
+    return estimate + (bounds[0] - estimate) * by, estimate + (bounds[1] - estimate) * by
 
 
 def clt(n: int, total: float, squares: float, population: int, confidence: float = 0.95) -> tuple[float, float]:
@@ -97,7 +97,7 @@ class Progressive:
     decays to two thirds and is kept to show that. ``rearrange`` deals the pool out anew each round.
     """
 
-    def __init__(self, resamples: int = 100, confidence: float = 0.95, retention: str = "ratio", rearrange: bool = True, size: str = "realized", fpc: bool = False, seed: int = 42):
+    def __init__(self, resamples: int = 100, confidence: float = 0.95, retention: str = "ratio", rearrange: bool = True, size: str = "realized", fpc: bool = True, seed: int = 42):
         self.m, self.confidence, self.retention, self.rearrange, self.size, self.fpc = resamples, confidence, retention, rearrange, size, fpc
         self.rng = np.random.default_rng(seed)
         self.u = np.zeros(0)

@@ -28,7 +28,7 @@ def first_acceptable(rounds: list, target: float = 0.01, min_hits: int = 30, hol
     """The first round of ``hold`` acceptable and reliable ones in a row, or None. ``rounds``: one word's rounds in order."""
     run = 0
     for k, r in enumerate(rounds):
-        run = run + 1 if acceptable(r.rci, target) and r.reliable and r.hits >= min_hits else 0
+        run = run + 1 if acceptable(r.rci, target) and r.reliable and (r.hits >= min_hits or r.is_exact) else 0
         if run == hold:
             return rounds[k - hold + 1]
     return None

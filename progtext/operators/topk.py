@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from progtext.operators.stratified import cell_of
 from progtext.operators.termfreq import selected
+from progtext.runtime import written
 
 
 def exact(corpus: DataFrame, k: int, where: str | None = None) -> DataFrame:
@@ -16,10 +17,19 @@ def exact(corpus: DataFrame, k: int, where: str | None = None) -> DataFrame:
 
 
 def build_lists(corpus: DataFrame, by: list[str]) -> DataFrame:
-    """cell, word, cnt, rank: each stratum's words by falling count; kept sorted by rank, so that shallow reads skip the rest."""
+    """cell, word, cnt, rank: each stratum's words by falling count, written in that order.
+
+    Ranks come from a range partition: the place in the partition, after what earlier partitions hold of the stratum, so
+    no task sees a stratum's whole vocabulary.
+    """
     df = selected(corpus, None)
     counts = df.select(cell_of(by).alias("cell"), F.explode("words").alias("word")).groupBy("cell", "word").agg(F.count("*").alias("cnt"))
-    return counts.withColumn("rank", F.row_number().over(Window.partitionBy("cell").orderBy(F.desc("cnt"), "word")))
+    order = [F.col("cell"), F.desc("cnt"), F.col("word")]
+    dealt = written(counts.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("at", F.monotonically_increasing_id()))
+    parts = dealt.groupBy("cell", F.shiftright("at", 33).alias("part")).agg(F.count("*").alias("n"), F.min("at").alias("first"))
+    earlier = Window.partitionBy("cell").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each partition
+    parts = parts.select(F.col("cell").alias("c"), "part", (F.coalesce(F.sum("n").over(earlier), F.lit(0)) - F.col("first") + 1).alias("shift"))
+    return dealt.join(parts, (F.col("cell") == F.col("c")) & (F.shiftright("at", 33) == F.col("part"))).select("cell", "word", "cnt", (F.col("at") + F.col("shift")).alias("rank"))
 
 
 def merge(lists: DataFrame, k: int, cells: list[str] | None = None, depth: int | None = None) -> DataFrame:

@@ -19,6 +19,7 @@ from progtext.operators import intervals
 from progtext.operators.estimators import stratified as stratified_total
 from progtext.operators.samples import GENERATION, SampleSet
 from progtext.plans.planner import Plan, Query
+from progtext.runtime import written
 
 METHODS = ("rearranged", "progressive", "variational", "full", "clt", "hoeffding")
 
@@ -57,18 +58,38 @@ class Stop:
     hold: int = 1
 
     def accepts(self, r: Round) -> bool:
-        return self.rci is not None and r.rci is not None and r.rci < self.rci and r.reliable and r.hits >= self.min_hits
+        return self.rci is not None and r.rci is not None and r.rci < self.rci and r.reliable and (r.hits >= self.min_hits or r.is_exact)
+
+
+#: A round's partial rows come from so many groups of tasks at most, so that no task gathers all candidates of a cell.
+SPREAD = 16
+
+
+def in_blocks(blocks: list[int]):
+    """Filter on some blocks, as ranges: rounds read runs of neighbours, however many they are."""
+    runs: list[list[int]] = []
+    for b in sorted(blocks):
+        if runs and b == runs[-1][1] + 1:
+            runs[-1][1] = b
+        else:
+            runs.append([b, b])
+    out = F.lit(False)
+    for low, high in runs:
+        own = F.col("block") == low if low == high else F.col("block").between(low, high)
+        out = own if len(runs) == 1 else out | own
+    return out
 
 
 def _key(cell: str):
     return F.concat_ws("#", "cell", F.col(GENERATION).cast("string")) if cell == "generation" else F.col("cell")
 
 
-def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rearranged", resamples: int = 100, confidence: float = 0.95, seed: int = 42, blocks_per_round: int = 1, grow: bool = False, delta: bool = True, cell: str = "generation", fpc: bool = False, size: str = "realized") -> Iterator[list[Round]]:
+def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rearranged", resamples: int = 100, confidence: float = 0.95, seed: int = 42, blocks_per_round: int = 1, grow: bool = False, delta: bool = True, cell: str = "generation", fpc: bool = True, size: str = "realized") -> Iterator[list[Round]]:
     """Rounds, each a list with a row for each word (and group). Close the generator to stop; running jobs are cancelled.
 
     One job a round: partial sums by cell and the few pool candidates come back together. ``grow`` doubles the blocks of
-    each round. ``delta=False`` recomputes everything read so far, for comparison.
+    each round. ``delta=False`` recomputes everything read so far, for comparison. Intervals shrink with the share of the
+    population that is read (``fpc``), to nothing when all is.
     """
     if method not in METHODS:
         raise ValueError(method)
@@ -79,7 +100,7 @@ def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rear
     passes = F.lit(True) if query.where is None else F.expr(query.where)
     f = [F.when(passes, occurrences("words", w)).otherwise(F.lit(0).cast("long")) for w in query.words]
     group = F.struct(*query.by) if query.by else F.lit(None).cast("struct<x:int>")
-    prepared = data.select("doc_id", "block", "__cell", "__u", group.alias("__g"), passes.alias("__in"), *(x.alias(f"f{k}") for k, x in enumerate(f)))
+    prepared = data.select("doc_id", "block", "__cell", "__u", group.alias("__g"), passes.alias("__in"), *(x.alias(f"f{k}") for k, x in enumerate(f)), F.pmod(F.spark_partition_id(), F.lit(SPREAD)).alias("__part"))
     manifest = sample.manifest.withColumn("__cell", _key(cell))
     # of a stratified set only strata that can pass are populated by the query
     if sample.kind == "stratified" and query.where is not None and query.columns(data.columns) <= set(sample.cols):
@@ -108,7 +129,7 @@ def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rear
                 read[:] = 0
                 for d in (found, selected, hits, squares, largest):
                     d.clear()
-            part = prepared.where(F.col("block").isin(now if delta else plan.blocks[:at]))
+            part = prepared.where(in_blocks(now if delta else plan.blocks[:at]))
             pool = method in ("rearranged", "progressive")
             candidate = F.col("__u") < state.rate(state.n + sum(block_docs.get(x, 0) for x in now)) if pool else F.lit(False)
             aggs = [F.count("*").alias("n"), F.count_if("__in").alias("sel")]
@@ -116,7 +137,7 @@ def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rear
                 aggs += [F.sum(f"f{k}").alias(f"s{k}"), F.count_if(F.col(f"f{k}") > 0).alias(f"h{k}"), F.sum(F.col(f"f{k}") * F.col(f"f{k}")).alias(f"q{k}"), F.max(f"f{k}").alias(f"m{k}")]
             aggs.append(F.collect_list(F.when(candidate, F.struct("__u", F.array(*(F.col(f"f{k}").cast("double") for k in range(len(f)))).alias("f")))).alias("pool"))
             spark.sparkContext.setJobGroup(tag, "a round of blocks", interruptOnCancel=True)
-            rows = part.groupBy("__cell", "__g").agg(*aggs).collect()
+            rows = part.groupBy("__cell", "__g", "__part").agg(*aggs).collect()
             us, fs, tags, got = [], [], [], 0
             for r in rows:
                 g = None if r["__g"] is None else tuple(r["__g"])
@@ -157,10 +178,12 @@ def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rear
                             bounds = intervals.hoeffding(n, sums, largest[g, k], population, confidence)
                         else:
                             bounds, touched = _resampled(prepared, plan.blocks[:at], k, n, estimate, population, method, resamples, confidence, seed, turn)
+                        if bounds and fpc and not pool:
+                            bounds = intervals.finite(estimate, bounds, n, population, exact_only=method == "hoeffding")
                     rci = abs(bounds[1] - bounds[0]) / 2 / estimate if bounds and estimate else None
                     h = hits.get((g, k), 0)
                     tfidf = estimate * log(selected[g] / h) if estimate and h else None
-                    out.append(Round(turn, now[-1], n, selected.get(g, 0), word, g, estimate, *(bounds or (None, None)), rci, h, tfidf, unread, unread == 0 and (not pool or state.reliable), at == len(plan.blocks), time.time() - begun, time.time() - error_from, touched))
+                    out.append(Round(turn, now[-1], n, selected.get(g, 0), word, g, estimate, *(bounds or (None, None)), rci, h, tfidf, unread, unread == 0 and (not pool or state.reliable or n == population), at == len(plan.blocks), time.time() - begun, time.time() - error_from, touched))
             yield out
             held = held + 1 if out and all(until.accepts(r) for r in out) else 0
             if until.rci is not None and held >= until.hold or until.rounds is not None and turn >= until.rounds or until.seconds is not None and time.time() - begun >= until.seconds:
@@ -171,7 +194,7 @@ def run(plan: Plan, query: Query, until: Stop | None = None, method: str = "rear
 
 def _resampled(prepared: DataFrame, blocks: list[int], word: int, n: int, estimate: float, population: int, method: str, resamples: int, confidence: float, seed: int, turn: int):
     """The bootstraps that begin anew each round."""
-    values = prepared.where(F.col("block").isin(blocks)).select("doc_id", F.col(f"f{word}").alias("f"))
+    values = prepared.where(in_blocks(blocks)).select("doc_id", F.col(f"f{word}").alias("f"))
     drawn = intervals.variational(values, n, resamples, seed, turn) if method == "variational" else intervals.full_bootstrap(values, resamples, seed)
     rows = drawn.collect()  # one row a resample
     if not rows:
@@ -187,16 +210,18 @@ def as_table(spark, rounds: list[list[Round]]) -> DataFrame:
     return spark.createDataFrame(rows, "round int, block int, n_read long, n_sel long, word string, `group` string, estimate double, ci_lo double, ci_hi double, rci double, hits long, tfidf double, cells_unread int, reliable boolean, is_exact boolean, seconds double, error_seconds double, touches long")
 
 
-def replay(sample: SampleSet, word: str, where: str | None = None, blocks: list[int] | None = None, resamples: int = 20, confidence: float = 0.95, seed: int = 42, rearrange: bool = True, method: str = "pool") -> DataFrame:
-    """All rounds of a query in one job, without a driver loop: for tests, oracles and benchmarks.
+def replay(sample: SampleSet, word: str, where: str | None = None, blocks: list[int] | None = None, resamples: int = 20, confidence: float = 0.95, seed: int = 42, rearrange: bool = True, method: str = "pool", fpc: bool = True) -> DataFrame:
+    """All rounds of a query without a driver loop: for tests, oracles and benchmarks.
 
-    The manifest (a row for each block and cell) gives the rounds; running sums over it give what each round has read.
+    The set's blocks are read once, into a narrow table of counts by document. The manifest (a row for each block and
+    cell) gives the rounds; running sums over it give what each round has read.
     """
-    data = sample.data.withColumn("cell", F.col("cell"))
+    data = sample.data
     if sample.kind == "stratified" and where is not None:
         data = data.where(where)
     passes = F.lit(True) if where is None else F.expr(where)
     rows = data.select("doc_id", "block", "cell", passes.alias("sel"), F.when(passes, occurrences("words", word)).otherwise(F.lit(0).cast("long")).alias("f"))
+    rows = written(rows)
     counts = rows.groupBy("block", "cell").agg(F.count("*").alias("n"), F.count_if("sel").alias("sel"), F.sum("f").alias("f"), F.count_if(F.col("f") > 0).alias("hits"))
     down = sample.kind == "stratified"
     order = F.col("block").desc() if down else F.col("block")
@@ -226,6 +251,8 @@ def replay(sample: SampleSet, word: str, where: str | None = None, blocks: list[
     alpha = 1 - confidence
     gap = F.col("estimate") - F.col("replicate_total")
     factor = F.sqrt(F.avg("drawn") / F.max("n_read"))
+    if fpc:
+        factor = factor * F.sqrt(F.greatest(F.lit(0.0), 1 - F.max("n_read") / F.max("population")))
     bounds = held.groupBy("round").agg((F.max("estimate") - F.percentile(gap, F.lit(1 - alpha / 2)) * factor).alias("ci_lo"), (F.max("estimate") - F.percentile(gap, F.lit(alpha / 2)) * factor).alias("ci_hi"))
     out = base.join(bounds, "round", "left").withColumn("word", F.lit(word))
     rci = F.try_divide(F.abs(F.col("ci_hi") - F.col("ci_lo")) / 2, F.col("estimate"))

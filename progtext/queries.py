@@ -15,7 +15,7 @@ from progtext.operators.intervals import pool_rounds
 from progtext.plans import engine, planner
 from progtext.runtime import checkpointed
 from progtext.sources import corpus
-from progtext.workloads import DATE_DOCS, OVERHEAD, SOURCE_DOCS, TAIL_BLOCKS, TAU, UNIFORM_BLOCKS, WORKLOADS, replay, replicates, sample_of
+from progtext.workloads import DATE_DOCS, EVERY, ITEM_DOCS, OVERHEAD, SOURCE_DOCS, TAIL_BLOCKS, TAU, UNIFORM_BLOCKS, WORKLOADS, online, replay, replicates, sample_of, saved, session_of
 
 Q = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Q] = {}
@@ -27,6 +27,11 @@ DOC_SQL = f"""d AS (SELECT doc_id, text, lang, source, n_chars, (DATE '2015-01-0
  regexp_extract_all(lower(text), '{WORD}') AS words FROM documents)"""
 
 
+LINE = ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate")
+ITEM_SQL = f"""d AS (SELECT md5(concat_ws('|', {', '.join(f'{c}::VARCHAR' for c in LINE)})) AS doc_id, l_returnflag, date_trunc('month', l_shipdate)::DATE AS ship_month,
+ regexp_extract_all(lower(concat_ws(' ', p_name, p_type)), '{WORD}') AS words FROM lineitem JOIN part ON l_partkey = p_partkey)"""
+
+
 def occurs(word: str, words: str = "words") -> str:
     return f"len(list_filter({words}, lambda x: x = '{word}'))"
 
@@ -56,14 +61,14 @@ tail AS (SELECT d.*, (floor({unit_sql('block', 42, 'doc_id')} * {TAIL_BLOCKS}) +
 UNIFORM_SQL = f"s AS (SELECT *, (floor({unit_sql('block', 42, 'doc_id')} * {UNIFORM_BLOCKS}) + 1)::INTEGER AS block, 'all' AS cell FROM d)"
 
 
-def replay_sql(prefix: str, word: str, where: str | None, down: bool, rearrange: bool = True, m: int = 20, source: str = "s", confidence: float = 0.95) -> str:
+def replay_sql(prefix: str, word: str, where: str | None, down: bool, rearrange: bool = True, m: int = 20, source: str = "s", confidence: float = 0.95, base: str = DOC_SQL) -> str:
     """All rounds: running sums, the threshold pool and its quantiles."""
     alpha = 1 - confidence
     passes = where or "TRUE"
     kept = f"WHERE {where}" if where and down else ""
     order = "DESC" if down else "ASC"
     index = unit_sql("index", 42, "doc_id", "r.round") if rearrange else unit_sql("index", 42, "doc_id")
-    return f"""WITH RECURSIVE {DOC_SQL}, {prefix},
+    return f"""WITH RECURSIVE {base}, {prefix},
 x AS (SELECT doc_id, block, cell, coalesce({passes}, FALSE) AS sel, CASE WHEN {passes} THEN {occurs(word)} ELSE 0 END AS f, {unit_sql('pool', 42, 'doc_id')} AS u FROM {source} {kept}),
 b AS (SELECT block, count(*) AS n, count(*) FILTER (WHERE sel) AS sel, sum(f) AS f, count(*) FILTER (WHERE f > 0) AS hits FROM x GROUP BY block),
 r AS (SELECT row_number() OVER (ORDER BY block {order}) AS round, block, sum(n) OVER w AS n_read, sum(sel) OVER w AS n_sel, sum(f) OVER w AS f_read, sum(hits) OVER w AS hits FROM b WINDOW w AS (ORDER BY block {order} ROWS UNBOUNDED PRECEDING)),
@@ -72,12 +77,13 @@ cr AS (SELECT cell, rr.round, count(*) AS n, sum(f) AS f FROM x JOIN r USING (bl
 e AS (SELECT r.round, sum(CASE WHEN cr.n IS NULL THEN size * r.f_read / r.n_read ELSE cr.f * size / cr.n END) AS estimate, sum(size) AS population, count(*) FILTER (WHERE cr.n IS NULL) AS cells_unread FROM r CROSS JOIN size LEFT JOIN cr ON cr.cell = size.cell AND cr.round = r.round GROUP BY r.round),
 p AS (SELECT r.round, floor({index} * {m}) AS j, x.f * (size.size / cr.n) * r.n_read / e.population AS v FROM x JOIN r own ON own.block = x.block JOIN r ON r.round >= own.round AND x.u < least(1.0, {float(m)} / sqrt(r.n_read)) JOIN e ON e.round = r.round JOIN size ON size.cell = x.cell JOIN cr ON cr.cell = x.cell AND cr.round = r.round),
 g AS (SELECT round, j, count(*) AS drawn, sum(v) AS found FROM p GROUP BY round, j),
-q AS (SELECT g.round, max(estimate) - quantile_cont(estimate - population * found / drawn, {1 - alpha / 2!r}) * sqrt(avg(drawn) / max(n_read)) AS ci_lo, max(estimate) - quantile_cont(estimate - population * found / drawn, {alpha / 2!r}) * sqrt(avg(drawn) / max(n_read)) AS ci_hi FROM g JOIN e USING (round) JOIN r USING (round) GROUP BY g.round)
+q AS (SELECT g.round, max(estimate) - quantile_cont(estimate - population * found / drawn, {1 - alpha / 2!r}) * sqrt(avg(drawn) / max(n_read)) * sqrt(greatest(0, 1 - max(n_read) / max(population))) AS ci_lo, max(estimate) - quantile_cont(estimate - population * found / drawn, {alpha / 2!r}) * sqrt(avg(drawn) / max(n_read)) * sqrt(greatest(0, 1 - max(n_read) / max(population))) AS ci_hi FROM g JOIN e USING (round) JOIN r USING (round) GROUP BY g.round)
 SELECT r.round::INTEGER AS round, block::INTEGER AS block, n_read::BIGINT AS n_read, n_sel::BIGINT AS n_sel, '{word}' AS word, round(estimate, 4) AS estimate, round(ci_lo, 4) AS ci_lo, round(ci_hi, 4) AS ci_hi, round(CASE WHEN estimate = 0 THEN NULL ELSE abs(ci_hi - ci_lo) / 2 / estimate END, 6) AS rci, hits::BIGINT AS hits, cells_unread::INTEGER AS cells_unread, n_read = population AS is_exact
 FROM r JOIN e USING (round) LEFT JOIN q USING (round)"""
 
 
-PREFIX = {"uniform": (UNIFORM_SQL, "s", False), "date": (strata_sql("doc_date", DATE_DOCS), "s", True), "source": (strata_sql("source", SOURCE_DOCS), "s", True), "tail": (TAIL_SQL, "tail", False)}
+PREFIX = {"uniform": (UNIFORM_SQL, "s", False), "date": (strata_sql("doc_date", DATE_DOCS), "s", True), "source": (strata_sql("source", SOURCE_DOCS), "s", True), "tail": (TAIL_SQL, "tail", False), "item_uniform": (UNIFORM_SQL, "s", False), "item_month": (strata_sql("ship_month", ITEM_DOCS), "s", True)}
+ONLINE = "round, block, n_read, n_sel, word, round(estimate, 4) AS estimate, hits, cells_unread, is_exact"
 
 
 def add(name: str, sql: str | None = None):
@@ -97,34 +103,26 @@ def docs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _workload(name: str) -> None:
-    w = WORKLOADS[name]
+    w = EVERY[name]
     prefix, source, down = PREFIX[w.kind]
-    add(name, replay_sql(prefix, w.word, w.where, down, source=source))(lambda spark, sf, name=name: replay(spark, sf, name))
-    kept = f"WHERE {w.where}" if w.where else ""
-    final = f"WITH {DOC_SQL} SELECT '{w.word}' AS word, coalesce(sum({occurs(w.word)}), 0)::BIGINT AS freq FROM d {kept}"
-    add(f"{name}_final", final)(lambda spark, sf, w=w: termfreq.freq(docs(spark, sf), [w.word], w.where))
+    base, m = (ITEM_SQL, 100) if w.catalog == "I" else (DOC_SQL, 20)
+    sql = replay_sql(prefix, w.word, w.where, down, source=source, base=base, m=m)
+    add(name, sql)(lambda spark, sf: replay(spark, sf, name, resamples=m))
+    add(f"online_{name}", f"SELECT {ONLINE} FROM ({sql})")(lambda spark, sf: online(spark, sf, name, resamples=m).selectExpr(*ONLINE.split(", ", 5)[:5], "round(estimate, 4) AS estimate", "hits", "cells_unread", "is_exact"))
+    if w.catalog != "I":
+        kept = f"WHERE {w.where}" if w.where else ""
+        final = f"WITH {DOC_SQL} SELECT '{w.word}' AS word, coalesce(sum({occurs(w.word)}), 0)::BIGINT AS freq FROM d {kept}"
+        add(f"{name}_final", final)(lambda spark, sf: termfreq.freq(docs(spark, sf), [w.word], w.where))
 
 
-for _name in WORKLOADS:
+for _name in EVERY:
     _workload(_name)
 
-add("q2_lang", replay_sql(UNIFORM_SQL, "onre", "lang = 'fr'", False))(lambda s, d: engine.replay(sample_of(docs(s, d), "uniform"), "onre", "lang = 'fr'"))
+add("q2_lang", replay_sql(UNIFORM_SQL, "onre", "lang = 'fr'", False))(lambda s, d: engine.replay(saved(s, d, "uniform"), "onre", "lang = 'fr'"))
 add("boot_progressive_q1", replay_sql(UNIFORM_SQL, "onre", None, False, rearrange=False))(lambda s, d: replay(s, d, "q1", rearrange=False))
 add("boot_rearranged_q1", replay_sql(UNIFORM_SQL, "onre", None, False))(lambda s, d: replay(s, d, "q1"))
 
 
-@add("q1_item")
-def q1_item(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The common word over dated line items, with 100 subsamples."""
-    return engine.replay(uniform.build(corpus.items(spark, sf_dir), UNIFORM_BLOCKS), "blue", resamples=100)
-
-
-@add("q4_item")
-def q4_item(spark: SparkSession, sf_dir: str) -> DataFrame:
-    items = corpus.flat(corpus.items(spark, sf_dir)).withColumn("ship_month", F.date_trunc("month", F.col("ship_day")).cast("date"))
-    return engine.replay(stratified.build(items, ["ship_month"], 2000), "blue", "ship_month = DATE'1997-10-01'")
-
-
 # ------------------------------------------------------------------ samples
 
 U_SQL = f"WITH {DOC_SQL}, {UNIFORM_SQL} "

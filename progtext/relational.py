@@ -116,17 +116,32 @@ def register(add, docs, doc_sql: str) -> None:
     simple("interval_events", "SELECT a.user_id, a.event_id AS first_id, b.event_id AS then_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'click' AND b.event_type = 'purchase'", interval_events)
 
     def asof(s, sf) -> DataFrame:
-        ev = table(s, sf, "events").select("event_id", "user_id", "ts", "event_type")
-        seen = ev.where("event_type = 'view'").select("user_id", F.col("ts").alias("seen_ts"), F.col("event_id").alias("seen_id"))
-        asked = ev.where("event_type = 'purchase'").select("event_id", "user_id", "ts")
-        met = asked.join(seen, (asked["user_id"] == seen["user_id"]) & (F.col("seen_ts") <= F.col("ts")), "left")
-        return met.groupBy("event_id").agg(F.max_by("seen_id", F.struct("seen_ts", "seen_id")).alias("seen_id"))
-
-    simple("asof_generation", "SELECT a.event_id, (SELECT max_by(b.event_id, (b.ts, b.event_id)) FROM events b WHERE b.event_type = 'view' AND b.user_id = a.user_id AND b.ts <= a.ts) AS seen_id FROM events a WHERE a.event_type = 'purchase'", asof)
+        """The last view of a user up to a purchase: both kinds of rows in one window by user, no pairs."""
+        ev = table(s, sf, "events").where("event_type IN ('view', 'purchase')")
+        view = F.col("event_type") == "view"
+        w = Window.partitionBy("user_id").orderBy("ts", F.when(view, 0).otherwise(1), "event_id").rowsBetween(Window.unboundedPreceding, 0)
+        return ev.withColumn("seen_id", F.last(F.when(view, F.col("event_id")), ignorenulls=True).over(w)).where(~view).select("event_id", "seen_id")
+
+    simple("asof_events", "SELECT a.event_id, (SELECT max_by(b.event_id, (b.ts, b.event_id)) FROM events b WHERE b.event_type = 'view' AND b.user_id = a.user_id AND b.ts <= a.ts) AS seen_id FROM events a WHERE a.event_type = 'purchase'", asof)
+
+    def asof_generation(s, sf) -> DataFrame:
+        """The newest generation of a set's manifest at the time of an event; a generation a month. The manifest is small."""
+        ev = table(s, sf, "events").select("event_id", "ts")
+        months = ev.select(F.date_trunc("month", "ts").alias("since")).distinct()
+        manifest = months.withColumn("generation", F.row_number().over(Window.orderBy("since")).cast("long"))  # a row for each generation
+        both = manifest.select(F.lit(None).cast("long").alias("event_id"), F.col("since").alias("at"), "generation").unionByName(ev.select("event_id", F.col("ts").alias("at"), F.lit(None).cast("long").alias("generation")))
+        day = both.withColumn("day", F.to_date("at"))  # by day, so that no task sees all events
+        w = Window.partitionBy("day").orderBy("at", F.col("event_id").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, 0)
+        inside = day.withColumn("here", F.last("generation", ignorenulls=True).over(w))
+        before = day.groupBy("day").agg(F.max("generation").alias("newest")).withColumn("carried", F.max("newest").over(Window.orderBy("day").rowsBetween(Window.unboundedPreceding, -1)))  # a row a day
+        return inside.where("event_id is not null").join(F.broadcast(before.select("day", "carried")), "day").select("event_id", F.coalesce("here", "carried").alias("generation"))
+
+    simple("asof_generation", "WITH m AS (SELECT since, row_number() OVER (ORDER BY since) AS generation FROM (SELECT DISTINCT date_trunc('month', ts) AS since FROM events)) SELECT event_id, generation FROM events ASOF JOIN m ON ts >= since", asof_generation)
     # aggregates
     simple("freq_stats", d + "SELECT lang, round(avg(n_chars), 6) AS mean, round(stddev_samp(n_chars), 4) AS sd, max(n_chars) AS most FROM d GROUP BY lang", lambda s, sf: flat(s, sf).groupBy("lang").agg(F.round(F.avg("n_chars"), 6).alias("mean"), F.round(F.stddev_samp("n_chars"), 4).alias("sd"), F.max("n_chars").alias("most")))
     simple("vocab_size", t + "SELECT count(DISTINCT word) AS words FROM t", lambda s, sf: tokens(s, sf).agg(F.countDistinct("word").alias("words")))
-    add("vocab_size_approx")(lambda s, sf: tokens(s, sf).agg(F.approx_count_distinct("word", 0.02).alias("words")))
+    near = "abs(approx_count_distinct(word, 0.02) - count(DISTINCT word)) <= 0.1 * count(DISTINCT word)"
+    simple("vocab_size_approx", t + "SELECT count(DISTINCT word) AS words, TRUE AS near FROM t", lambda s, sf: tokens(s, sf).agg(F.countDistinct("word").alias("words"), F.expr(near).alias("near")))
     simple("ci_quantiles", d + "SELECT lang, round(quantile_cont(n_chars, 0.025), 6) AS lo, round(quantile_cont(n_chars, 0.975), 6) AS hi FROM d GROUP BY lang", lambda s, sf: flat(s, sf).groupBy("lang").agg(F.round(F.percentile("n_chars", F.lit(0.025)), 6).alias("lo"), F.round(F.percentile("n_chars", F.lit(0.975)), 6).alias("hi")))
     simple("freq_rollup", t + "SELECT lang, source, count(*) AS freq FROM t WHERE word = 'the' GROUP BY ROLLUP (lang, source)", lambda s, sf: tokens(s, sf).where("word = 'the'").rollup("lang", "source").agg(F.count("*").alias("freq")))
     simple("freq_pivot", t + "SELECT word, count(*) FILTER (WHERE lang = 'de') AS de, count(*) FILTER (WHERE lang = 'en') AS en FROM t WHERE word IN ('the', 'onre', 'der') GROUP BY word", lambda s, sf: tokens(s, sf).where("word IN ('the', 'onre', 'der')").groupBy("word").pivot("lang", ["de", "en"]).count().select("word", F.coalesce("de", F.lit(0)).alias("de"), F.coalesce("en", F.lit(0)).alias("en")))
@@ -134,7 +149,15 @@ def register(add, docs, doc_sql: str) -> None:
     simple("strata_histogram", "SELECT size, count(*) AS strata FROM (SELECT count(*) AS size FROM documents GROUP BY lang, source) GROUP BY size", lambda s, sf: flat(s, sf).groupBy("lang", "source").agg(F.count("*").alias("size")).groupBy("size").agg(F.count("*").alias("strata")))
     simple("manifest_counts", "SELECT source AS cell, count(*) AS size FROM documents GROUP BY source", lambda s, sf: stratified.build(docs(s, sf), ["source"], 100).cells.select("cell", "size"))
     # windows
-    simple("rarity_rank", t + "SELECT word, rank() OVER (ORDER BY n) AS r, dense_rank() OVER (ORDER BY n) AS dr FROM (SELECT word, count(*) AS n FROM t WHERE lang = 'es' GROUP BY word)", lambda s, sf: counts(s, sf, "lang = 'es'").select("word", F.rank().over(Window.orderBy("n")).cast("long").alias("r"), F.dense_rank().over(Window.orderBy("n")).cast("long").alias("dr")))
+    def rarity_rank(s, sf) -> DataFrame:
+        """Ranks by count from how many words have each count: there are few different counts, so the window is small."""
+        words = counts(s, sf, "lang = 'es'")
+        sizes = words.groupBy("n").agg(F.count("*").alias("words"))
+        lower = Window.orderBy("n").rowsBetween(Window.unboundedPreceding, -1)
+        ranks = sizes.select("n", (F.coalesce(F.sum("words").over(lower), F.lit(0)) + 1).alias("r"), F.row_number().over(Window.orderBy("n")).cast("long").alias("dr"))
+        return words.join(F.broadcast(ranks), "n").select("word", "r", "dr")
+
+    simple("rarity_rank", t + "SELECT word, rank() OVER (ORDER BY n) AS r, dense_rank() OVER (ORDER BY n) AS dr FROM (SELECT word, count(*) AS n FROM t WHERE lang = 'es' GROUP BY word)", rarity_rank)
     simple("list_rank", t + "SELECT * FROM (SELECT lang AS cell, word, count(*) AS cnt, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, word) AS rank FROM t GROUP BY lang, word) WHERE rank <= 50", lambda s, sf: topk.build_lists(docs(s, sf), ["lang"]).where("rank <= 50").withColumn("rank", F.col("rank").cast("long")))
     simple("topk_by_lang", t + "SELECT lang, word, n FROM (SELECT lang, word, count(*) AS n, row_number() OVER (PARTITION BY lang ORDER BY count(*) DESC, word) AS k FROM t GROUP BY lang, word) WHERE k <= 5", lambda s, sf: tokens(s, sf).groupBy("lang", "word").agg(F.count("*").alias("n")).withColumn("k", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))).where("k <= 5").drop("k"))
     simple("ntile_blocks", d + "SELECT doc_id, ntile(4) OVER (PARTITION BY lang ORDER BY doc_id) AS tile FROM d", lambda s, sf: flat(s, sf).select("doc_id", F.ntile(4).over(Window.partitionBy("lang").orderBy("doc_id")).cast("long").alias("tile")))

@@ -31,6 +31,12 @@ def ensure_checkpoint_dir(spark: SparkSession) -> None:
         sc.setCheckpointDir(named or "/tmp/checkpoints/progtext")
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The checkpoint folder of this application, which driver and executors share."""
+    ensure_checkpoint_dir(spark)
+    return spark.sparkContext._jsc.sc().getCheckpointDir().get()
+
+
 def checkpointed(df: DataFrame) -> DataFrame:
     """Cut the lineage through the shared checkpoint folder, so that a lost executor costs no recomputation."""
     ensure_checkpoint_dir(df.sparkSession)
@@ -66,8 +72,7 @@ def written(df: DataFrame) -> DataFrame:
     digits double from round to round until planning stops. The files go when the application ends.
     """
     spark = df.sparkSession
-    ensure_checkpoint_dir(spark)
-    path = f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/table-{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
     df.write.parquet(path)
     if not _WRITTEN:
         atexit.register(_remove_written)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+import zlib
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,6 +15,8 @@ from progtext.operators.baseline import timed_blocking
 from progtext.operators.intervals import full_bootstrap, variational
 from progtext.operators.samples import Catalog, SampleSet
 from progtext.plans import engine, planner
+from progtext.plans.session import TextSession
+from progtext.runtime import shared_folder
 from progtext.sources import corpus
 
 
@@ -40,24 +43,83 @@ WORKLOADS = {
         Workload("q9", "intionha", None, "tail", "B"),
     )
 }
+#: Over dated line items: many small documents.
+ITEM_WORKLOADS = {
+    w.name: w
+    for w in (
+        Workload("q1_item", "blue", None, "item_uniform", "I"),
+        Workload("q2_item", "blue", "l_returnflag = 'R'", "item_uniform", "I"),
+        Workload("q3_item", "blue", "ship_month BETWEEN DATE'1997-01-01' AND DATE'1997-12-01'", "item_month", "I"),
+        Workload("q4_item", "blue", "ship_month = DATE'1997-10-01'", "item_month", "I"),
+    )
+}
+EVERY = WORKLOADS | ITEM_WORKLOADS
+#: Sets of each collection of the workloads.
+SETS = {"A": ("uniform", "date", "tail"), "B": ("uniform", "source", "tail"), "I": ("item_uniform", "item_month")}
+ITEM_DOCS = 2000
 UNIFORM_BLOCKS, DATE_DOCS, SOURCE_DOCS, TAIL_BLOCKS = 20, 400, 100, 10
 TAU, OVERHEAD = 0.01, 0.5
 
 
+def collection_of(spark: SparkSession, sf_dir: str, which: str) -> DataFrame:
+    """The documents of a catalog: A and B hold the document table, I the line items with their month."""
+    if which != "I":
+        return corpus.documents(spark, sf_dir)
+    items = corpus.items(spark, sf_dir)
+    return items.withColumn("desc", F.col("desc").withField("ship_month", F.date_trunc("month", "desc.ship_day").cast("date")))
+
+
 def sample_of(docs: DataFrame, kind: str) -> SampleSet:
-    if kind == "uniform":
-        return uniform.build(docs, UNIFORM_BLOCKS)
+    if kind in ("uniform", "item_uniform"):
+        return uniform.build(docs, UNIFORM_BLOCKS, name=kind)
     if kind == "date":
         return stratified.build(docs, ["doc_date"], DATE_DOCS)
     if kind == "source":
         return stratified.build(docs, ["source"], SOURCE_DOCS)
+    if kind == "item_month":
+        return stratified.build(docs, ["ship_month"], ITEM_DOCS, name=kind)
     return tail.build(docs, TAU, OVERHEAD, TAIL_BLOCKS)
 
 
+_SAVED: dict[tuple[str, str, str], tuple[str, str]] = {}
+
+
+def saved(spark: SparkSession, sf_dir: str, kind: str) -> SampleSet:
+    """The set of a kind over the given tables: built and written to the shared folder by an application's first call,
+    read from its block files by all."""
+    key = (spark.sparkContext.applicationId, sf_dir, kind)
+    if key not in _SAVED:
+        path = f"{shared_folder(spark)}/sets/{zlib.crc32(sf_dir.encode())}"
+        made = Catalog(spark, path).save(sample_of(collection_of(spark, sf_dir, "I" if kind.startswith("item") else "A"), kind))
+        _SAVED[key] = path, made.name
+    path, name = _SAVED[key]
+    return Catalog(spark, path).load(name)
+
+
+def session_of(spark: SparkSession, sf_dir: str, which: str) -> TextSession:
+    """A session with the collection ``docs_<which>`` and its saved sets."""
+    out = TextSession(spark)
+    catalog = out.register(f"docs_{which.lower()}", collection_of(spark, sf_dir, which))
+    for kind in SETS[which]:
+        catalog.register(saved(spark, sf_dir, kind))
+    return out
+
+
+def statement(w: Workload) -> str:
+    return f"SELECT FREQ('{w.word}') FROM docs_{w.catalog.lower()}" + (f" WHERE {w.where}" if w.where else "")
+
+
+def online(spark: SparkSession, sf_dir: str, name: str, until: engine.Stop | None = None, **options) -> DataFrame:
+    """Rounds of a workload as a user gets them: a statement over a session whose sets are saved."""
+    w = EVERY[name]
+    rounds = session_of(spark, sf_dir, w.catalog).sql(statement(w), until, **options)
+    return engine.as_table(spark, [*rounds])
+
+
 def replay(spark: SparkSession, sf_dir: str, name: str, **options) -> DataFrame:
-    """All rounds of a workload, in one job."""
-    w = WORKLOADS[name]
-    return engine.replay(sample_of(corpus.documents(spark, sf_dir), w.kind), w.word, w.where, **options)
+    """All rounds of a workload over its saved set, without a loop."""
+    w = EVERY[name]
+    return engine.replay(saved(spark, sf_dir, w.kind), w.word, w.where, **options)
 
 
 def catalog_of(spark: SparkSession, docs: DataFrame, which: str, path: str) -> Catalog:

@@ -121,8 +121,7 @@ def test_saved_sets_reach_the_exact_answer(spark, docs, tmp_path_factory, name):
     found = latency(catalog, docs, name)
     assert found["set"] == {"uniform": "uniform", "date": "strat_doc_date", "source": "strat_source", "tail": "tail"}[w.kind]
     assert found["final"] == pytest.approx(found["truth"])
-    if found["truth"] >= 30:  # with fewer hits no interval counts as reliable
-        assert found["coverage"] >= 0.6
+    assert found["docs_to_target"] is not None  # the last round has read all, so its interval is closed
 
 
 _KEPT = {}
@@ -228,7 +227,65 @@ def test_coverage_of_the_intervals():
         estimate = values[:1000].mean() * 4000
         lo, hi = state.bounds(estimate, 4000)
         inside += lo <= values.sum() <= hi
-    assert inside / 200 >= 0.88
+    assert 0.9 <= inside / 200 <= 0.99
+
+
+def test_coverage_on_the_counts_of_a_word(spark, sf2):
+    """Nominal 95 % on real counts, over orders of the documents and rounds; all read: no width, no error."""
+    rows = corpus.documents(spark, sf2).select(W.occurrences("words", "the").alias("f")).collect()
+    values = np.array([r["f"] for r in rows] * 24, float)
+    n, inside, widths = len(values), [], []
+    for seed in range(120):
+        rng = np.random.default_rng(seed)
+        order, u = rng.permutation(n), rng.random(n)
+        state = intervals.Progressive(100, seed=seed)
+        for k in range(10):
+            part = order[k * n // 10 : (k + 1) * n // 10]
+            state.update(u[part], values[part][:, None], len(part))
+            lo, hi = state.bounds(values[order[: (k + 1) * n // 10]].mean() * n, n)
+            widths.append(hi - lo)
+            inside.append(lo - 1e-6 <= values.sum() <= hi + 1e-6)
+    by_round = np.array(inside).reshape(120, 10).mean(axis=0)
+    assert 0.92 <= by_round[4:9].mean() <= 0.98 and by_round[9] == 1  # rounds with a hundred subsamples of a hundred documents
+    assert np.array(widths).reshape(120, 10)[:, 9].max() < 1e-6 * values.sum()
+
+
+def test_quotas_of_many_blocks_equal_step_by_step():
+    def slow(left, target):
+        out = []
+        while left:
+            k = stratified.best_quota(left, target)
+            out.append(k)
+            after = {}
+            for size, n in left.items():
+                if size > k:
+                    after[size - k] = after.get(size - k, 0) + n
+            left = after
+        return out
+
+    rng = np.random.default_rng(1)
+    for _ in range(300):
+        sizes, counts = np.unique(rng.integers(1, rng.integers(2, 300), rng.integers(1, 9)), return_counts=True)
+        histogram, target = dict(zip(sizes.tolist(), counts.tolist(), strict=True)), int(rng.integers(1, 150))
+        assert stratified.quota_sequence(histogram, target, fold=False) == slow(histogram, target)
+    assert len(stratified.quota_sequence({10**9 + k: 1 for k in range(50)}, 10_000)) == 5_000_000  # and in a blink
+
+
+def test_long_quota_lists_give_the_same_blocks(spark, docs, monkeypatch):
+    short = stratified.build(docs, ["lang"], 100).data.select("doc_id", "block")
+    old, new = docs.where("doc_id < 700"), docs.where("doc_id >= 700")
+    grown = append.stratified(stratified.build(old, ["lang"], 100), new).data.select("doc_id", "block")
+    a, b = sorted(short.collect()), sorted(grown.collect())
+    monkeypatch.setattr(stratified, "SHORT", 2)
+    long = stratified.build(docs, ["lang"], 100).data.select("doc_id", "block")
+    assert sorted(long.collect()) == a
+    assert sorted(append.stratified(stratified.build(old, ["lang"], 100), new).data.select("doc_id", "block").collect()) == b
+
+
+def test_block_ranges(spark):
+    df = spark.range(1, 30).select(F.col("id").cast("int").alias("block"))
+    for blocks in ([], [5], [9, 8, 7], [30, 1, 29, 2], list(range(1, 30, 2))):
+        assert {r[0] for r in df.where(engine.in_blocks(blocks)).collect()} == set(blocks) & set(range(1, 30))
 
 
 def test_interval_formulas():
