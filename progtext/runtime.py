@@ -65,15 +65,18 @@ def ship_package(spark: SparkSession) -> None:
     spark.sparkContext.addPyFile(path)
 
 
-def written(df: DataFrame) -> DataFrame:
+def written(df: DataFrame, narrow: bool = False) -> DataFrame:
     """Write a table into the shared checkpoint folder and read it again: lineage ends here, compressed on disk.
 
+    ``narrow``: rows of a few numbers, as iterations make them; at most two files for each core of the cluster, however
+    many shuffle partitions there are, as a file costs more than what it holds.
+
     Iterations use this rather than checkpoint(), which hands on the plan's estimated size: joins multiply it, and its
     digits double from round to round until planning stops. The files go when the application ends.
     """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df.coalesce(2 * spark.sparkContext.defaultParallelism) if narrow else df).write.parquet(path)
     if not _WRITTEN:
         atexit.register(_remove_written)
     _WRITTEN.append((spark, path))
