@@ -58,6 +58,51 @@ tdocs AS (SELECT doc_id FROM entry, cut WHERE entry < stop),
 marginal AS (SELECT word, count(*) FILTER (WHERE doc_id NOT IN (SELECT doc_id FROM tdocs)) AS m FROM pairs JOIN ranked USING (word) GROUP BY word),
 tail AS (SELECT d.*, (floor({unit_sql('block', 42, 'doc_id')} * {TAIL_BLOCKS}) + 1)::INTEGER AS block, 'all' AS cell FROM d JOIN tdocs USING (doc_id))"""
 
+def stepwise_sql(cell: str, target: int, steps: int = 40) -> str:
+    """Bernoulli draws block by block, written out for so many blocks."""
+    parts = [f"r1 AS (SELECT doc_id, ({cell})::VARCHAR AS cell FROM d)", f"ks AS (SELECT unnest(range(1, {target} + 1)) AS k)"]
+    for j in range(1, steps + 1):
+        parts.append(f"z{j} AS MATERIALIZED (SELECT cell, count(*) AS n FROM r{j} GROUP BY cell)")
+        parts.append(f"k{j} AS MATERIALIZED (SELECT min_by(k, (dist, k)) AS k FROM (SELECT k, abs(sum(least(n, k)) - {target}) AS dist FROM z{j}, ks GROUP BY k))")
+        parts.append(f"t{j} AS MATERIALIZED (SELECT doc_id, cell, {j} AS block FROM r{j} JOIN z{j} USING (cell), k{j} WHERE {unit_sql('step', 42, 'doc_id', str(j))} * n < k)")
+        parts.append(f"r{j + 1} AS MATERIALIZED (SELECT * FROM r{j} ANTI JOIN t{j} USING (doc_id))")
+    drawn = " UNION ALL ".join(f"SELECT * FROM t{j}" for j in range(1, steps + 1))
+    return f"WITH {DOC_SQL}, {', '.join(parts)} SELECT block::INTEGER AS block, cell, count(*) AS docs FROM ({drawn}) GROUP BY block, cell"
+
+
+def quotas_sql(name: str, sizes: str, target: str) -> str:
+    """Table ``name`` (j, upto): cumulative quotas of strata in ``sizes`` (n), the last block folded if it is under half full."""
+    return f"""{name}_k AS (SELECT unnest(range(1, ({target}) + 1)) AS k),
+{name}_r AS (SELECT 0 AS j, 0::BIGINT AS reach UNION ALL
+  SELECT r.j + 1, r.reach + (SELECT min_by(k, (dist, k)) FROM (SELECT k, abs(sum(least(greatest(n - r.reach, 0), k)) - ({target})) AS dist FROM {sizes}, {name}_k GROUP BY k))
+  FROM {name}_r r WHERE r.reach < (SELECT max(n) FROM {sizes})),
+{name}_l AS (SELECT j, reach, (SELECT sum(least(n, reach)) FROM {sizes}) - (SELECT sum(least(n, prev)) FROM {sizes}) AS took, max(j) OVER () AS last FROM (SELECT j, reach, lag(reach) OVER (ORDER BY j) AS prev FROM {name}_r) WHERE j > 0),
+{name} AS (SELECT row_number() OVER (ORDER BY j) AS j, reach AS upto FROM {name}_l a WHERE NOT (a.last > 1 AND a.j = a.last - 1 AND (SELECT took FROM {name}_l b WHERE b.j = b.last) < ({target}) / 2.0))"""
+
+
+def append_sql(old: str, target: int = 100) -> str:
+    """A batch (the rows that are not ``old``) added to strata by language: the set before, quotas before and after, and the
+    first block from a row's start whose quotas since then exceed its place."""
+    def first(limits: str, start: str, reach: str, step: str) -> str:
+        n, last, inside = f"(SELECT count(*) FROM {limits})", f"(SELECT max(upto) FROM {limits})", f"((SELECT count(*) FROM {limits} WHERE upto <= {reach}) + 1)"
+        return f"CASE WHEN {inside} <= {n} THEN greatest({inside}, {start}) ELSE greatest({n} + floor(({reach} - {last}) / {step}) + 1, {start}) END"
+
+    return f"""WITH RECURSIVE {DOC_SQL.replace('d AS (', 'every AS (', 1)}, d AS (SELECT * FROM every WHERE {old}), nw AS (SELECT *, lang::VARCHAR AS cell FROM every WHERE NOT ({old})),
+{strata_sql('lang', target)},
+a AS (SELECT cell, count(*) AS old, max(block) AS d_block FROM s GROUP BY cell), b AS (SELECT cell, count(*) AS fresh FROM nw GROUP BY cell),
+merged AS (SELECT coalesce(a.cell, b.cell) AS cell, coalesce(old, 0) AS old, coalesce(fresh, 0) AS fresh, coalesce(d_block, 1) AS d_block FROM a FULL JOIN b ON a.cell = b.cell),
+m AS (SELECT max(d_block) AS blocks, greatest(1, round_even(sum(old + fresh) / max(d_block), 0))::BIGINT AS target FROM merged),
+before AS (SELECT old AS n FROM merged WHERE old > 0), after AS (SELECT old + fresh AS n FROM merged),
+{quotas_sql('q_old', 'before', str(target))}, {quotas_sql('q_new', 'after', 'SELECT target FROM m')},
+old_q AS (SELECT j, upto - coalesce(lag(upto) OVER (ORDER BY j), 0) AS k FROM q_old), new_q AS (SELECT j, upto - coalesce(lag(upto) OVER (ORDER BY j), 0) AS k FROM q_new),
+both_q AS (SELECT g.j, coalesce(o.k, 0) AS k_old, coalesce(w.k, (SELECT max_by(k, j) FROM new_q)) AS k_new FROM (SELECT unnest(range(1, blocks + 1)) AS j FROM m) g LEFT JOIN old_q o USING (j) LEFT JOIN new_q w USING (j)),
+step AS (SELECT max_by(k_new, j) AS step, sum(k_new) > sum(k_old) AS grows FROM both_q),
+whole AS (SELECT j, sum(k_new) OVER (ORDER BY j) AS upto FROM both_q), extra AS (SELECT j, sum(greatest(0, k_new - k_old)) OVER (ORDER BY j) AS upto FROM both_q),
+placed AS (SELECT nw.cell, old, d_block, {unit_sql('block', 42, 'doc_id')} * fresh AS place, {unit_sql('block', 42, 'doc_id')} * fresh + coalesce((SELECT max(upto) FROM whole WHERE j = d_block - 1), 0) AS later, step, grows FROM nw JOIN merged USING (cell), step),
+dealt AS (SELECT cell, CASE WHEN old > 0 AND grows THEN {first('extra', '1', 'place', 'step')} WHEN old > 0 THEN {first('whole', 'd_block', 'later', 'step')} ELSE {first('whole', '1', 'place', 'step')} END AS block FROM placed)
+SELECT block::INTEGER AS block, cell, generation, count(*) AS docs FROM (SELECT block, cell, 0 AS generation FROM s UNION ALL SELECT block, cell, 1 FROM dealt) GROUP BY ALL"""
+
+
 UNIFORM_SQL = f"s AS (SELECT *, (floor({unit_sql('block', 42, 'doc_id')} * {UNIFORM_BLOCKS}) + 1)::INTEGER AS block, 'all' AS cell FROM d)"
 
 
@@ -154,7 +199,7 @@ def stratified_ranked(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stratified.build(docs(spark, sf_dir), ["lang"], 100, mode="ranked").manifest.select("block", "cell", "docs")
 
 
-@add("stratified_stepwise")
+@add("stratified_stepwise", stepwise_sql("lang", 100))
 def stratified_stepwise(spark: SparkSession, sf_dir: str) -> DataFrame:
     return stratified.build(docs(spark, sf_dir), ["lang"], 100, mode="stepwise").manifest.select("block", "cell", "docs")
 
@@ -278,7 +323,10 @@ add("boot_variational_q1", VAR_SQL)(lambda s, d: replicates(docs(s, d), "onre",
 CDF = [0.36787944117144233, 0.7357588823428847, 0.9196986029286058, 0.9810118431238462, 0.9963401531726563, 0.9994058151824183, 0.999916758850712, 0.9999897508033253]
 POI_SQL = f"WITH {DOC_SQL}, x AS (SELECT doc_id, r AS replicate, {occurs('onre')} AS f, {unit_sql('full', 42, 'doc_id', 'r')} AS u FROM d, range(1, 21) t(r)), y AS (SELECT replicate, f, CASE {' '.join(f'WHEN u < {c!r} THEN {k}' for k, c in enumerate(CDF))} ELSE 8 END AS times FROM x) SELECT replicate::INTEGER AS replicate, sum(times)::BIGINT AS drawn, sum(times * f)::BIGINT AS found FROM y GROUP BY replicate"
 add("boot_poisson_q1", POI_SQL)(lambda s, d: replicates(docs(s, d), "onre", "poisson"))
-add("boot_multinomial_q1")(lambda s, d: replicates(docs(s, d), "onre", "multinomial"))
+MULTI_SQL = f"""WITH {DOC_SQL}, x AS (SELECT row_number() OVER (ORDER BY doc_id) - 1 AS place, {occurs('onre')} AS f FROM d),
+ids AS (SELECT unnest(range(0, (SELECT count(*) FROM d))) AS id), draws AS (SELECT r AS replicate, floor({unit_sql('multi', 42, 'id', 'r')} * (SELECT count(*) FROM d))::BIGINT AS place FROM ids, range(1, 21) t(r))
+SELECT replicate::INTEGER AS replicate, count(*) AS drawn, sum(f)::BIGINT AS found FROM draws JOIN x USING (place) GROUP BY replicate"""
+add("boot_multinomial_q1", MULTI_SQL)(lambda s, d: replicates(docs(s, d), "onre", "multinomial"))
 
 
 @add("pool_sizes_q1", U_SQL + f""", b AS (SELECT block, count(*) AS n FROM s GROUP BY block), r AS (SELECT row_number() OVER (ORDER BY block) AS round, block, sum(n) OVER (ORDER BY block) AS n_read FROM b)
@@ -305,14 +353,30 @@ def re_rci_q1(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounds.select("round", F.round(F.abs(F.col("estimate") - F.col("t")) / F.col("t"), 6).alias("re"), "rci", covered.alias("covered"))
 
 
-@add("planner_choice")
+def planner_sql() -> str:
+    """By the rules: a tail set that knows the word, else strata whose columns hold the filter's, else the uniform set."""
+    rows = []
+    for w in WORKLOADS.values():
+        strata = next((c for c in ("doc_date", "source") if c in (w.where or "") and not any(x in (w.where or "") for x in ("lang", "text"))), None)
+        other = (f"'strat_{strata}'", f"(SELECT max(block) FROM {strata} WHERE {w.where})", f"(SELECT max(block) FROM {strata} WHERE {w.where})") if strata else ("'uniform'", "1", "(SELECT max(block) FROM u)")
+        rare = f"'{w.word}' IN (SELECT word FROM tail_words)"
+        choice = [f"CASE WHEN {rare} THEN {x} ELSE {y} END" for x, y in zip(("'tail'", "1", "(SELECT max(block) FROM tail)"), other, strict=True)]
+        rows.append(f"SELECT '{w.name}' AS query, {choice[0]} AS sample, ({choice[1]})::INTEGER AS first_block, ({choice[2]})::INTEGER AS blocks")
+
+    strata = "".join(f"{name}_c AS (SELECT *, {name}::VARCHAR AS cell FROM d), {name}_z AS (SELECT cell, count(*) AS n FROM {name}_c GROUP BY cell), {quotas_sql(name + '_q', name + '_z', str(n))}, {name} AS (SELECT c.*, 1 + (SELECT count(*) FROM {name}_q WHERE j < (SELECT max(j) FROM {name}_q) AND upto <= {unit_sql('block', 42, 'doc_id')} * n) AS block FROM {name}_c c JOIN {name}_z USING (cell)), " for name, n in (("doc_date", DATE_DOCS), ("source", SOURCE_DOCS)))
+    uniform_set = UNIFORM_SQL.replace("s AS (", "u AS (", 1)
+    listed = "tail_words AS (SELECT word FROM ranked JOIN marginal USING (word), cut WHERE rank < stop OR m = 0)"
+    return f"WITH RECURSIVE {DOC_SQL}, {uniform_set}, {TAIL_SQL}, {listed}, {strata.rstrip(', ')} " + " UNION ALL ".join(rows)
+
+
+@add("planner_choice", planner_sql())
 def planner_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Set and first block chosen for each workload from all sets."""
+    """Set, first block and number of blocks chosen for each workload from all saved sets."""
     from progtext.operators.samples import Catalog
 
-    catalog, base = Catalog(spark), docs(spark, sf_dir)
+    catalog = Catalog(spark)
     for kind in ("uniform", "date", "source", "tail"):
-        catalog.register(sample_of(base, kind))
+        catalog.register(saved(spark, sf_dir, kind))
     rows = []
     for w in WORKLOADS.values():
         plan = planner.choose(planner.Query([w.word], w.where), catalog)
@@ -342,13 +406,13 @@ def _append_rows(sample) -> DataFrame:
     return sample.data.groupBy("block", "cell", "generation").agg(F.count("*").alias("docs"))
 
 
-@add("append_stratified_grow")
+@add("append_stratified_grow", append_sql(SPLIT))
 def append_stratified_grow(spark: SparkSession, sf_dir: str) -> DataFrame:
     old, new = _parts(spark, sf_dir)
     return _append_rows(append.stratified(stratified.build(old, ["lang"], 100), new))
 
 
-@add("append_stratified_shrink")
+@add("append_stratified_shrink", append_sql("lang IS DISTINCT FROM 'es'"))
 def append_stratified_shrink(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A small batch with a language of its own."""
     base = docs(spark, sf_dir)
