@@ -90,10 +90,31 @@ def tail(sample: SampleSet, batch: DataFrame) -> SampleSet:
     return _grown(sample, held, words=words, vocabulary=sample.vocabulary.unionByName(unseen.select("word")), overhead_actual=share, collection=whole)
 
 
-def drift(sample: SampleSet) -> dict:
-    """What only drawing anew repairs: the share of documents in a tail set against its limit."""
-    over = sample.overhead is not None and (sample.overhead_actual or 0) > sample.overhead
-    return {"name": sample.name, "generations": sample.version, "overhead": sample.overhead, "overhead_actual": sample.overhead_actual, "rebuild_recommended": bool(over)}
+def drift(sample: SampleSet, collection: DataFrame | None = None, growth: float = 2.0, unevenness: float = 1.5, coverage: float = 0.9) -> dict:
+    """What only drawing anew repairs, and whether it is time to.
+
+    Of every set: how many times as many documents a block holds as at first (rounds get longer), and the fullest block
+    against the mean (rounds get uneven; blocks that strata were appended to past the last one count too). Of a tail set
+    also its share of the collection against the limit and, if the ``collection`` is given, the share of its rare words
+    that the set still knows.
+    """
+    counts = sample.manifest
+    by = counts.groupBy("block").agg(F.sum("docs").alias("docs"), F.sum(F.when(F.col(GENERATION) == 0, F.col("docs")).otherwise(0)).alias("first"))
+    mean, most, first = by.agg(F.avg("docs"), F.max("docs"), F.avg(F.when(F.col("first") > 0, F.col("first")))).first()
+    out = {"name": sample.name, "generations": sample.version, "growth": mean / first if first else 1.0, "unevenness": most / mean if mean else 1.0, "overhead": sample.overhead, "overhead_actual": sample.overhead_actual, "coverage": None}
+    reasons = [k for k, limit in (("growth", growth), ("unevenness", unevenness)) if out[k] > limit]
+    if sample.overhead is not None and (sample.overhead_actual or 0) > sample.overhead:
+        reasons.append("overhead")
+    if sample.kind == "tail" and collection is not None:
+        n = collection.count()
+        rare = document_frequency(collection).where(F.col("df") <= floor(sample.tau * n + 1e-9)).select("word")
+        known = F.lit(True).alias("known")
+        have, all_ = rare.join(sample.words.distinct().select("word", known), "word", "left").agg(F.count("known"), F.count("*")).first()
+        out["coverage"] = have / all_ if all_ else 1.0
+        listed = (sample.coverage_first or 1.0) * coverage
+        if out["coverage"] < listed:
+            reasons.append("coverage")
+    return out | {"reasons": reasons, "rebuild_recommended": bool(reasons)}
 
 
 def histogram(batch: DataFrame, cols: list[str]) -> dict[int, int]:

@@ -31,6 +31,8 @@ class SampleSet:
     vocabulary: DataFrame | None = None
     version: int = 0
     collection: int | None = None
+    #: Share of the collection's rare words that a tail set knew when it was drawn.
+    coverage_first: float | None = None
     #: Last batch taken from each stream that feeds the set.
     batches: dict[str, int] = field(default_factory=dict)
     path: str | None = None
@@ -57,7 +59,7 @@ class SampleSet:
         return rows.join(sizes, "cell").withColumn("w", 1.0 / F.col("__size")).drop("__size")
 
     def meta(self) -> dict:
-        keep = {"name", "kind", "cols", "seed", "block_docs", "tau", "overhead", "overhead_actual", "version", "collection", "batches"}
+        keep = {"name", "kind", "cols", "seed", "block_docs", "tau", "overhead", "overhead_actual", "version", "collection", "coverage_first", "batches"}
         return {k: getattr(self, k) for k in keep}
 
 

@@ -108,8 +108,9 @@ def build(corpus: DataFrame, tau: float = 0.01, overhead: float = 0.5, blocks: i
     words, docs, n = choose(corpus, tau, overhead, mode)
     df = flat(corpus) if "desc" in corpus.columns else corpus
     held = df.join(docs, "doc_id", "left_semi").withColumns({"block": block_of(blocks, seed), "cell": F.lit("all"), GENERATION: F.lit(0)})
-    vocabulary = document_frequency(corpus).select("word")
-    return SampleSet(name, "tail", held, seed=seed, block_docs=blocks, tau=tau, overhead=overhead, overhead_actual=docs.count() / max(n, 1), collection=n, words=words.select("word"), vocabulary=vocabulary)
+    counted = document_frequency(corpus)
+    vocabulary, rare = counted.select("word"), counted.where(F.col("df") <= floor(tau * n + 1e-9)).count()
+    return SampleSet(name, "tail", held, seed=seed, block_docs=blocks, tau=tau, overhead=overhead, overhead_actual=docs.count() / max(n, 1), collection=n, coverage_first=words.count() / rare if rare else 1.0, words=words.select("word"), vocabulary=vocabulary)
 
 
 def holds_any(words: list[str]) -> Column:

@@ -10,12 +10,12 @@ from pyspark.sql import functions as F
 from progtext import relational
 from progtext.functions.hashing import unit, unit_sql
 from progtext.functions.words import WORD, occurrences
-from progtext.operators import append, baseline, stratified, tail, termfreq, topk, uniform
+from progtext.operators import append, baseline, metrics, stratified, tail, termfreq, topk, uniform
 from progtext.operators.intervals import pool_rounds
 from progtext.plans import engine, planner
 from progtext.runtime import checkpointed
 from progtext.sources import corpus
-from progtext.workloads import DATE_DOCS, EVERY, ITEM_DOCS, OVERHEAD, SOURCE_DOCS, TAIL_BLOCKS, TAU, UNIFORM_BLOCKS, WORKLOADS, online, replay, replicates, sample_of, saved, session_of
+from progtext.workloads import DATE_DOCS, EVERY, ITEM_DOCS, OVERHEAD, SOURCE_DOCS, TAIL_BLOCKS, TAU, UNIFORM_BLOCKS, WORKLOADS, bootstrap_costs, online, replay, replicates, sample_of, saved, session_of
 
 Q = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Q] = {}
@@ -344,6 +344,34 @@ def pool_sizes_q1(spark: SparkSession, sf_dir: str) -> DataFrame:
 RE_SQL = f"WITH rounds AS ({ORACLES['q1']}), truth AS (SELECT sum({occurs('onre', 'w')}) AS t FROM (SELECT regexp_extract_all(lower(text), '{WORD}') AS w FROM documents)) SELECT round, round(abs(estimate - t) / t, 6) AS re, rci, ci_lo <= t AND t <= ci_hi AS covered FROM rounds, truth"
 
 
+def _accuracy(name: str) -> None:
+    """Of a workload: relative error, interval and coverage by round, and the first round whose interval is narrow enough."""
+    w = EVERY[name]
+    base, m, target = (ITEM_SQL, 100, 0.02) if w.catalog == "I" else (DOC_SQL, 20, 0.1)
+    truth = f"WITH rounds AS ({ORACLES[name]}), truth AS (WITH {base} SELECT sum({occurs(w.word)}) AS t FROM d {f'WHERE {w.where}' if w.where else ''})"
+    fits = "rci < {target} AND (hits >= 30 AND n_read >= {least} OR is_exact)".format(target=target, least=m * m)
+
+    def rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return replay(spark, sf_dir, name, resamples=m)
+
+    def errors(spark: SparkSession, sf_dir: str) -> DataFrame:
+        from progtext.workloads import collection_of
+
+        known = termfreq.freq(collection_of(spark, sf_dir, w.catalog), [w.word], w.where).select(F.col("freq").alias("t"))
+        covered = (F.col("ci_lo") - 1e-3 <= F.col("t")) & (F.col("t") <= F.col("ci_hi") + 1e-3)
+        return rounds(spark, sf_dir).crossJoin(F.broadcast(known)).select("round", F.round(F.abs(F.col("estimate") - F.col("t")) / F.col("t"), 6).alias("re"), "rci", covered.alias("covered"))
+
+    def accepted(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return rounds(spark, sf_dir).where(fits).agg(F.min("round").alias("round"), F.min("n_read").alias("n_read"))
+
+    add(f"accuracy_{name}", truth + " SELECT round, round(abs(estimate - t) / t, 6) AS re, rci, ci_lo - 1e-3 <= t AND t <= ci_hi + 1e-3 AS covered FROM rounds, truth")(errors)
+    add(f"accepted_{name}", f"SELECT min(round) AS round, min(n_read) AS n_read FROM ({ORACLES[name]}) WHERE {fits}")(accepted)
+
+
+for _name in EVERY:
+    _accuracy(_name)
+
+
 @add("re_rci_q1", RE_SQL)
 def re_rci_q1(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Relative error, relative interval and coverage by round."""
@@ -384,6 +412,100 @@ def planner_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "query string, sample string, first_block int, blocks int")
 
 
+# ------------------------------------------------------------------ the SQL surface, stop rules, costs
+
+
+def _said(text: str, which: str = "A", columns: tuple[str, ...] = ("*",)) -> Q:
+    return lambda spark, sf_dir: session_of(spark, sf_dir, which).sql(text).select(*columns)
+
+
+def _rounds_of(text: str, which: str = "A", until: engine.Stop | None = None, **options) -> Q:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        table = engine.as_table(spark, [*session_of(spark, sf_dir, which).sql(text, until, resamples=20, **options)])
+        return table.select("round", "n_read", F.round("estimate", 4).alias("estimate"), "hits")
+
+    return run
+
+
+_Q1 = "SELECT FREQ('onre') FROM docs_a"
+_Q1_ROUNDS = f"SELECT round, n_read, estimate, hits FROM ({ORACLES['q1']})"
+add("sql_bypass", "SELECT lang, count(*) AS docs FROM documents GROUP BY lang")(_said("BYPASS SELECT lang, count(*) AS docs FROM docs_a GROUP BY lang"))
+add("sql_exact_having", f"WITH {DOC_SQL} SELECT lang, sum({occurs('the')})::BIGINT AS freq FROM d GROUP BY lang HAVING count(*) > 20")(_said("SELECT lang, FREQ('the') AS freq FROM docs_a GROUP BY lang HAVING count(*) > 20"))
+add("sql_tfidf", TFIDF_SQL.split(" SELECT word, sum(f)")[0] + " SELECT lang, round(sum(f) * ln(count(*) / count(*) FILTER (WHERE f > 0)), 6) AS score FROM x WHERE word = 'the' GROUP BY lang HAVING count(*) FILTER (WHERE f > 0) > 0")(
+    lambda s, d: _said("SELECT lang, TFIDF('the') AS score FROM docs_a GROUP BY lang ORDER BY lang")(s, d).where("score <> 0").withColumn("score", F.round("score", 6))
+)
+add("sql_topk", TOP_SQL + TOP_END)(_said("SELECT TOPK(25) FROM docs_a"))
+add("sql_topk_filtered", TOP_SQL + " WHERE lang = 'de'" + TOP_END)(_said("SELECT TOPK(25) FROM docs_a WHERE lang = 'de'"))
+add("stop_after_rounds", _Q1_ROUNDS + " WHERE round <= 3")(_rounds_of(_Q1, until=engine.Stop(rounds=3)))
+add("single_answer_q1", _Q1_ROUNDS + " WHERE round = 3")(lambda s, d: _rounds_of(_Q1, until=engine.Stop(rounds=3))(s, d).where("round = 3"))
+add("recomputed_q1", _Q1_ROUNDS)(_rounds_of(_Q1, delta=False))
+add("doubling_q1", "SELECT row_number() OVER (ORDER BY round)::INTEGER AS round, n_read, estimate, hits FROM (" + _Q1_ROUNDS + ") WHERE round IN (1, 3, 7, 15, 20)")(_rounds_of(_Q1, grow=True))
+
+
+@add("sql_online_groups", f"WITH {DOC_SQL} SELECT lang, sum({occurs('the')})::DOUBLE AS freq FROM d GROUP BY lang")
+def sql_online_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last round of a grouped statement is exact."""
+    *_, last = session_of(spark, sf_dir, "A").sql("SELECT lang, FREQ('the') FROM docs_a GROUP BY lang", grow=True, resamples=20)
+    return spark.createDataFrame([(r.group[0], float(round(r.estimate, 6))) for r in last], "lang string, freq double")
+
+
+TOUCH_SQL = U_SQL + f""", b AS (SELECT block, count(*) AS n FROM s GROUP BY block), r AS (SELECT row_number() OVER (ORDER BY block) AS round, block, n, sum(n) OVER (ORDER BY block) AS n_read FROM b),
+p AS (SELECT r.round, count(*) AS pool FROM s JOIN r own USING (block) JOIN r ON r.round >= own.round AND {unit_sql('pool', 42, 'doc_id')} < least(1.0, 20.0 / sqrt(r.n_read)) GROUP BY r.round)
+SELECT method, round::INTEGER AS round, n_read::BIGINT AS n_read, (CASE method WHEN 'full' THEN n_read * 20 WHEN 'variational' THEN n_read ELSE pool + n END)::BIGINT AS touches FROM r JOIN p USING (round), unnest(['full', 'variational', 'progressive', 'rearranged']) m(method) WHERE round <= 3"""
+
+
+@add("touches_q1", TOUCH_SQL)
+def touches_q1(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents that the error phase of each bootstrap handles in a round."""
+    rows = bootstrap_costs(saved(spark, sf_dir, "uniform"), "onre", resamples=20, rounds=3)
+    return spark.createDataFrame([(r["method"], r["round"], r["n_read"], r["touches"]) for r in rows], "method string, round int, n_read long, touches long")
+
+
+_Q3 = WORKLOADS["q3"].where
+PLAN_SQL = f"WITH RECURSIVE {DOC_SQL}, {strata_sql('doc_date', DATE_DOCS)} SELECT round(count(*) FILTER (WHERE {_Q3}) / count(*), 9) AS selectivity FROM s WHERE block <= (SELECT max(block) FROM s WHERE {_Q3})"
+
+
+@add("plan_selectivity_q3", PLAN_SQL)
+def plan_selectivity_q3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Share of the documents of the planned blocks that pass the filter."""
+    w = WORKLOADS["q3"]
+    sample = saved(spark, sf_dir, w.kind)
+    plan = planner.Plan(sample, planner.traversal(sample, w.where), "q3")
+    return spark.createDataFrame([(round(planner.plan_selectivity(plan, planner.Query([w.word], w.where)), 9),)], "selectivity double")
+
+
+@add("block_balance", U_SQL + ", b AS (SELECT block, count(*) AS docs FROM s GROUP BY block) SELECT min(docs) AS least, round(avg(docs), 6) AS mean, max(docs) AS most, count(*) AS blocks FROM b")
+def block_balance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.block_balance(saved(spark, sf_dir, "uniform")).withColumn("mean", F.round("mean", 6))
+
+
+@add("tail_overhead", T_SQL + ", listed AS (SELECT word FROM ranked JOIN marginal USING (word), cut WHERE rank < stop OR m = 0) SELECT round((SELECT count(*) FROM tail) / (SELECT count(*) FROM d), 9) AS docs, round((SELECT sum(strlen(text)) FROM tail) / (SELECT sum(strlen(text)) FROM d), 9) AS bytes, round((SELECT count(*) FROM listed) / (SELECT count(*) FROM ranked), 9) AS words")
+def tail_overhead(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Share of documents and bytes that the tail set stores again, and of the rare words that it answers for."""
+    held, base = saved(spark, sf_dir, "tail"), docs(spark, sf_dir)
+    share = metrics.overhead(held, base)
+    row = (round(share["docs"], 9), round(share["bytes"], 9), round(metrics.word_coverage(held, tail.word_rarity(base), TAU), 9))
+    return spark.createDataFrame([row], "docs double, bytes double, words double")
+
+
+SPREAD_SQL = U_SQL + f""", b AS (SELECT block, count(*) AS n FROM s GROUP BY block), r AS (SELECT row_number() OVER (ORDER BY block) AS round, block, sum(n) OVER (ORDER BY block) AS n_read FROM b),
+p AS (SELECT r.round, floor({unit_sql('index', 42, 'doc_id', 'r.round')} * 20) AS j, {occurs('onre')} AS f FROM s JOIN r own USING (block) JOIN r ON r.round >= own.round AND {unit_sql('pool', 42, 'doc_id')} < least(1.0, 20.0 / sqrt(r.n_read))),
+g AS (SELECT round, j, count(*) AS drawn, sum(f) AS found FROM p GROUP BY round, j)
+SELECT round::INTEGER AS round, min(drawn) AS least, max(drawn) AS most, round(stddev_pop(found) / avg(found), 6) AS cv FROM g GROUP BY round"""
+
+
+@add("subsample_spread_q1", SPREAD_SQL)
+def subsample_spread_q1(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes of the subsamples by round, and the variation of their counters."""
+    from pyspark.sql import Window
+
+    rows = saved(spark, sf_dir, "uniform").data.select("doc_id", "block", "cell", occurrences("words", "onre").alias("f"))
+    b = rows.groupBy("block").agg(F.count("*").alias("n"))
+    rounds = b.select("block", F.row_number().over(Window.orderBy("block")).alias("round"), F.sum("n").over(Window.orderBy("block")).alias("n_read"))
+    drawn = pool_rounds(rows, rounds, 20).groupBy("round", "replicate").agg(F.sum("drawn").alias("drawn"), F.sum("found").alias("found"))
+    return drawn.groupBy("round").agg(F.min("drawn").alias("least"), F.max("drawn").alias("most"), F.round(F.stddev_pop("found") / F.avg("found"), 6).alias("cv"))
+
+
 # ------------------------------------------------------------------ appends
 
 SPLIT = "doc_id < (SELECT floor(0.7 * count(*)) FROM documents)"
@@ -402,6 +524,13 @@ def append_uniform(spark: SparkSession, sf_dir: str) -> DataFrame:
     return grown.data.groupBy("block", "generation").agg(F.count("*").alias("docs"))
 
 
+@add("drift_uniform", f"WITH {DOC_SQL}, {UNIFORM_SQL}, b AS (SELECT block, count(*) AS docs, count(*) FILTER (WHERE {SPLIT}) AS old FROM s GROUP BY block) SELECT round(avg(docs) / avg(old) FILTER (WHERE old > 0), 6) AS growth, round(max(docs) / avg(docs), 6) AS unevenness FROM b")
+def drift_uniform(spark: SparkSession, sf_dir: str) -> DataFrame:
+    old, new = _parts(spark, sf_dir)
+    found = append.drift(append.uniform(uniform.build(old, UNIFORM_BLOCKS), new))
+    return spark.createDataFrame([(round(found["growth"], 6), round(found["unevenness"], 6))], "growth double, unevenness double")
+
+
 def _append_rows(sample) -> DataFrame:
     return sample.data.groupBy("block", "cell", "generation").agg(F.count("*").alias("docs"))
 

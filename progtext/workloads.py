@@ -5,6 +5,7 @@ from __future__ import annotations
 import time
 import zlib
 from dataclasses import dataclass
+from math import ceil
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -130,14 +131,15 @@ def catalog_of(spark: SparkSession, docs: DataFrame, which: str, path: str) -> C
     return out
 
 
-def latency(catalog: Catalog, docs: DataFrame, name: str, target: float = 0.1, resamples: int = 20, **options) -> dict:
+def latency(catalog: Catalog, docs: DataFrame, name: str, target: float = 0.01, resamples: int = 100, **options) -> dict:
     """First result, first acceptable result and coverage against the blocking scan (experiments on latency and accuracy)."""
-    w = WORKLOADS[name]
+    w = EVERY[name]
     query = planner.Query([w.word], w.where)
     truth, blocking = timed_blocking(docs, [w.word], w.where)
     plan = planner.choose(query, catalog)
-    rounds = [r for batch in engine.run(plan, query, resamples=resamples, **options) for r in batch]
+    rounds = [r for batch in engine.run(plan, query, engine.Stop(rci=target), resamples=resamples, **options) for r in batch]
     first = metrics.first_acceptable(rounds, target)
+    population = plan.sample.population() if plan.sample.kind != "stratified" else plan.sample.manifest.where(w.where or "true").agg(F.sum("docs")).first()[0]
     return {
         "query": name,
         "set": plan.sample.name,
@@ -146,13 +148,45 @@ def latency(catalog: Catalog, docs: DataFrame, name: str, target: float = 0.1, r
         "blocking_s": blocking,
         "first_result_s": metrics.first_result(rounds),
         "first_acceptable_s": first.seconds if first else None,
+        "rounds": first.round if first else None,
         "docs_to_target": first.n_read if first else None,
+        "share_of_set": first.n_read / population if first and population else None,
+        "relative_error": metrics.relative_error(first.estimate, truth[w.word]) if first else None,
+        "rci": first.rci if first else None,
         "speedup": metrics.speedup(blocking, rounds, target),
         "coverage": metrics.coverage(rounds, truth[w.word]),
         "update_s": metrics.update_interval(rounds),
     }
 
 
+def stored(docs: DataFrame, path: str) -> DataFrame:
+    """A normalised collection written once and read again: what the blocking scan reads."""
+    docs.write.mode("overwrite").parquet(path)
+    return docs.sparkSession.read.schema(docs.schema).parquet(path)
+
+
+def latencies(spark: SparkSession, sf_dir: str, path: str, factor: int = 40, blocks: int = 60, target: float = 0.01, names: list[str] | None = None) -> list[dict]:
+    """Every workload to the target against the blocking scan: documents in so many copies, line items as they are."""
+    out = []
+    wanted = [EVERY[n] for n in (names or EVERY)]
+    for which in dict.fromkeys(w.catalog for w in wanted):
+        base = collection_of(spark, sf_dir, which)
+        docs = stored(base if which == "I" else corpus.scale(base, factor), f"{path}/{which}")
+        n, catalog = docs.count(), Catalog(spark, f"{path}/sets-{which}")
+        for kind in SETS[which]:
+            if kind.endswith("uniform"):
+                catalog.save(uniform.build(docs, blocks, name=kind))
+            elif kind == "tail":
+                catalog.save(tail.build(docs, TAU, OVERHEAD, blocks // 2))
+            else:
+                column = {"date": "doc_date", "source": "source", "item_month": "ship_month"}[kind]
+                catalog.save(stratified.build(docs, [column], max(1, n // blocks), name=kind))
+        for w in wanted:
+            if w.catalog == which:
+                out.append({"documents": n} | latency(catalog, docs, w.name, target, grow=True))
+    return out
+
+
 def bootstrap_costs(sample: SampleSet, word: str, resamples: int = 20, rounds: int = 5, seed: int = 42) -> list[dict]:
     """Seconds and documents touched by the error phase of each method, round by round."""
     query, out = planner.Query([word]), []
@@ -164,30 +198,40 @@ def bootstrap_costs(sample: SampleSet, word: str, resamples: int = 20, rounds: i
     return out
 
 
-def block_sizes(docs: DataFrame, word: str, sizes: list[int], seconds: float, resamples: int = 20) -> list[dict]:
-    """First result, update interval and documents within a time by block size."""
-    out = []
-    for size in sizes:
-        sample = uniform.build(docs, block_docs=size, name=f"uniform_{size}")
+def block_sizes(docs: DataFrame, word: str, blocks: list[int], target: float, path: str, resamples: int = 100) -> list[dict]:
+    """First result, update interval, and what is read in the time that the quickest needs to the target, by block size;
+    over saved sets."""
+    runs = []
+    for count in blocks:
+        catalog = Catalog(docs.sparkSession, path)
+        sample = catalog.save(uniform.build(docs, count, name=f"uniform_{count}"))
         plan = engine.Plan(sample, planner.traversal(sample), "sizes")
-        rounds = [b[0] for b in engine.run(plan, planner.Query([word]), engine.Stop(seconds=seconds), resamples=resamples)]
-        out.append({"block_docs": size, "first_result_s": metrics.first_result(rounds), "update_s": metrics.update_interval(rounds), "docs_in_time": metrics.processed_within(rounds, seconds)})
+        runs.append((count, sample.population(), [b[0] for b in engine.run(plan, planner.Query([word]), engine.Stop(rci=target), resamples=resamples)]))
+    seconds = min(rounds[-1].seconds for _, _, rounds in runs)
+    out = []
+    for count, population, rounds in runs:
+        found = metrics.first_acceptable(rounds, target)
+        out.append({"block_docs": population // count, "first_result_s": metrics.first_result(rounds), "update_s": metrics.update_interval(rounds), "docs_in_time": metrics.processed_within(rounds, seconds), "time_s": seconds, "docs_to_target": found.n_read if found else None, "seconds_to_target": found.seconds if found else None})
     return out
 
 
-def data_sizes(docs: DataFrame, word: str, factors: list[int], block_docs: int, target: float, resamples: int = 20) -> list[dict]:
-    """Blocking time and documents to the target by collection size, at a fixed block size."""
+def data_sizes(docs: DataFrame, word: str, factors: list[float], block_docs: int, target: float, path: str, resamples: int = 100) -> list[dict]:
+    """Blocking time, documents and seconds to the target by collection size, at a fixed block size; over saved sets.
+
+    A factor takes its share, by a hash of their ids, of the documents in as many copies as it needs.
+    """
     out = []
     for factor in factors:
-        scaled = corpus.scale(docs, factor)
-        begun = time.time()
+        whole = ceil(factor)
+        share = F.pmod(F.xxhash64("doc_id"), F.lit(1000)) < round(1000 * factor / whole)
+        scaled = stored(corpus.scale(docs, whole).where(share), f"{path}/data-{factor}")
         scaled.agg({"doc_id": "count"}).first()
         truth, blocking = timed_blocking(scaled, [word])
-        sample = uniform.build(scaled, block_docs=block_docs, name=f"uniform_x{factor}")
+        sample = Catalog(docs.sparkSession, path).save(uniform.build(scaled, block_docs=block_docs, name=f"uniform_x{str(factor).replace('.', '_')}"))
         plan = engine.Plan(sample, planner.traversal(sample), "data")
         rounds = [b[0] for b in engine.run(plan, planner.Query([word]), engine.Stop(rci=target), resamples=resamples)]
         first = metrics.first_acceptable(rounds, target)
-        out.append({"factor": factor, "truth": truth[word], "blocking_s": blocking, "docs_to_target": first.n_read if first else None, "seconds": time.time() - begun})
+        out.append({"factor": factor, "documents": scaled.count(), "truth": truth[word], "blocking_s": blocking, "docs_to_target": first.n_read if first else None, "seconds_to_target": first.seconds if first else None, "curve": [(r.n_read, metrics.relative_error(r.estimate, truth[word]), r.rci) for r in rounds]})
     return out
 
 

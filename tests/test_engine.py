@@ -305,11 +305,12 @@ def test_touch_counts_grow_as_stated(docs):
     assert by["rearranged"][-1] < by["variational"][-1]
 
 
-def test_block_and_data_size_experiments(docs):
-    sizes = block_sizes(docs, "onre", [100, 400], seconds=20)
-    assert [s["docs_in_time"] > 0 for s in sizes] == [True, True]
-    data = data_sizes(docs, "the", [1, 2], block_docs=250, target=0.3)
-    assert data[1]["truth"] == 2 * data[0]["truth"]
+def test_block_and_data_size_experiments(docs, tmp_path):
+    sizes = block_sizes(docs, "the", [8, 4], 0.3, str(tmp_path), resamples=10)
+    assert [s["block_docs"] for s in sizes] == [125, 250] and all(s["docs_to_target"] for s in sizes)
+    data = data_sizes(docs, "the", [0.5, 1, 1.5, 2], 250, 0.3, str(tmp_path), resamples=10)
+    assert data[3]["truth"] == 2 * data[1]["truth"] and 400 < data[0]["documents"] < 600 and 1350 < data[2]["documents"] < 1650
+    assert all(d["curve"][-1][2] < 0.3 for d in data)
 
 
 def test_top_k_merge_equals_exact(docs):
@@ -338,7 +339,12 @@ def test_appends_keep_answers_exact(docs, tmp_path):
     rare = append.tail(tail.build(old, 0.01, 0.5, 5), new)
     words = rare.words.limit(20).toPandas()["word"].tolist()
     assert {r["word"]: r["freq"] for r in termfreq.freq(rare.data, words).collect()} == {r["word"]: r["freq"] for r in termfreq.freq(docs, words).collect()}
-    assert append.drift(rare)["rebuild_recommended"] in (True, False)
+    assert append.drift(rare)["overhead_actual"] == rare.population() / 1000
+    assert (append.drift(rare)["overhead_actual"] > 0.5) == ("overhead" in append.drift(rare)["reasons"])
+    assert append.drift(rare, docs)["coverage"] == pytest.approx(rare.words.join(tail.word_rarity(docs).where("df <= 10"), "word").distinct().count() / tail.word_rarity(docs).where("df <= 10").count())
+    assert append.drift(rare, docs, coverage=1.0)["reasons"] and not append.drift(append.uniform(uniform.build(old, 5), new))["rebuild_recommended"]
+    small = append.uniform(uniform.build(docs.where("doc_id < 300"), 5), docs.where("doc_id >= 300"))
+    assert append.drift(small)["reasons"] == ["growth"] and append.drift(small)["growth"] == pytest.approx(1000 / 300)
     cat = Catalog(docs.sparkSession, str(tmp_path))
     saved = cat.save(uniform.build(old, 5))
     again = cat.append(saved, append.uniform(saved, new))
