@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from progtext.llm.portions import portions
-from progtext.runtime import checkpointed, ship_package, written
+from progtext.runtime import ship_package, written
 
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 4
@@ -67,10 +67,11 @@ class _Powers:
         return cls.up, cls.down
 
 
-def word_hashes(words: list[str]) -> np.ndarray:
+def word_hashes(words: list[str] | list[bytes]) -> np.ndarray:
     out = []
     for a in range(0, len(words), SEGMENT_WORDS):
-        raw = np.frombuffer(" ".join(words[a : a + SEGMENT_WORDS]).encode(), np.uint8)
+        part = words[a : a + SEGMENT_WORDS]
+        raw = np.frombuffer(b" ".join(part) if isinstance(part[0], bytes) else " ".join(part).encode(), np.uint8)
         up, down = _Powers.to(len(raw) + 1)
         total = np.concatenate((np.zeros(1, np.uint64), np.cumsum((raw.astype(np.uint64) + np.uint64(1)) * up[: len(raw)], dtype=np.uint64)))
         blank = np.flatnonzero(raw == 32)
@@ -227,13 +228,13 @@ def _compare(least: float):
 
 def components(links: DataFrame) -> DataFrame:
     """(node, label): the smallest node of each component of (a, b); label propagation with pointer jumping."""
-    both = written(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
-    labels = written(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")))
+    both = written(links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), narrow=True)
+    labels = written(both.groupBy("a").agg(F.min("b").alias("m")).select(F.col("a").alias("node"), F.least("a", "m").alias("label")), narrow=True)
     while True:
         near = both.join(labels.select(F.col("node").alias("b"), F.col("label").alias("near")), "b").groupBy("a").agg(F.min("near").alias("near"))
         lower = labels.join(near, labels["node"] == near["a"]).select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
         up = lower.select(F.col("node").alias("label"), F.col("label").alias("upper"))
-        jumped = written(lower.join(up, "label", "left").select("node", "old", F.least("label", F.coalesce("upper", "label")).alias("label")))
+        jumped = written(lower.join(up, "label", "left").select("node", "old", F.least("label", F.coalesce("upper", "label")).alias("label")), narrow=True)
         labels = jumped.select("node", "label")
         if not jumped.where("old <> label").limit(1).count():
             return labels
@@ -258,13 +259,13 @@ class _Classes:
         return rows.join(own, "node", "left").withColumn("own", F.coalesce("own", "node"))
 
     def add(self, links: DataFrame) -> bool:
-        found = written(self.on(links, "a", "b").where("l_a <> l_b").select(F.col("l_a").alias("a"), F.col("l_b").alias("b")).distinct())
+        found = written(self.on(links, "a", "b").where("l_a <> l_b").select(F.col("l_a").alias("a"), F.col("l_b").alias("b")).distinct(), narrow=True)
         if not found.limit(1).count():
             return False
         new = components(found)
         nodes = self.labels.unionByName(new.select("node", F.col("node").alias("label"))).groupBy("node").agg(F.min("label").alias("label"))
         moved = nodes.join(new.select(F.col("node").alias("label"), F.col("label").alias("to")), "label", "left")
-        self.labels = written(moved.select("node", F.coalesce("to", "label").alias("label")))
+        self.labels = written(moved.select("node", F.coalesce("to", "label").alias("label")), narrow=True)
         self.any = True
         return True
 
@@ -312,11 +313,11 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
 
     # each node with the bucket leader it shares most bands with, then with its other leaders
     stars = _end(members, "b").withColumnRenamed("band_b", "band").join(_leaders(members), "band").where("a <> b").where(_sizes_fit(least))
-    stars = written(stars.groupBy("a", "b").agg(F.count("*").alias("shared")))
+    stars = written(stars.groupBy("a", "b").agg(F.count("*").alias("shared")), narrow=True)
     best = stars.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
     classes.add(compare(best))
     open_pairs = classes.on(stars.join(best, ["a", "b"], "left_anti"), "a", "b").where("l_a <> l_b")
-    classes.add(compare(written(open_pairs.select("a", "b"))))
+    classes.add(compare(written(open_pairs.select("a", "b"), narrow=True)))
     # buckets that hold several classes: narrower ones, their leaders, then the pairs that the bounds leave
     doubtful = classes.named(_mixed(classes.named(members.select("band", "node"))).select("node").distinct())
     items = written(doubtful.join(texts, "node").select("node", "text").mapInArrow(_items, "node binary, s array<long>, c array<long>"))
@@ -326,7 +327,7 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
         bands = written(bands.select("node", F.explode("bands").alias("band")).join(open_nodes.select("node", "n"), "node"))
         tried = _mixed(classes.named(bands))
         tried = _end(tried, "b").withColumnRenamed("band_b", "band").join(_leaders(tried), "band").where("a <> b").where(_sizes_fit(least))
-        tried = written(classes.on(tried.select("a", "b").distinct(), "a", "b").where("l_a <> l_b").select("a", "b"))
+        tried = written(classes.on(tried.select("a", "b").distinct(), "a", "b").where("l_a <> l_b").select("a", "b"), narrow=True)
         classes.add(compare(tried))
         left = _strike(items, classes.named(open_nodes.select("node")), nodes.select("node", "n"), least)
         last = written(_mixed(_in_reach(_mixed(left.join(bands.select("node", "band"), "node")))).join(nodes.select("node", "map"), "node"))
@@ -367,7 +368,7 @@ def _strike(items: DataFrame, named: DataFrame, sizes: DataFrame, least: float)
         met = keyed.join(several, "s").groupBy("node").agg(F.sum("c").alias("met"))
         reach = F.floor(F.col("met") * (1 + least) / least - F.col("n") + 1e-6)
         alive = alive.select("node", "own", "n").join(met, "node").withColumn("reach", reach).where((F.col("met") >= least * F.col("n") - 1e-6) & (F.col("reach") >= F.ceil(least * F.col("n") - 1e-6)))
-        alive = written(alive.drop("met"))
+        alive = written(alive.drop("met"), narrow=True)
         keyed = keyed.join(alive.select("node"), "node", "left_semi")
     return alive
 
@@ -396,7 +397,7 @@ def report(found: DataFrame) -> DataFrame:
 
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``df``, all columns under any names: of each class the row with the smallest id, once."""
-    found = checkpointed(classify(df, id_col, text_col))
+    found = written(classify(df, id_col, text_col))
     id_ = F.coalesce("id", F.lit(NO_ID))
     kept = found.where(id_ == F.col("class_id")).groupBy("class_id").agg(F.min("th").alias("kept_th")).withColumnRenamed("class_id", "kept_id")
     columns = [F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(df.columns)]

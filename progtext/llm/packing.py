@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from progtext.llm.portions import portions
 from progtext.llm.pretokens import SPECIAL, UNSURE, tokenizer_path
 from progtext.llm.token_counts import byte_letters
-from progtext.runtime import checkpointed, ship_package
+from progtext.runtime import ship_package, written
 
 Pattern = tuple[tuple[int, int], ...]
 Solution = list[tuple[Pattern, int]]
@@ -246,7 +246,7 @@ def pack(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenize
     """
     spark = df.sparkSession
     ship_package(spark)
-    pieces = checkpointed(piece_rows(df, id_col, text_col, tokenizer, capacity, end_id))
+    pieces = written(piece_rows(df, id_col, text_col, tokenizer, capacity, end_id))
     histogram = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most `capacity` rows
     solution = search(spark, histogram, capacity).solution
     salts = max(8, -(-sum(histogram.values()) // rows_per_salt))

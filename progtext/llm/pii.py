@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from progtext.runtime import checkpointed, written
+from progtext.runtime import written
 
 KINDS = ("email", "ip", "card", "phone")
 #: With the kind that only patterns find.
@@ -152,25 +152,41 @@ def with_mentions(df: DataFrame, text: str, pattern: str = MENTION, hint: str =
 
 
 def patterns_around() -> Column:
-    """array<struct<p, gram>> of the contexts (one, two, after) of a mention: which pattern, and what to count for it."""
+    """array<struct<p, gram, first>> of the contexts (one, two, after) of a mention: which pattern, what to count for it,
+    and the first word of that. Grams are words, pairs of neighbours, and pairs with one word between."""
     one, two, after = F.col("one"), F.col("two"), F.col("after")
-    both = F.concat(one, F.lit(" _ "), after)
-    parts = [F.when(one != "", F.struct(F.xxhash64(F.lit("l"), one).alias("p"), F.xxhash64(one).alias("gram")))]
-    parts.append(F.when(two != "", F.struct(F.xxhash64(F.lit("ll"), two).alias("p"), F.xxhash64(two).alias("gram"))))
-    parts.append(F.when(after != "", F.struct(F.xxhash64(F.lit("r"), after).alias("p"), F.xxhash64(after).alias("gram"))))
-    parts.append(F.when((one != "") & (after != ""), F.struct(F.xxhash64(F.lit("lr"), both).alias("p"), F.xxhash64(both).alias("gram"))))
+    head, tail = F.substring_index(two, " ", 1), F.substring_index(two, " ", -1)
+
+    def pattern(given: Column, kind: str, gram: Column, first: Column, *words: Column) -> Column:
+        return F.when(given, F.struct(F.xxhash64(F.lit(kind), *words).alias("p"), gram.alias("gram"), F.xxhash64(first).alias("first")))
+
+    parts = [pattern(one != "", "before", F.xxhash64(one), one, one), pattern(two != "", "two before", _pair(head, tail), head, two)]
+    parts += [pattern(after != "", "after", F.xxhash64(after), after, after), pattern((one != "") & (after != ""), "both sides", _around(one, after), one, one, after)]
     return F.filter(F.array(*parts), lambda x: x.isNotNull())
 
 
-def grams_of(text: Column) -> Column:
-    """Hashes of all words, pairs of neighbours, and pairs with one word between, lower-cased, in a text."""
-    words = F.split(F.lower(F.trim(F.regexp_replace(text, r"\s++", " "))), " ")
-    n = F.size(words)
-    one = F.transform(words, lambda a: F.xxhash64(a))
-    two = F.when(n > 1, F.zip_with(F.slice(words, F.lit(1), F.greatest(n - 1, F.lit(0))), F.slice(words, F.lit(2), F.greatest(n - 1, F.lit(0))), lambda a, b: F.xxhash64(F.concat(a, F.lit(" "), b))))
-    skip = F.when(n > 2, F.zip_with(F.slice(words, F.lit(1), F.greatest(n - 2, F.lit(0))), F.slice(words, F.lit(3), F.greatest(n - 2, F.lit(0))), lambda a, b: F.xxhash64(F.concat(a, F.lit(" _ "), b))))
-    none = F.array().cast("array<bigint>")
-    return F.concat(one, F.coalesce(two, none), F.coalesce(skip, none))
+def _pair(a: Column, b: Column) -> Column:
+    return F.xxhash64(F.lit("pair"), a, b)
+
+
+def _around(a: Column, b: Column) -> Column:
+    return F.xxhash64(F.lit("around"), a, b)
+
+
+def count_grams(texts: DataFrame, edges: DataFrame) -> DataFrame:
+    """gram, met: how often each gram of ``edges`` (gram, first) occurs in the texts.
+
+    Words go on with their two successors only if they begin a gram.
+    """
+    grams, firsts = (written(edges.select(c).distinct(), narrow=True) for c in ("gram", "first"))
+    few = grams.count() <= FEW
+    grams, firsts = (F.broadcast(x) if few else x for x in (grams, firsts))
+    words = texts.select(F.split(F.lower("text"), r"\s+").alias("w"))
+    after = lambda k: F.slice("w", F.lit(k), F.size("w"))
+    rows = words.select(F.inline(F.arrays_zip(F.col("w").alias("a"), after(2).alias("b"), after(3).alias("c")))).toDF("a", "b", "c")
+    rows = rows.withColumn("first", F.xxhash64("a")).join(firsts, "first", "left_semi")
+    met = rows.select(F.explode(F.array("first", _pair(F.col("a"), F.col("b")), _around(F.col("a"), F.col("c")))).alias("gram"))
+    return met.join(grams, "gram").groupBy("gram").agg(F.count("*").alias("met"))
 
 
 def _shaped(value: Column) -> Column:
@@ -188,22 +204,20 @@ def _all_spans() -> Column:
 
 
 def trusted_patterns(mentions: DataFrame, texts: DataFrame, rounds: int, least: float, support: int) -> DataFrame:
-    """(p, k): patterns of enough confidence. ``mentions``: around (array<struct<p,gram>>), k, value, seed; ``texts``: one column, text."""
-    edges = mentions.select(F.inline("around"), "k", "value", "seed").groupBy("p", "gram", "k", "value").agg(F.count("*").alias("n"), F.max(F.col("seed").cast("int")).alias("seed"))
+    """(p, k): patterns of enough confidence. ``mentions``: around (see ``patterns_around``), k, value, seed; ``texts``: one column, text."""
+    edges = mentions.select(F.inline("around"), "k", "value", "seed").groupBy("p", "gram", "first", "k", "value").agg(F.count("*").alias("n"), F.max(F.col("seed").cast("int")).alias("seed"))
     enough = edges.groupBy("p", "k").agg(F.count("*").alias("different")).where(F.col("different") >= support)
-    edges = written(edges.join(enough.select("p", "k"), ["p", "k"], "left_semi"))
+    edges = written(edges.join(enough.select("p", "k"), ["p", "k"], "left_semi"), narrow=True)
     # what can be reached from seeds in so many rounds: patterns around enough reached values, then the values in their places
     reached = edges.where("seed = 1").select("k", "value").distinct()
     for turn in range(rounds):
         near = edges.join(reached, ["k", "value"], "left_semi").groupBy("p", "k").agg(F.count("*").alias("different")).where(F.col("different") >= support)
-        near = written(near.select("p", "k"))
+        near = written(near.select("p", "k"), narrow=True)
         if turn + 1 < rounds:
-            reached = written(reached.unionByName(edges.join(near, ["p", "k"], "left_semi").select("k", "value")).distinct())
-    edges = written(edges.join(near, ["p", "k"], "left_semi"))
-    grams = written(edges.select("gram").distinct())
-    few = grams.count() <= FEW
-    met = texts.select(F.explode(grams_of(F.col("text"))).alias("gram")).join(F.broadcast(grams) if few else grams, "gram").groupBy("gram").agg(F.count("*").alias("met"))
-    edges = written(edges.join(met, "gram", "left").withColumn("met", F.coalesce("met", F.lit(0))))
+            reached = written(reached.unionByName(edges.join(near, ["p", "k"], "left_semi").select("k", "value")).distinct(), narrow=True)
+    edges = written(edges.join(near, ["p", "k"], "left_semi"), narrow=True)
+    met = count_grams(texts, edges)
+    edges = written(edges.join(met, "gram", "left").withColumn("met", F.coalesce("met", F.lit(0))), narrow=True)
     scored = edges.withColumn("score", F.col("seed").cast("double"))
     for turn in range(rounds):
         trusted = F.count_if(F.col("score") >= least) >= support
@@ -212,8 +226,8 @@ def trusted_patterns(mentions: DataFrame, texts: DataFrame, rounds: int, least:
         if turn + 1 < rounds:
             doubt = edges.where("seed = 0").join(patterns, ["p", "k"]).groupBy("k", "value").agg((1 - F.exp(F.sum(F.log(F.greatest(F.lit(1e-9), 1 - F.col("confidence")))))).alias("found"))
             scored = edges.join(doubt, ["k", "value"], "left").withColumn("score", F.when(F.col("seed") == 1, 1.0).otherwise(F.coalesce("found", F.lit(0.0))))
-            scored = written(scored.select(*edges.columns, "score"))
-    return written(patterns.where(F.col("confidence") >= least).select("p", "k"))
+            scored = written(scored.select(*edges.columns, "score"), narrow=True)
+    return written(patterns.where(F.col("confidence") >= least).select("p", "k"), narrow=True)
 
 
 def _hidden(value: Column, share: float) -> Column:
@@ -233,7 +247,7 @@ def find(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds:
     rows = with_mentions(with_base(source, "text"), "text")
     rows = with_mentions(rows, "text", SPACED, r"[0-9][().-]{0,2} [ ().-]{0,2}[0-9]{2}", "__spaced")
     rows = rows.withColumn("base", _all_spans()).withColumn("__words", F.concat("__words", F.filter("__spaced", _spaced)))
-    rows = checkpointed(rows.select("doc_id", F.xxhash64("text").alias("text_key"), F.array_sort("base").alias("base"), F.col("__words").alias("words")))
+    rows = written(rows.select("doc_id", F.xxhash64("text").alias("text_key"), F.array_sort("base").alias("base"), F.col("__words").alias("words")))
     lone = rows.where(F.size("words") > 0).select("doc_id", "text_key", "base", F.inline("words")).withColumn("around", patterns_around())
     own = F.filter("base", lambda b: (b["s"] < F.col("e")) & (b["e"] > F.col("s")) & ~_hidden(b["h"], hide))
     lone = lone.withColumn("own", own)
