@@ -12,18 +12,23 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from progtext.runtime import checkpointed, ship_package
+from progtext.llm.portions import portions
+from progtext.runtime import ship_package, written
 
 DEPTH, GRAM = 100, 24
 BUFFER, CHUNK_ROWS, HOT = 1 << 20, 20_000, 100_000
 #: Contexts among which copies are settled before any are sent on; windows that are ordered at a time; ids in a broadcast.
 HELD, WINDOWS, FEW = 200_000, 1_000_000, 1_000_000
+#: Anchors that a task remembers as shared; more of them meet those of other tasks row by row.
+KNOWN = 500_000
 _HOT_BIT = 1 << 62
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9)
 _POS = np.uint64(24)
@@ -105,66 +110,98 @@ def _joined(parts: list[tuple[int, int, bytes]]) -> tuple[np.ndarray, ...]:
 
 
 def _anchor_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """g, id, th, pos: pos holds the anchor's place, its place in the first window and the number of windows less one."""
-    for batch in batches:
+    """g, id, th, pos, n, direct: pos holds the anchor's place, its place in the first window and the number of windows less one.
+
+    An anchor that occurs twice within a task is known to be shared, so but for its first row, which tells the others, its
+    rows are ``direct``: they need not meet those of other tasks. ``n`` counts the places that a row stands for; rows
+    with a negative pos only bring such counts. So a line of very many documents sends a few rows a task to its meeting.
+    """
+    known, later = np.zeros(0, np.int64), np.zeros(0, np.int64)  # anchors known to be shared, and their places since
+
+    def made(g, ids, th, pos, n, direct) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([*(pa.array(x) for x in (g, ids, th, pos, n)), pa.array(direct, pa.bool_())], names=["g", "id", "th", "pos", "n", "direct"])
+
+    for batch in portions(batches, 2, 10_000, 1 << 23):
         texts = [x.as_py() for x in batch.column(2)]
         ids, th = batch.column(0).to_numpy(), batch.column(1).to_numpy()
         for raw, owner, begins, ends, offset in _buffers(texts):
             g, at, first, last = anchors(raw, begins, ends)
+            if not len(g):
+                continue
             part = np.searchsorted(ends, at, side="right")
             own = owner[part]
             pos = (at + (offset - begins)[part]) << 16 | (at - first) << 8 | (last - first)
-            yield pa.RecordBatch.from_arrays([pa.array(g), pa.array(ids[own]), pa.array(th[own]), pa.array(pos)], names=["g", "id", "th", "pos"])
+            different, lead, inverse, count = np.unique(g, return_index=True, return_inverse=True, return_counts=True)
+            spot = np.minimum(np.searchsorted(known, different), max(0, len(known) - 1))
+            old = known[spot] == different if len(known) else np.zeros(len(different), bool)
+            np.add.at(later, spot[old], count[old])
+            n = np.zeros(len(g), np.int64)
+            n[lead[~old]] = count[~old]
+            yield made(g, ids[own], th[own], pos, n, n == 0)
+            if len(known) < KNOWN:
+                fresh = np.concatenate((known, different[~old & (count > 1)]))
+                order = np.argsort(fresh, kind="stable")
+                known, later = fresh[order], np.concatenate((later, np.zeros(len(fresh) - len(later), np.int64)))[order]
+    if later.any():
+        g, n = known[later > 0], later[later > 0]
+        zero = np.zeros(len(g), np.int64)
+        yield made(g, zero, zero, zero - 1, n, np.zeros(len(g), bool))
 
 
 def _shared(hot: int):
-    """Rows of anchors with more than one place, as they come sorted by g; a bit marks those with more than ``hot``."""
+    """g, id, th, pos of anchors with more than one place, from rows sorted by direct and g; a bit marks some row of those
+    with more than ``hot`` places."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []  # rows of the last g so far, `hot` at most
-        rows, over = 0, False
+        places, over = 0, False
 
         def out(parts: list[pa.RecordBatch], mark: bool) -> Iterator[pa.RecordBatch]:
             for part in parts:
+                part = part.filter(pc.greater_equal(part.column(3), 0))
                 if part.num_rows:
                     pos = part.column(3).to_numpy()
-                    yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(pos | _HOT_BIT if mark else pos)], names=part.schema.names)
+                    yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(pos | _HOT_BIT if mark else pos)], names=["g", "id", "th", "pos"])
 
         for batch in batches:
-            g = batch.column(0).to_numpy()
-            cut = np.concatenate(([0], np.flatnonzero(g[1:] != g[:-1]) + 1, [len(g)])) if len(g) else np.zeros(1, np.int64)
-            if len(cut) < 2:
+            yield from out([batch.filter(batch.column(5))], False)
+            batch = batch.filter(pc.invert(batch.column(5)))
+            if not batch.num_rows:
                 continue
-            sizes = np.diff(cut)
+            g, n = batch.column(0).to_numpy(), batch.column(4).to_numpy()
+            cut = np.concatenate(([0], np.flatnonzero(g[1:] != g[:-1]) + 1, [len(g)]))
+            sizes = np.add.reduceat(n, cut[:-1])
+            begin = 0
             if held and held[0].column(0)[0].as_py() == int(g[0]):
                 head = batch.slice(0, int(cut[1]))
+                places += int(sizes[0])
                 if over:
                     yield from out([head], True)
                 else:
                     held.append(head)
-                    rows += head.num_rows
-                    if rows > hot:
+                    if places > hot:
                         yield from out(held, True)
                         over = True
-                sizes[0] = 0
+                begin = 1
                 if len(cut) == 2:
                     continue
-            if not over and rows > 1:
+            if not over and places > 1:
                 yield from out(held, False)
-            many = np.repeat(sizes > 1, np.diff(cut))
-            many[cut[-2] :] = False
-            yield from out([batch.filter(pa.array(many))], False)  # a group within a batch is far below `hot`
-            held, rows, over = [batch.slice(int(cut[-2]))], int(sizes[-1]), False
-            if rows > hot:
+            for mark in (False, True):
+                whole = (sizes > 1) & ((sizes > hot) == mark)
+                whole[:begin] = whole[-1:] = False
+                yield from out([batch.filter(pa.array(np.repeat(whole, np.diff(cut))))], mark)
+            held, places, over = [batch.slice(int(cut[-2]))], int(sizes[-1]), False
+            if places > hot:
                 yield from out(held, True)
                 over = True
-        if not over and rows > 1:
+        if not over and places > 1:
             yield from out(held, False)
 
     return run
 
 
-def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _contexts(batches: Iterator[pa.RecordBatch], hot: frozenset[int] = frozenset()) -> Iterator[pa.RecordBatch]:
     """kind, g, id, th, at, first, stop, context: the windows' bytes of each anchor that is left (kind 0, hot ones 1).
 
     Of equal contexts among those held at a time only the earliest goes on; the others are runs to remove (kind 2).
@@ -187,7 +224,7 @@ def _contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 at, lead, more = pos >> 16 & 0xFFFFFFFF, pos >> 8 & 0xFF, pos & 0xFF
                 first = at - lead
                 stop = first + more + DEPTH
-                key, own = (pos >= _HOT_BIT, g, lead, raw[first:stop]), (doc, th, at, first, stop)
+                key, own = (g in hot, g, lead, raw[first:stop]), (doc, th, at, first, stop)
                 other = held.setdefault(key, own)
                 if other is not own:
                     if own < other:
@@ -365,26 +402,30 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     ids = F.coalesce(F.col(id_col).cast("long"), low)
     rows = df.select(ids.alias("id"), text.alias("text")).select("id", F.sha2("text", 256).alias("sha"), F.xxhash64("text").alias("th"), F.octet_length("text").cast("long").alias("n_bytes"))
-    rows = checkpointed(rows.groupBy("id", "th", "sha", "n_bytes").agg(F.count("*").alias("repeats")))
+    rows = written(rows.groupBy("id", "th", "sha", "n_bytes").agg(F.count("*").alias("repeats")))
     distinct_ids = not rows.groupBy("id").agg(F.sum("repeats").alias("n")).where("n > 1").limit(1).count()
     if distinct_ids:  # then the id names the row
         rows = rows.withColumn("th", F.lit(0).cast("long"))
     docs = df.select(ids.alias("id"), text.alias("text")).select("id", (F.lit(0).cast("long") if distinct_ids else F.xxhash64("text")).alias("th"), "text")
     firsts = rows.groupBy("sha").agg(F.min(F.struct("id", "th")).alias("f")).select("sha", F.col("f.id").alias("first_id"), F.col("f.th").alias("first_th"))
-    judged = checkpointed(rows.join(firsts, "sha"))
+    judged = written(rows.join(firsts, "sha"))
     copies = judged.where("id <> first_id or th <> first_th").select("id", "th")
     once = docs.where(F.octet_length("text") >= DEPTH)
     if copies.count() <= FEW:  # left in, copies only add anchors that no other text shares
         once = once.join(F.broadcast(copies), ["id", "th"], "left_anti")
-    found = once.mapInArrow(_anchor_rows, "g long, id long, th long, pos long").repartition("g").sortWithinPartitions("g")
+    found = once.mapInArrow(_anchor_rows, "g long, id long, th long, pos long, n long, direct boolean")
+    meeting = F.when(F.col("direct"), F.xxhash64("id", "g")).otherwise(F.col("g"))
+    found = found.repartition(meeting).sortWithinPartitions("direct", "g")
     shared = found.mapInArrow(_shared(hot), "g long, id long, th long, pos long")
     by_doc = shared.groupBy("id", "th").agg(F.collect_list("g").alias("gs"), F.collect_list("pos").alias("places"))
-    by_doc = checkpointed(by_doc.join(judged.where("id = first_id and th = first_th").select("id", "th", "repeats"), ["id", "th"]).drop("repeats"))
-    is_hot = by_doc.where(F.array_max("places") >= _HOT_BIT).limit(1).count() > 0
+    by_doc = written(by_doc.join(judged.where("id = first_id and th = first_th").select("id", "th", "repeats"), ["id", "th"]).drop("repeats"))
+    marked = by_doc.where(F.array_max("places") >= _HOT_BIT).select(F.inline(F.arrays_zip("gs", "places"))).where(F.col("places") >= _HOT_BIT)
+    hot_anchors = frozenset(r["gs"] for r in marked.select("gs").distinct().collect())  # one for each `hot` places of the corpus at most
+    is_hot = bool(hot_anchors)
     named = docs.join(by_doc.hint("shuffle_hash"), ["id", "th"])
     if not distinct_ids:
         named = named.dropDuplicates(["id", "th"])
-    contexts = named.select("id", "th", "text", "gs", "places").mapInArrow(_contexts, "kind int, g long, id long, th long, at int, first int, stop int, context binary")
+    contexts = named.select("id", "th", "text", "gs", "places").mapInArrow(partial(_contexts, hot=hot_anchors), "kind int, g long, id long, th long, at int, first int, stop int, context binary")
     plain = contexts.where("kind <> 1") if is_hot else contexts
     runs = plain.repartition("g").sortWithinPartitions("g").mapInArrow(_runs, "id long, th long, begin int, end int")
     if is_hot:
