@@ -1,4 +1,9 @@
-"""From raw documents to packed training sequences: five operators in a row, each on what the one before it kept."""
+"""From raw documents to packed training sequences: five operators in a row, each on what the one before it kept.
+
+All stages but the last return the columns of their input, whatever their names. An empty table stays empty. Rows with
+one id and one text are told apart by no stage: the second stage keeps one of them, the others treat them alike. A null
+text counts as empty; it stays null until the last stage, and whether the first keeps it is up to its score.
+"""
 
 from __future__ import annotations
 
@@ -14,27 +19,29 @@ ORACLE_SQL = None
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality classifier accepts. Needs doc_id and text; an empty table stays empty."""
+    """Documents that the quality classifier accepts; without labels all are. Repeated rows and equal texts share a score."""
     return quality.keep_good(docs, table(spark, sf_dir, "labels"))
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document (the smallest doc_id) of each near-duplicate class."""
+    """One document of each near-duplicate class: the one with the smallest doc_id (a null id is smaller than all), once.
+    Texts without words are alike only if they are equal; null counts as empty."""
     return near_duplicates.keep_one(docs)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that hold no more than a twentieth of benchmark passages."""
+    """Documents of whose words less than a twentieth lie in benchmark passages; those without words stay."""
     return decontamination.decontaminate(docs, table(spark, sf_dir, "benchmark"))
 
 
 def without_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, with personal data replaced by its kind in brackets; n_chars follows."""
+    """All documents, with personal data replaced by its kind in brackets; n_chars follows. Null texts stay null."""
     return pii.mask(docs)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of documents with their places in sequences of 2048 tokens."""
+    """Pieces of documents with their places in sequences of 2048 tokens; null and empty texts are one piece with the end
+    id, repeated rows are packed each."""
     return packing.pack(docs)
 
 
