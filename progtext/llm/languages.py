@@ -16,6 +16,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from progtext.llm.portions import portions
 from progtext.runtime import ship_package
 
 BUCKETS = 4096
@@ -84,7 +85,7 @@ def document_frequencies(texts: DataFrame, groups: int = 16) -> tuple[int, np.nd
         from pyspark import TaskContext
 
         total = np.zeros(BUCKETS + 1, np.int64)
-        for batch in batches:
+        for batch in portions(batches, 0):
             for text in batch.column(0):
                 total[:-1] += trigram_counts(text.as_py()) > 0
                 total[-1] += 1
@@ -114,12 +115,18 @@ def fit(train: DataFrame, per_language: int = 2000, clusters: int = 4) -> tuple[
     step = F.create_map(*(F.lit(x) for lang, count in sizes.items() for x in (lang, max(1, count // per_language))))
     sample = train.where(F.pmod(F.xxhash64("doc_id"), F.try_element_at(step, F.col("lang"))) == 0).select("lang", "text")
 
-    def cluster(pdf):
+    def to_vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in portions(batches, 1, 256):
+            v = vectors(batch.column(1).to_pylist(), idf)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([x.tobytes() for x in v], pa.binary())], names=["lang", "v"])
+
+    def cluster(pdf):  # vectors, not texts: about 2 * per_language rows of one size
         import pandas as pd
 
-        c, counts, reach = spherical_means(vectors(pdf["text"].tolist(), idf), clusters)
+        c, counts, reach = spherical_means(np.stack([np.frombuffer(x, np.float32) for x in pdf["v"]]), clusters)
         return pd.DataFrame([(pdf["lang"].iloc[0], c[j].astype(np.float32).tobytes(), int(counts[j]), float(reach[j])) for j in range(len(c)) if counts[j]], columns=["lang", "centroid", "n", "reach"])
 
+    sample = sample.mapInArrow(to_vectors, "lang string, v binary")
     rows = sorted(sample.groupBy("lang").applyInPandas(cluster, "lang string, centroid binary, n long, reach double").collect(), key=lambda r: (r["lang"], -r["n"]))
     return idf, [r["lang"] for r in rows], np.stack([np.frombuffer(r["centroid"], np.float32) for r in rows]), np.array([r["reach"] for r in rows])
 
@@ -142,7 +149,7 @@ def identify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         idf, centroids, reach = model.value
-        for batch in batches:
+        for batch in portions(batches, 1):
             texts = batch.column(1).to_pylist()
             pred, score, far = ["und"] * len(texts), np.zeros(len(texts)), np.zeros(len(texts), bool)
             lettered = [k for k, t in enumerate(texts) if t and LETTER.search(t)] if names else []
