@@ -7,8 +7,8 @@ weighted Jaccard similarity. Points are made only up to the time by which all co
 Signatures are banded; texts that share a band are compared exactly.
 
 A group of copies is never expanded into pairs. Texts with one multiset are one node. In each bucket nodes are compared
-with one leader (the node that meets most others), best-matching leaders first; pairs whose ends are already in one class are not compared, as they can
-change no class. Nodes of buckets that still hold several classes (texts that share a passage) lose those that can be like no
+with one leader (the node that meets most others); after that, pairs whose ends are already in one class are not compared,
+as they can change no class. Nodes of buckets that still hold several classes (texts that share a passage) lose those that can be like no
 text of another class: too few of their shingles occur outside their class. The others are dealt anew into many narrower
 bands, where again leaders come first, and in the end pairs between the classes of a narrow bucket whose sizes, shared
 shingles and parity maps allow the similarity. All these bounds are exact: they drop no pair that is similar enough.
@@ -35,8 +35,6 @@ SIZE = BANDS * ROWS
 NARROW, NARROW_ROWS = 100, 10
 #: Bits of a parity map at least; longer texts have maps of the next power of two over their number of shingles.
 MAP_BITS = 2048
-#: Passes that strike nodes whose shingles do not occur in enough other classes; more passes strike a few more.
-STRIKES = 2
 SEGMENT_WORDS = 50_000
 #: A null id, before all others.
 NO_ID = -(1 << 63)
@@ -205,10 +203,10 @@ def _items(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _narrow(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """node, bands: the narrow bands of a text, from node, text."""
-    for batch in portions(batches, 1, 64):
-        signature = bag_signatures([shingles(t) for t in batch.column(1).to_pylist()], NARROW * NARROW_ROWS)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(list(_bands(signature, NARROW, NARROW_ROWS)), pa.list_(pa.int64()))], names=["node", "bands"])
+    """node, n, bands: the narrow bands of a text, from node, n, text."""
+    for batch in portions(batches, 2, 64):
+        signature = bag_signatures([shingles(t) for t in batch.column(2).to_pylist()], NARROW * NARROW_ROWS)
+        yield pa.RecordBatch.from_arrays([*batch.columns[:2], pa.array(list(_bands(signature, NARROW, NARROW_ROWS)), pa.list_(pa.int64()))], names=["node", "n", "bands"])
 
 
 def _compare(least: float):
@@ -311,26 +309,23 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
         both = with_b.join(texts.withColumnsRenamed({"node": "a", "text": "text_a"}), "a")
         return written(both.select("a", "b", "text_a", "text_b").mapInArrow(_compare(least), "a binary, b binary"))
 
-    # each node with the bucket leader it shares most bands with, then with its other leaders
+    # each node with the leaders of its buckets
     stars = _end(members, "b").withColumnRenamed("band_b", "band").join(_leaders(members), "band").where("a <> b").where(_sizes_fit(least))
-    stars = written(stars.groupBy("a", "b").agg(F.count("*").alias("shared")), narrow=True)
-    best = stars.groupBy("b").agg(F.max_by("a", F.struct("shared", "a")).alias("a"))
-    classes.add(compare(best))
-    open_pairs = classes.on(stars.join(best, ["a", "b"], "left_anti"), "a", "b").where("l_a <> l_b")
-    classes.add(compare(written(open_pairs.select("a", "b"), narrow=True)))
+    classes.add(compare(stars.select("a", "b")))
     # buckets that hold several classes: narrower ones, their leaders, then the pairs that the bounds leave
-    doubtful = classes.named(_mixed(classes.named(members.select("band", "node"))).select("node").distinct())
+    doubtful = written(_mixed(classes.named(members)).select("node", "own", "n").distinct(), narrow=True)
     items = written(doubtful.join(texts, "node").select("node", "text").mapInArrow(_items, "node binary, s array<long>, c array<long>"))
-    open_nodes = _strike(items, doubtful, nodes.select("node", "n"), least)
+    open_nodes = _strike(items, doubtful, least)
     if open_nodes.limit(1).count():
-        bands = open_nodes.join(texts, "node").select("node", "text").mapInArrow(_narrow, "node binary, bands array<long>")
-        bands = written(bands.select("node", F.explode("bands").alias("band")).join(open_nodes.select("node", "n"), "node"))
+        bands = open_nodes.join(texts, "node").select("node", "n", "text").mapInArrow(_narrow, "node binary, n long, bands array<long>")
+        bands = written(bands.select("node", "n", F.explode("bands").alias("band")))
         tried = _mixed(classes.named(bands))
         tried = _end(tried, "b").withColumnRenamed("band_b", "band").join(_leaders(tried), "band").where("a <> b").where(_sizes_fit(least))
-        tried = written(classes.on(tried.select("a", "b").distinct(), "a", "b").where("l_a <> l_b").select("a", "b"), narrow=True)
-        classes.add(compare(tried))
-        left = _strike(items, classes.named(open_nodes.select("node")), nodes.select("node", "n"), least)
-        last = written(_mixed(_in_reach(_mixed(left.join(bands.select("node", "band"), "node")))).join(nodes.select("node", "map"), "node"))
+        tried = written(classes.on(tried.select("a", "b", F.col("own_b").alias("l_b")).distinct(), "a").where("l_a <> l_b").select("a", "b"), narrow=True)
+        if classes.add(compare(tried)):
+            open_nodes = _strike(items, classes.named(open_nodes.select("node", "n")), least)
+        last = _mixed(_in_reach(_mixed(open_nodes.join(bands.select("node", "band"), "node"))))
+        last = written(last.join(nodes.select("node", "map"), "node"))
         one, other = _end(last, "a").withColumnRenamed("band_a", "band"), _end(last, "b").withColumnRenamed("band_b", "band_")
         fit = (F.col("own_a") < F.col("own_b")) & (F.col("n_a") <= F.col("reach_b")) & (F.col("n_b") <= F.col("reach_a"))
         pairs = one.join(other, (F.col("band") == F.col("band_")) & fit & _may_be_similar(least)).select("a", "b").distinct()
@@ -355,22 +350,18 @@ def _mixed(rows: DataFrame) -> DataFrame:
     return rows.join(several, "band")
 
 
-def _strike(items: DataFrame, named: DataFrame, sizes: DataFrame, least: float) -> DataFrame:
-    """node, own, n, reach: the nodes of ``named`` (node, own) that may be like a node of another class.
+def _strike(items: DataFrame, named: DataFrame, least: float) -> DataFrame:
+    """node, own, n, reach: the nodes of ``named`` (node, own, n) that may be like a node of another class.
 
     The overlap with any of those is at most the number of a node's shingles that occur in another class; ``reach`` is the
-    size that the other may have at most. Struck nodes count no more in the next pass.
+    size that the other may have at most.
     """
     keyed = items.join(named, "node").select("node", F.xxhash64("own").alias("ok"), F.inline(F.arrays_zip("s", "c")))
-    alive = named.join(sizes, "node")
-    for _ in range(STRIKES):
-        several = keyed.groupBy("s").agg(F.min("ok").alias("low"), F.max("ok").alias("high")).where("low <> high").select("s")
-        met = keyed.join(several, "s").groupBy("node").agg(F.sum("c").alias("met"))
-        reach = F.floor(F.col("met") * (1 + least) / least - F.col("n") + 1e-6)
-        alive = alive.select("node", "own", "n").join(met, "node").withColumn("reach", reach).where((F.col("met") >= least * F.col("n") - 1e-6) & (F.col("reach") >= F.ceil(least * F.col("n") - 1e-6)))
-        alive = written(alive.drop("met"), narrow=True)
-        keyed = keyed.join(alive.select("node"), "node", "left_semi")
-    return alive
+    several = keyed.groupBy("s").agg(F.min("ok").alias("low"), F.max("ok").alias("high")).where("low <> high").select("s")
+    met = keyed.join(several, "s").groupBy("node").agg(F.sum("c").alias("met"))
+    reach = F.floor(F.col("met") * (1 + least) / least - F.col("n") + 1e-6)
+    able = (F.col("met") >= least * F.col("n") - 1e-6) & (F.col("reach") >= F.ceil(least * F.col("n") - 1e-6))
+    return written(named.select("node", "own", "n").join(met, "node").withColumn("reach", reach).where(able).drop("met"), narrow=True)
 
 
 def _in_reach(rows: DataFrame) -> DataFrame:
