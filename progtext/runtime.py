@@ -9,6 +9,8 @@ import shutil
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Callable, Iterator
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -16,6 +18,7 @@ _SHIPPED: set[str] = set()
 #: Bytes in an Arrow batch at most, unless the session asks for fewer: four such batches are in flight for each task.
 ARROW_BYTES = 4 << 20
 _WRITTEN: list[tuple[SparkSession, str]] = []
+_SCRATCH: ContextVar[dict[str, SparkSession] | None] = ContextVar("scratch", default=None)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -72,7 +75,8 @@ def written(df: DataFrame, narrow: bool = False) -> DataFrame:
     many shuffle partitions there are, as a file costs more than what it holds.
 
     Iterations use this rather than checkpoint(), which hands on the plan's estimated size: joins multiply it, and its
-    digits double from round to round until planning stops. The files go when the application ends.
+    digits double from round to round until planning stops. The files go when the application ends, or with the ``scratch``
+    around them.
     """
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/table-{uuid.uuid4().hex}"
@@ -80,12 +84,39 @@ def written(df: DataFrame, narrow: bool = False) -> DataFrame:
     if not _WRITTEN:
         atexit.register(_remove_written)
     _WRITTEN.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    if _SCRATCH.get() is not None:
+        _SCRATCH.get()[path] = spark
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+@contextlib.contextmanager
+def scratch() -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """Removes the tables written inside when it ends, but for those passed to what it gives."""
+    tables: dict[str, SparkSession] = {}
+
+    def keep(table: DataFrame) -> DataFrame:
+        tables.pop(table._written_at, None)
+        return table
+
+    token = _SCRATCH.set(tables)
+    try:
+        yield keep
+    finally:
+        _SCRATCH.reset(token)
+        for path, spark in tables.items():
+            _remove(spark, path)
+            _WRITTEN.remove((spark, path))
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    with contextlib.suppress(Exception):  # the application may have ended before
+        jvm, sc = spark._jvm, spark.sparkContext
+        target = jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(sc._jsc.hadoopConfiguration()).delete(target, True)
 
 
 def _remove_written() -> None:
     for spark, path in _WRITTEN:
-        with contextlib.suppress(Exception):  # the application may have ended before
-            jvm, sc = spark._jvm, spark.sparkContext
-            target = jvm.org.apache.hadoop.fs.Path(path)
-            target.getFileSystem(sc._jsc.hadoopConfiguration()).delete(target, True)
+        _remove(spark, path)
