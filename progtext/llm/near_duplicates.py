@@ -25,7 +25,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from progtext.llm.portions import portions
-from progtext.runtime import ship_package, written
+from progtext.runtime import scratch, ship_package, written
 
 WORDS, SIMILARITY = 5, 0.8
 BANDS, ROWS = 16, 4
@@ -293,8 +293,17 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
     a null id sorts before all; an empty table gives an empty result; other columns are not read. ``few``: so many texts
     are looked up by a broadcast of their ids at most, more by a shuffle; the result is the same.
     """
+    ship_package(df.sparkSession)
+    with scratch() as keep:
+        signed, named = _classes(df, id_col, text_col, least, few)
+        keep(signed), keep(named)
+    smallest = named.groupBy("own").agg(F.min("low").alias("class_id"))
+    return signed.select("id", "th", "node").join(named.join(smallest, "own").select("node", "class_id"), "node")
+
+
+def _classes(df: DataFrame, id_col: str, text_col: str, least: float, few: int) -> tuple[DataFrame, DataFrame]:
+    """Written tables of all rows (id, th, node, ...), and of nodes (node, own, low: the smallest id)."""
     spark = df.sparkSession
-    ship_package(spark)
     docs = df.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).select("id", F.xxhash64("text").alias("th"), "text")
     signed = written(docs.mapInArrow(_sign, "id long, th long, node binary, n long, bands array<long>, map array<long>"))
     rows = signed.select("node", "n", F.explode("bands").alias("band")).groupBy("band", "node").agg(F.max("n").alias("n"))
@@ -330,9 +339,7 @@ def classify(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", leas
         fit = (F.col("own_a") < F.col("own_b")) & (F.col("n_a") <= F.col("reach_b")) & (F.col("n_b") <= F.col("reach_a"))
         pairs = one.join(other, (F.col("band") == F.col("band_")) & fit & _may_be_similar(least)).select("a", "b").distinct()
         classes.add(compare(pairs.join(tried, ["a", "b"], "left_anti")))
-    named = written(classes.named(signed.groupBy("node").agg(F.min(F.coalesce("id", F.lit(NO_ID))).alias("low"))))
-    smallest = named.groupBy("own").agg(F.min("low").alias("class_id"))
-    return signed.select("id", "th", "node").join(named.join(smallest, "own").select("node", "class_id"), "node")
+    return signed, written(classes.named(signed.groupBy("node").agg(F.min(F.coalesce("id", F.lit(NO_ID))).alias("low"))))
 
 
 def _leaders(members: DataFrame) -> DataFrame:

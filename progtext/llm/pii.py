@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from progtext.runtime import written
+from progtext.runtime import scratch, written
 
 KINDS = ("email", "ip", "card", "phone")
 #: With the kind that only patterns find.
@@ -268,7 +268,8 @@ def find(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", rounds:
     rest = written(rest.where(F.size("kinds") > 0).select("doc_id", "text_key", "s", "e", "around", "value", F.explode("kinds").alias("k"), secret_seed.alias("key")))
     doubtful = rest.where(~((F.col("k") == SECRET) & F.col("key"))).select("around", "k", "value", F.lit(False).alias("seed"))
     mentions = seeds.drop("form").unionByName(doubtful)
-    trusted = trusted_patterns(mentions, source.select("text"), rounds, least, support)
+    with scratch() as keep:
+        trusted = keep(trusted_patterns(mentions, source.select("text"), rounds, least, support))
     hits = rest.select("doc_id", "text_key", "s", "e", "k", F.explode("around.p").alias("p")).join(trusted, ["p", "k"], "left_semi")
     added = hits.groupBy("doc_id", "text_key").agg(F.array_sort(F.collect_set(F.struct("k", "s", "e"))).alias("added"))
     out = rows.select("doc_id", "text_key", "base").join(added.withColumnsRenamed({"doc_id": "__d", "text_key": "__t"}), F.col("doc_id").eqNullSafe(F.col("__d")) & (F.col("text_key") == F.col("__t")), "left")
