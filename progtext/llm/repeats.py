@@ -427,7 +427,8 @@ def remove_repeats(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
         named = named.dropDuplicates(["id", "th"])
     contexts = named.select("id", "th", "text", "gs", "places").mapInArrow(partial(_contexts, hot=hot_anchors), "kind int, g long, id long, th long, at int, first int, stop int, context binary")
     plain = contexts.where("kind <> 1") if is_hot else contexts
-    runs = plain.repartition("g").sortWithinPartitions("g").mapInArrow(_runs, "id long, th long, begin int, end int")
+    place = F.when(F.col("kind") == 2, F.xxhash64("id", "th", "first")).otherwise(F.col("g"))  # settled runs need not meet
+    runs = plain.repartition(place).sortWithinPartitions("g").mapInArrow(_runs, "id long, th long, begin int, end int")
     if is_hot:
         runs = runs.unionByName(_hot_runs(contexts))
     runs = runs.groupBy("id", "th").agg(F.collect_list(F.struct("begin", "end")).alias("runs"))
