@@ -169,18 +169,27 @@ def latencies(spark: SparkSession, sf_dir: str, path: str, factor: int = 40, blo
     """Every workload to the target against the blocking scan: documents in so many copies, line items as they are."""
     out = []
     wanted = [EVERY[n] for n in (names or EVERY)]
+    collections: dict[str, tuple[DataFrame, int]] = {}
+    made: dict[tuple[str, str], SampleSet] = {}
     for which in dict.fromkeys(w.catalog for w in wanted):
-        base = collection_of(spark, sf_dir, which)
-        docs = stored(base if which == "I" else corpus.scale(base, factor), f"{path}/{which}")
-        n, catalog = docs.count(), Catalog(spark, f"{path}/sets-{which}")
+        family = "items" if which == "I" else "documents"
+        if family not in collections:
+            base = collection_of(spark, sf_dir, which)
+            docs = stored(base if which == "I" else corpus.scale(base, factor), f"{path}/{family}")
+            collections[family] = docs, docs.count()
+        docs, n = collections[family]
+        store, catalog = Catalog(spark, f"{path}/sets-{family}"), Catalog(spark)
         for kind in SETS[which]:
-            if kind.endswith("uniform"):
-                catalog.save(uniform.build(docs, blocks, name=kind))
-            elif kind == "tail":
-                catalog.save(tail.build(docs, TAU, OVERHEAD, blocks // 2))
-            else:
-                column = {"date": "doc_date", "source": "source", "item_month": "ship_month"}[kind]
-                catalog.save(stratified.build(docs, [column], max(1, n // blocks), name=kind))
+            if (family, kind) not in made:
+                if kind.endswith("uniform"):
+                    sample = uniform.build(docs, blocks, name=kind)
+                elif kind == "tail":
+                    sample = tail.build(docs, TAU, OVERHEAD, blocks // 2)
+                else:
+                    column = {"date": "doc_date", "source": "source", "item_month": "ship_month"}[kind]
+                    sample = stratified.build(docs, [column], max(1, n // blocks), name=kind)
+                made[family, kind] = store.save(sample)
+            catalog.register(made[family, kind])
         for w in wanted:
             if w.catalog == which:
                 out.append({"documents": n} | latency(catalog, docs, w.name, target, grow=True))
