@@ -349,7 +349,7 @@ def _accuracy(name: str) -> None:
     """Of a workload: relative error, interval and coverage by round, and the first round whose interval is narrow enough."""
     w = EVERY[name]
     base, m, target = (ITEM_SQL, 100, 0.02) if w.catalog == "I" else (DOC_SQL, 20, 0.1)
-    truth = f"WITH rounds AS ({ORACLES[name]}), truth AS (WITH {base} SELECT sum({occurs(w.word)}) AS t FROM d {f'WHERE {w.where}' if w.where else ''})"
+    truth = f"WITH rounds AS ({ORACLES[name]}), truth AS (WITH {base} SELECT coalesce(sum({occurs(w.word)}), 0) AS t FROM d {f'WHERE {w.where}' if w.where else ''})"
     fits = "rci < {target} AND (hits >= 30 AND n_read >= {least} OR is_exact)".format(target=target, least=m * m)
 
     def rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -360,12 +360,12 @@ def _accuracy(name: str) -> None:
 
         known = termfreq.freq(collection_of(spark, sf_dir, w.catalog), [w.word], w.where).select(F.col("freq").alias("t"))
         covered = (F.col("ci_lo") - 1e-3 <= F.col("t")) & (F.col("t") <= F.col("ci_hi") + 1e-3)
-        return rounds(spark, sf_dir).crossJoin(F.broadcast(known)).select("round", F.round(F.abs(F.col("estimate") - F.col("t")) / F.col("t"), 6).alias("re"), "rci", covered.alias("covered"))
+        return rounds(spark, sf_dir).crossJoin(F.broadcast(known)).select("round", F.round(F.try_divide(F.abs(F.col("estimate") - F.col("t")), F.col("t")), 6).alias("re"), "rci", covered.alias("covered"))
 
     def accepted(spark: SparkSession, sf_dir: str) -> DataFrame:
         return rounds(spark, sf_dir).where(fits).agg(F.min("round").alias("round"), F.min("n_read").alias("n_read"))
 
-    add(f"accuracy_{name}", truth + " SELECT round, round(abs(estimate - t) / t, 6) AS re, rci, ci_lo - 1e-3 <= t AND t <= ci_hi + 1e-3 AS covered FROM rounds, truth")(errors)
+    add(f"accuracy_{name}", truth + " SELECT round, round(abs(estimate - t) / nullif(t, 0), 6) AS re, rci, ci_lo - 1e-3 <= t AND t <= ci_hi + 1e-3 AS covered FROM rounds, truth")(errors)
     add(f"accepted_{name}", f"SELECT min(round) AS round, min(n_read) AS n_read FROM ({ORACLES[name]}) WHERE {fits}")(accepted)
 
 
@@ -390,7 +390,7 @@ def planner_sql() -> str:
         other = (f"'strat_{strata}'", f"(SELECT max(block) FROM {strata} WHERE {w.where})", f"(SELECT max(block) FROM {strata} WHERE {w.where})") if strata else ("'uniform'", "1", "(SELECT max(block) FROM u)")
         rare = f"'{w.word}' IN (SELECT word FROM tail_words)"
         choice = [f"CASE WHEN {rare} THEN {x} ELSE {y} END" for x, y in zip(("'tail'", "1", "(SELECT max(block) FROM tail)"), other, strict=True)]
-        rows.append(f"SELECT '{w.name}' AS query, {choice[0]} AS sample, ({choice[1]})::INTEGER AS first_block, ({choice[2]})::INTEGER AS blocks")
+        rows.append(f"SELECT '{w.name}' AS query, {choice[0]} AS sample, ({choice[1]})::INTEGER AS first_block, coalesce({choice[2]}, 0)::INTEGER AS blocks")
 
     strata = "".join(f"{name}_c AS (SELECT *, {name}::VARCHAR AS cell FROM d), {name}_z AS (SELECT cell, count(*) AS n FROM {name}_c GROUP BY cell), {quotas_sql(name + '_q', name + '_z', str(n))}, {name} AS (SELECT c.*, 1 + (SELECT count(*) FROM {name}_q WHERE j < (SELECT max(j) FROM {name}_q) AND upto <= {unit_sql('block', 42, 'doc_id')} * n) AS block FROM {name}_c c JOIN {name}_z USING (cell)), " for name, n in (("doc_date", DATE_DOCS), ("source", SOURCE_DOCS)))
     uniform_set = UNIFORM_SQL.replace("s AS (", "u AS (", 1)
@@ -463,7 +463,7 @@ def touches_q1(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _Q3 = WORKLOADS["q3"].where
-PLAN_SQL = f"WITH RECURSIVE {DOC_SQL}, {strata_sql('doc_date', DATE_DOCS)} SELECT round(count(*) FILTER (WHERE {_Q3}) / count(*), 9) AS selectivity FROM s WHERE block <= (SELECT max(block) FROM s WHERE {_Q3})"
+PLAN_SQL = f"WITH RECURSIVE {DOC_SQL}, {strata_sql('doc_date', DATE_DOCS)} SELECT coalesce(round(count(*) FILTER (WHERE {_Q3}) / nullif(count(*), 0), 9), 0) AS selectivity FROM s WHERE block <= (SELECT max(block) FROM s WHERE {_Q3})"
 
 
 @add("plan_selectivity_q3", PLAN_SQL)
