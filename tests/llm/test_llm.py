@@ -402,6 +402,24 @@ def test_pairs_of_a_hot_bucket(spark):
     assert [got[k] for k in range(600)] == [k - k % 2 for k in range(600)]
 
 
+def test_bucket_rows_are_looked_up_once_a_step(spark, monkeypatch):
+    """Rows of buckets meet what is known of their bucket once in each table that is written, not again for each use of them."""
+    plans, write = [], near_duplicates.written
+
+    def spy(df, narrow=False):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return write(df, narrow)
+
+    monkeypatch.setattr(near_duplicates, "written", spy)
+    passage = [f"p{k}" for k in range(340)]
+    rows = [" ".join([*passage, *(f"b{k}.{x}" for x in range(14)), *(f"{side}{k}.{x}" for x in range(40))]) for k in range(40) for side in "xy"]
+    got = {r["id"]: r["class_id"] for r in near_duplicates.classify(frame(spark, rows)).collect()}
+    assert [got[k] for k in range(80)] == [k - k % 2 for k in range(80)]
+    lookups = [len(re.findall(r"Join \[band#\d+L\], \[band#\d+L\], Inner(?:, Build\w+)?(?:, false)*$", p, re.MULTILINE)) for p in plans]
+    assert sum(lookups) == 4 and max(lookups) == 1
+    assert any("[band_#" in p for p in plans)  # the last step, pairs within narrow buckets, was reached
+
+
 def test_parity_maps_bound_the_difference():
     """The maps of two multisets never differ more than the multisets, also when one map is folded to the other's length."""
     rng = np.random.default_rng(3)
